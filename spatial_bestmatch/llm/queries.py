@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, packing, pii, quality_rules, secret_scan, simhash
+from . import bpe, packing, pii, quality_classifier, quality_rules, secret_scan, simhash, toxicity
 from .common import load_documents
 
 
@@ -41,6 +41,22 @@ def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.find(load_documents(spark, sf_dir), repo=F.concat_ws("/", "source", "lang"), owner=F.col("source"))
 
 
+def judged(scored: DataFrame, held_out: Column) -> DataFrame:
+    return scored.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+
+
+def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, fold = load_documents(spark, sf_dir), toxicity.fold(F.col("doc_id"), 3)
+    model = quality_classifier.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), fold != 1)
+    return judged(quality_classifier.score(docs, model), fold == 1)
+
+
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, fold = load_documents(spark, sf_dir), toxicity.fold(F.col("doc_id"), 5)
+    trees = toxicity.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), fold != 0)
+    return judged(toxicity.score(docs, trees), fold == 0)
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_pii": op2_pii,
     "op3_quality_rules": op3_quality_rules,
@@ -48,6 +64,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_packing": op5_packing,
     "op6_byte_bpe": op6_byte_bpe,
     "op7_secret_scan": op7_secret_scan,
+    "op9_quality_classifier": op9_quality_classifier,
+    "op10_toxicity": op10_toxicity,
 }
 
 ORACLE_SQL: dict[str, str] = {}
