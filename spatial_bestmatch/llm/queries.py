@@ -53,8 +53,8 @@ def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, fold = load_documents(spark, sf_dir), toxicity.fold(F.col("doc_id"), 5)
-    trees = toxicity.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), fold != 0)
-    return judged(toxicity.score(docs, trees), fold == 0)
+    judge = toxicity.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), fold != 0)
+    return judged(toxicity.score(docs, judge), fold == 0)
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {

@@ -1,9 +1,10 @@
 """Toxicity: gradient-boosted trees over a few dense features, with isotonic calibration.
 
-Features: densities of an insult lexicon, their closeness to second-person words, capitals, punctuation, and rates of
-obfuscation (digits or signs for letters, stretched letters, letters set apart). Trees are fitted by Newton boosting on
-quantile bins over a bounded sample of labelled rows; a third of that sample is kept apart to calibrate the score by
-pool-adjacent-violators. Scoring is a map over all rows.
+Features: densities of an insult lexicon and of a learnt one, closeness to second-person words, capitals, punctuation,
+and rates of obfuscation (digits or signs for letters, stretched letters, letters set apart). A bounded sample of
+labelled rows is dealt into three parts: the first gives the learnt lexicon (word beginnings that toxic texts hold
+several times as often as others), the second the trees (Newton boosting on quantile bins), the third the calibration of
+the score (pool adjacent violators). Scoring is a map over all rows.
 
 Null and empty texts have the features of no words and get a score like any other. Rows with a null label are not learnt
 from; without labels of both kinds every score is the share of toxic labels (0.5 without any). Repeated rows are scored
@@ -13,14 +14,16 @@ alike; an empty table gives an empty result. Columns other than id and text are
 from __future__ import annotations
 
 import re
+from collections import Counter
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text, map_arrow
+from .common import id_text, map_arrow, materialise
 
 #: Most labelled rows that a fit uses: those of least hash.
 MAX_LABELLED = 20_000
@@ -37,7 +40,10 @@ SQUEEZE = re.compile(r"(.)\1+")
 APART = re.compile(r"\b(?:\w[.\-_* ]){2,}\w\b")
 UPPER, PUNCT = bytes(range(65, 91)), b".,;:!?\"'()[]{}-*#$%&|<>_~^@/\\+="
 NEAR = 5
-FEATURES = ("log_words", "density", "distinct", "hits", "near_second", "capitals", "capital_words", "bangs", "questions", "punctuation", "obfuscated", "stretched", "apart")
+#: Letters of a learnt word beginning, toxic texts that must hold it, how many times as often, and most entries.
+BEGINNING, SUPPORT, LIFT, MAX_ENTRIES = (3, 7), 6, 4.0, 3000
+MEMO_LIMIT = 300_000
+FEATURES = ("learnt_density", "learnt_distinct", "learnt_hits", "log_words", "density", "distinct", "hits", "near_second", "capitals", "capital_words", "bangs", "questions", "punctuation", "obfuscated", "stretched", "apart")
 
 
 def vocabulary(words: tuple[str, ...] | list[str] = LEXICON) -> tuple[frozenset[str], frozenset[str]]:
@@ -49,8 +55,37 @@ def vocabulary(words: tuple[str, ...] | list[str] = LEXICON) -> tuple[frozenset[
 WORDS, SQUEEZED = vocabulary()
 
 
-def features(text: str) -> list[float]:
-    words = [w.strip(OUTER) for w in text.lower().split()]
+class Extractor:
+    """Features of a text, given the learnt lexicon; whether a word has a beginning in it is remembered."""
+
+    def __init__(self, learnt: frozenset[str]):
+        self.learnt = learnt
+        self.sizes = sorted({len(x) for x in learnt})
+        self.memo: dict[str, bool] = {}
+
+    def has(self, words: list[str]) -> list[str]:
+        memo, learnt, sizes = self.memo, self.learnt, self.sizes
+        if len(memo) > MEMO_LIMIT:
+            memo.clear()
+        for w in set(words):
+            if w not in memo:
+                memo[w] = any(w[:k] in learnt for k in sizes if k <= len(w))
+        return [w for w in words if memo[w]]
+
+    def __call__(self, text: str) -> list[float]:
+        words = [w.strip(OUTER) for w in text.lower().split()]
+        known = self.has(words) if self.learnt else []
+        n = max(1, len(words))
+        return [len(known) / n, float(min(len(set(known)), 20)), float(min(len(known), 20)), *dense(text, words)]
+
+
+@lru_cache(maxsize=4)
+def extractor(learnt: frozenset[str]) -> Extractor:
+    """One for each worker."""
+    return Extractor(learnt)
+
+
+def dense(text: str, words: list[str]) -> list[float]:
     n, raw = max(1, len(words)), text.encode()
     size = max(1, len(raw))
     hits = [i for i, w in enumerate(words) if w in WORDS]
@@ -186,40 +221,66 @@ def fold(doc_id: Column, parts: int) -> Column:
     return F.pmod(F.crc32(doc_id.cast("string")), F.lit(parts))
 
 
-def labelled_features(docs: DataFrame, labels: DataFrame, label: str, train: Column, compute, width: int, limit: int) -> DataFrame:
-    """(doc_id, y, x) of at most `limit` labelled rows in the training part: a bounded table."""
+def labelled(docs: DataFrame, labels: DataFrame, label: str, train: Column, limit: int) -> DataFrame:
+    """(doc_id, text, y, part) of at most `limit` labelled rows in the training part: a bounded table."""
     chosen = labels.filter(F.col(label).isNotNull() & F.col("doc_id").isNotNull() & train).select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("double").alias("y"))
-    chosen = chosen.orderBy(F.xxhash64("doc_id"), "doc_id", "y").limit(limit)
-    joined = docs.join(F.broadcast(chosen), "doc_id")
+    chosen = chosen.orderBy(F.xxhash64("doc_id"), "doc_id", "y").limit(limit).withColumn("part", F.pmod(F.xxhash64("doc_id", F.lit("part")), F.lit(3)).cast("int"))
+    return id_text(docs).join(F.broadcast(chosen), "doc_id")
+
+
+def lexicon(rows: DataFrame) -> frozenset[str]:
+    """Beginnings of words that are more frequent by LIFT in the toxic texts of `rows` (text, y)."""
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
-        x = [compute(t.as_py()) for t in b.column("text")]
-        return pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("y"), pa.array(x, pa.list_(pa.float64()))], ["doc_id", "y", "x"])
+        counts: tuple[Counter, Counter] = (Counter(), Counter())
+        for t, y in zip(b.column("text").to_pylist(), b.column("y").to_pylist(), strict=True):
+            words = {w.strip(OUTER) for w in t.lower().split()}
+            counts[y > 0.5].update({w[:k] for w in words for k in range(BEGINNING[0], min(BEGINNING[1], len(w)) + 1)})
+        keys = list(counts[0].keys() | counts[1].keys())
+        return pa.RecordBatch.from_arrays([pa.array(keys, pa.string()), *(pa.array([c[k] for k in keys], pa.int64()) for c in counts)], ["w", "clean", "toxic"])
+
+    n = {r["y"]: r["n"] for r in rows.groupBy("y").agg(F.count("*").alias("n")).collect()}
+    counted = map_arrow(rows.select("text", "y"), run, "w string, clean long, toxic long").groupBy("w").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
+    lift = (F.col("toxic") / n.get(1.0, 1)) / ((F.col("clean") + 1) / n.get(0.0, 1))
+    return frozenset(r["w"] for r in counted.filter((F.col("toxic") >= SUPPORT) & (lift >= LIFT)).orderBy(F.desc("toxic"), "w").limit(MAX_ENTRIES).collect())
+
+
+@dataclass
+class Judge:
+    learnt: frozenset[str]
+    trees: Trees
+
+    def score(self, texts: list[str | None]) -> np.ndarray:
+        own = extractor(self.learnt)
+        return self.trees.score(np.array([own(t or "") for t in texts]))
 
-    return map_arrow(joined.select("doc_id", "text", "y"), run, "doc_id long, y double, x array<double>")
 
+def train(docs: DataFrame, labels: DataFrame, train_rows: Column, label: str = "toxic", limit: int = MAX_LABELLED) -> Judge:
+    rows = materialise(labelled(docs, labels, label, train_rows, limit))
+    learnt = lexicon(rows.filter("part = 0"))
+
+    def run(b: pa.RecordBatch) -> pa.RecordBatch:
+        x = [extractor(learnt)(t) for t in b.column("text").to_pylist()]
+        return pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("y"), b.column("part"), pa.array(x, pa.list_(pa.float64()))], ["doc_id", "y", "part", "x"])
 
-def train(docs: DataFrame, labels: DataFrame, train_rows: Column, label: str = "toxic", limit: int = MAX_LABELLED) -> Trees:
-    rows = sorted((r["doc_id"], r["y"], tuple(r["x"])) for r in labelled_features(id_text(docs), labels, label, train_rows, features, len(FEATURES), limit).collect())
-    ids = np.array([r[0] for r in rows], np.int64)
-    x = np.array([r[2] for r in rows]).reshape(-1, len(FEATURES))
-    return fit(x, np.array([r[1] for r in rows]), ids * 2654435761 % 997 % 3 == 0)
+    found = map_arrow(rows.filter("part > 0").select("doc_id", "y", "part", "text"), run, "doc_id long, y double, part int, x array<double>").collect()  # `limit` rows
+    found = sorted((r["doc_id"], r["y"], r["part"], tuple(r["x"])) for r in found)
+    x = np.array([r[3] for r in found]).reshape(-1, len(FEATURES))
+    return Judge(learnt, fit(x, np.array([r[1] for r in found]), np.array([r[2] for r in found]) == 2))
 
 
-def score(docs: DataFrame, trees: Trees, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def score(docs: DataFrame, judge: Judge, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
-        x = np.array([features(t.as_py()) for t in b.column("text")])
-        return pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(trees.score(x))], ["doc_id", "score"])
+        return pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(judge.score(b.column("text").to_pylist()))], ["doc_id", "score"])
 
     return map_arrow(id_text(docs, id_col, text_col), run, SCHEMA)
 
 
-def without_toxic(docs: DataFrame, trees: Trees, text_col: str = "text", threshold: float = 0.5) -> DataFrame:
+def without_toxic(docs: DataFrame, judge: Judge, text_col: str = "text", threshold: float = 0.5) -> DataFrame:
     """The rows whose score is under the threshold, unchanged."""
     place = docs.columns.index(text_col)
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
-        x = np.array([features(t.as_py() or "") for t in b.column(place)])
-        return b.filter(pa.array(trees.score(x) < threshold))
+        return b.filter(pa.array(judge.score(b.column(place).to_pylist()) < threshold))
 
     return map_arrow(docs, run, docs.schema)
