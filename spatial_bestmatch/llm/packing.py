@@ -26,7 +26,10 @@ from pyspark.sql import functions as F
 
 from .common import BATCH_BYTES, BATCH_ROWS, id_text, map_arrow, materialise
 
-MEMO_LIMIT = 400_000
+#: Most words that a worker remembers, before it starts anew, and most stems; later stems are coded each time.
+MEMO_LIMIT = 600_000
+#: Stands between words that are coded in one call; words that hold it are coded apart.
+APART = "\x01"
 #: Above so many partitions the offsets are joined, not broadcast.
 BROADCAST_PARTITIONS = 200_000
 
@@ -42,39 +45,60 @@ class WordCoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.width = np.dtype("<u2") if self.tokenizer.get_vocab_size() <= 1 << 16 else np.dtype("<u4")
-        self.tails = {c: self.raw([c])[0] for c in ",."}
+        sep = self.tokenizer.encode(APART, add_special_tokens=False).ids
+        self.sep = sep[0] if len(sep) == 1 else None
+        self.tails = {c: self.each([c])[0] for c in ",."}
         self.words: dict[str, bytes] = {"": b""}
         self.stems: dict[str, bytes] = {}
 
-    def raw(self, words: list[str]) -> list[bytes]:
+    def each(self, words: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.width).tobytes() for e in self.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
 
+    def raw(self, words: list[str]) -> list[bytes]:
+        """Ids of each word, all coded in one call."""
+        if self.sep is None or any(APART in w or "<|" in w for w in words):
+            return self.each(words)
+        ids = np.array(self.tokenizer.encode_batch_fast([f" {APART} ".join(words)], add_special_tokens=False)[0].ids, self.width)
+        ends = [*(np.flatnonzero(ids == self.sep) * ids.itemsize).tolist(), ids.nbytes]
+        if len(ends) != len(words):
+            return self.each(words)
+        whole, out, at = ids.tobytes(), [], 0
+        for e in ends:
+            out.append(whole[at:e])
+            at = e + ids.itemsize
+        return out
+
     @staticmethod
     def stem(word: str) -> tuple[str, str]:
-        tail = ""
-        if len(word) > 1 and word[-1] in ",." and word[-2].isascii() and word[-2].isalpha():
-            word, tail = word[:-1], word[-1]
-        return (word.lower() if word.isascii() and "<|" not in word else word), tail
-
-    def learn(self, words: set[str]) -> None:
-        if len(self.words) + len(words) > MEMO_LIMIT:
-            self.words = {"": b""}
-        if len(self.stems) + len(words) > MEMO_LIMIT:
-            self.stems = {}
+        if word[-1] in ",." and len(word) > 1 and word[-2].isascii() and word[-2].isalpha():
+            return (word[:-1].lower() if word.isascii() and "<|" not in word else word[:-1]), word[-1]
+        return (word.lower() if word.isascii() and "<|" not in word else word), ""
+
+    def learn(self, words: list[str]) -> dict[str, bytes]:
+        """Ids of words not yet remembered."""
         parts = [(w, *self.stem(w)) for w in words]
-        new = list({s for _, s, _ in parts if s not in self.stems})
-        self.stems.update(zip(new, self.raw(new), strict=True))
+        stems = self.stems
+        new = {s for _, s, _ in parts if s not in stems}
+        new = dict(zip(new, self.raw(list(new)), strict=True)) if new else {}
+        out = {}
         for w, s, tail in parts:
-            self.words[w] = self.stems[s] + self.tails[tail] if tail else self.stems[s]
+            ids = stems[s] if s in stems else new[s]
+            out[w] = ids + self.tails[tail] if tail else ids
+        if len(stems) < MEMO_LIMIT:
+            stems.update(new)
+        return out
 
     def code(self, texts: list[str]) -> list[bytes]:
         split = [t.replace("\n", " ").split(" ") for t in texts]
-        if new := {w for ws in split for w in ws} - self.words.keys():
-            before = self.words
-            self.learn(new)
-            if self.words is not before:  # it started anew
-                self.learn({w for ws in split for w in ws} - self.words.keys())
-        get = self.words.__getitem__
+        words, used = self.words, set().union(*split)
+        new = [w for w in used if w not in words]
+        if len(words) + len(new) > MEMO_LIMIT:
+            words.clear()
+            words[""] = b""
+            new = [w for w in used if w]
+        if new:
+            words.update(self.learn(new))
+        get = words.__getitem__
         return [b"".join(map(get, ws)) for ws in split]
 
 
