@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, packing, pii, quality_classifier, quality_rules, secret_scan, simhash, substring_dedup, toxicity
+from . import audio, bpe, packing, pii, quality_classifier, quality_rules, secret_scan, simhash, substring_dedup, toxicity
 from .common import load_documents
 
 
@@ -45,6 +45,11 @@ def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.find(load_documents(spark, sf_dir), repo=F.concat_ws("/", "source", "lang"), owner=F.col("source"))
 
 
+def op8_audio_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The tables hold no sound, so each text's bytes are read as 8-bit PCM: copies and near copies are the recordings to align."""
+    return audio.align(load_documents(spark, sf_dir), F.col("text"))
+
+
 def judged(scored: DataFrame, held_out: Column) -> DataFrame:
     return scored.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
@@ -75,6 +80,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_packing": op5_packing,
     "op6_byte_bpe": op6_byte_bpe,
     "op7_secret_scan": op7_secret_scan,
+    "op8_audio_fingerprints": op8_audio_fingerprints,
     "op9_quality_classifier": op9_quality_classifier,
     "op10_toxicity": op10_toxicity,
     "pipeline": pipeline,
