@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Rows and bytes of one Arrow batch; long texts are bounded by the bytes.
-BATCH_ROWS, BATCH_BYTES = 512, 8 << 20
+BATCH_ROWS, BATCH_BYTES = 1 << 15, 8 << 20
 
 
 def load_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
