@@ -16,12 +16,13 @@ NODE = ("level", "node_id", "parent_id", *SIDES, "n_entries")
 def _tiles(entries: DataFrame, fanout: int, n: int) -> DataFrame:
     """parent_id for each entry: slabs by centre x, then runs of `fanout` by centre y. Slab bounds come from quantiles and
     ranks run inside a slab, so no window spans the whole set."""
-    slabs = max(1, math.ceil(math.sqrt(math.ceil(n / fanout))))
+    wide = fanout * max(1, math.ceil(math.sqrt(math.ceil(n / fanout))))  # entries of a slab
+    slabs = max(1, math.ceil(n / wide))
     cx, cy = F.col("xl") + F.col("xu"), F.col("yl") + F.col("yu")
     if slabs == 1:
         placed = entries.withColumn("slab", F.lit(0))
     else:
-        cuts = entries.select(cx.alias("c")).agg(F.percentile_approx("c", [k / slabs for k in range(1, slabs)], 10000)).first()[0]
+        cuts = entries.select(cx.alias("c")).agg(F.percentile_approx("c", [k * wide / n for k in range(1, slabs)], 10000)).first()[0]
         placed = entries.withColumn("slab", F.size(F.filter(F.array(*[F.lit(float(c)) for c in cuts]), lambda c: c < cx)))
     rank = F.row_number().over(Window.partitionBy("slab").orderBy(cy, cx, "id"))
     return placed.withColumn("parent_id", (F.col("slab") * F.lit(1 << 32) + F.floor((rank - 1) / fanout)).cast("long")).drop("slab")

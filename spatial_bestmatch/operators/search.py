@@ -16,6 +16,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ..functions.predicates import SIDES
 from ..plans.estimate import Parameters
@@ -122,7 +123,10 @@ def evolutionary_search(spark: SparkSession, rects: DataFrame, q: QueryGraph, bu
     whole = lambda d: d.withColumn("run_id", F.floor(F.col("run_id") / islands).cast("int"))
     best = whole(found.best)
     first = best.groupBy("run_id").agg(F.min_by(F.struct(*best.columns), F.struct("cost", "elapsed_ms")).alias("b")).select("b.*")
-    return SearchResult(first, whole(found.trace))
+    # Of the islands' traces together, the points that improve on all before them.
+    w = Window.partitionBy("run_id").orderBy("elapsed_ms", F.desc("best_cost")).rowsBetween(Window.unboundedPreceding, -1)
+    points = whole(found.trace).withColumn("before", F.min("best_cost").over(w))
+    return SearchResult(first, points.filter(F.col("before").isNull() | (F.col("best_cost") < F.col("before"))).drop("before"))
 
 
 def tabu_search(spark: SparkSession, rects: DataFrame, q: QueryGraph, budget: Budget, runs: int = 1, tenure: int = 1000, seed: int = 0) -> SearchResult:
