@@ -12,7 +12,6 @@ from __future__ import annotations
 import base64
 import hashlib
 import heapq
-from functools import lru_cache
 from itertools import chain
 
 import pyarrow as pa
@@ -20,7 +19,7 @@ import regex
 import xxhash
 from pyspark.sql import DataFrame
 
-from .common import id_text, map_arrow
+from .common import id_text, map_arrow, worker_cache
 
 #: Entries kept of pre-tokens already encoded by a worker; when full it starts anew.
 MEMO_LIMIT = 300_000
@@ -136,13 +135,16 @@ class ByteBPE:
         return b"".join(map(self.tokens.__getitem__, ids))
 
 
-@lru_cache(maxsize=4)
-def load(path: str, pattern: str) -> ByteBPE:
-    """One coder for each worker and vocabulary file of lines `base64 rank`."""
+def read(path: str, pattern: str) -> ByteBPE:
+    """From a vocabulary file of lines `base64 rank`."""
     with open(path, "rb") as f:
         return ByteBPE({base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}, pattern)
 
 
+def load(path: str, pattern: str) -> ByteBPE:
+    return worker_cache(("bytes", path, pattern), lambda: read(path, pattern))
+
+
 def encode_documents(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, ids array<int>) of every whole text."""
 

@@ -44,6 +44,18 @@ def materialise(df: DataFrame, compression: str = "snappy") -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+_held: dict[tuple, object] = {}
+
+
+def worker_cache(key: tuple, make: Callable[[], object]) -> object:
+    """What a Python worker keeps between tasks, for one operator at a time: workers outlive a stage, and the next operator
+    should not find the last one's memory still taken."""
+    if key not in _held:
+        _held.clear()
+        _held[key] = make()
+    return _held[key]
+
+
 def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch | None], schema: str) -> DataFrame:
     """`fn` on each Arrow batch of `df`."""
     spark = df.sparkSession

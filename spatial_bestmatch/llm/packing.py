@@ -15,7 +15,6 @@ from __future__ import annotations
 import os
 import zlib
 from collections.abc import Iterator
-from functools import lru_cache
 from itertools import accumulate
 
 import numpy as np
@@ -24,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BATCH_BYTES, BATCH_ROWS, id_text, map_arrow, materialise
+from .common import BATCH_BYTES, BATCH_ROWS, id_text, map_arrow, materialise, worker_cache
 
 #: Most words that a worker remembers, before it starts anew, and most stems; later stems are coded each time.
 MEMO_LIMIT = 600_000
@@ -44,13 +43,20 @@ class WordCoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.width = np.dtype("<u2") if self.tokenizer.get_vocab_size() <= 1 << 16 else np.dtype("<u4")
+        self.width = np.dtype(self.stored_width(path))
         sep = self.tokenizer.encode(APART, add_special_tokens=False).ids
         self.sep = sep[0] if len(sep) == 1 else None
         self.tails = {c: self.each([c])[0] for c in ",."}
         self.words: dict[str, bytes] = {"": b""}
         self.stems: dict[str, bytes] = {}
 
+    @staticmethod
+    def stored_width(path: str) -> str:
+        """Bytes that an id takes in the stored table."""
+        from tokenizers import Tokenizer
+
+        return "<u2" if Tokenizer.from_file(path).get_vocab_size() <= 1 << 16 else "<u4"
+
     def each(self, words: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.width).tobytes() for e in self.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
 
@@ -102,9 +108,8 @@ class WordCoder:
         return [b"".join(map(get, ws)) for ws in split]
 
 
-@lru_cache(maxsize=2)
 def coder(path: str) -> WordCoder:
-    return WordCoder(path)
+    return worker_cache(("words", path), lambda: WordCoder(path))
 
 
 STORED = "doc_id long, part int, start long, n_tokens long, ids binary"
@@ -143,10 +148,10 @@ def pack(docs: DataFrame, path: str, length: int = 4096, end_id: int = 2, with_i
     offsets = spark.createDataFrame([(p, b) for (p, _), b in zip(totals, bases, strict=False)], "part int, base long")
     if len(totals) <= BROADCAST_PARTITIONS:
         offsets = F.broadcast(offsets)
+    width = np.dtype(WordCoder.stored_width(path))
     placed = stored.join(offsets, "part").select("doc_id", (F.col("base") + F.col("start")).alias("at"), "n_tokens", "ids")
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
-        width = coder(path).width
         rows: list[list] = [[] for _ in range(7)]
         own = []
         for doc, at, n, raw in zip(*(b.column(c).to_pylist() for c in ("doc_id", "at", "n_tokens", "ids")), strict=True):

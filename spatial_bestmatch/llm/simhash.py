@@ -29,7 +29,7 @@ from .common import id_text, map_arrow, materialise
 
 SEED, RADIUS, SHINGLE, RING = 42, 4, 4, 8
 #: Hashes whose bits are counted at once, fingerprints wanted in a shard, rows of one side of a block, pairs compared at once.
-CHUNK, SHARD, BLOCK, PAIRS = 1 << 19, 30_000, 1 << 17, 1 << 21
+CHUNK, SHARD, BLOCK, PAIRS = 1 << 17, 30_000, 1 << 17, 1 << 20
 
 
 def fingerprint_array(texts: list[str], shingle: int = SHINGLE) -> np.ndarray:

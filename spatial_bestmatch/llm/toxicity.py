@@ -16,14 +16,13 @@ from __future__ import annotations
 import re
 from collections import Counter
 from dataclasses import dataclass
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text, map_arrow, materialise
+from .common import id_text, map_arrow, materialise, worker_cache
 
 #: Most labelled rows that a fit uses: those of least hash.
 MAX_LABELLED = 20_000
@@ -42,7 +41,7 @@ UPPER, PUNCT = bytes(range(65, 91)), b".,;:!?\"'()[]{}-*#$%&|<>_~^@/\\+="
 NEAR = 5
 #: Letters of a learnt word beginning, toxic texts that must hold it, how many times as often, and most entries.
 BEGINNING, SUPPORT, LIFT, MAX_ENTRIES = (3, 7), 6, 4.0, 3000
-MEMO_LIMIT = 300_000
+MEMO_LIMIT = 150_000
 FEATURES = ("learnt_density", "learnt_distinct", "learnt_hits", "log_words", "density", "distinct", "hits", "near_second", "capitals", "capital_words", "bangs", "questions", "punctuation", "obfuscated", "stretched", "apart")
 
 
@@ -79,10 +78,8 @@ class Extractor:
         return [len(known) / n, float(min(len(set(known)), 20)), float(min(len(known), 20)), *dense(text, words)]
 
 
-@lru_cache(maxsize=4)
 def extractor(learnt: frozenset[str]) -> Extractor:
-    """One for each worker."""
-    return Extractor(learnt)
+    return worker_cache(("toxicity", learnt), lambda: Extractor(learnt))
 
 
 def dense(text: str, words: list[str]) -> list[float]:
