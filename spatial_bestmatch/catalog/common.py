@@ -69,9 +69,9 @@ def rounded(df: DataFrame, *names: str, digits: int = 6) -> DataFrame:
     return df.withColumns({n: F.round(F.col(n), digits) for n in names})
 
 
-def rounded_sql(alias: str = "", names: tuple[str, ...] = SIDES) -> str:
+def rounded_sql(alias: str = "", names: tuple[str, ...] = SIDES, digits: int = 6) -> str:
     p = f"{alias}." if alias else ""
-    return ", ".join(f"round({p}{n}, 6) AS {n}" for n in names)
+    return ", ".join(f"round({p}{n}, {digits}) AS {n}" for n in names)
 
 
 def seeds_sql(q: QueryGraph, m: int, seed: int = 0) -> str:

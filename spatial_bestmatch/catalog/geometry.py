@@ -46,14 +46,14 @@ def category_rects(spark, sf):
 for _name in ("orders", "events", "embeddings"):
 
     def _natural(spark, sf, name=_name):
-        return rounded(R.natural(spark, sf, name), *SIDES)
+        return rounded(R.natural(spark, sf, name), *SIDES, digits=9)
 
-    register(f"natural_rects_{_name}", f"SELECT {ALL} FROM ({R.natural_sql(_name)})")(_natural)
+    register(f"natural_rects_{_name}", f"SELECT dataset, obj_id, pos, {rounded_sql(digits=9)} FROM ({R.natural_sql(_name)})")(_natural)
 
 
-@register("natural_rects_lineitem", f"SELECT {rounded_sql()} FROM ({R.natural_sql('lineitem')})")
+@register("natural_rects_lineitem", f"SELECT {rounded_sql(digits=9)} FROM ({R.natural_sql('lineitem')})")
 def natural_rects_lineitem(spark, sf):
-    return rounded(R.natural(spark, sf, "lineitem").select(*SIDES), *SIDES)
+    return rounded(R.natural(spark, sf, "lineitem").select(*SIDES), *SIDES, digits=9)
 
 
 @register("kd_rects", "SELECT vec_id AS obj_id, k, round(CAST(embedding[k] AS DOUBLE) - 0.02, 6) AS lo, round(CAST(embedding[k] AS DOUBLE) + 0.02, 6) AS hi FROM embeddings, (SELECT CAST(unnest(range(1, 5)) AS INTEGER) AS k)")

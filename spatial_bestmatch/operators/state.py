@@ -20,7 +20,7 @@ def domain_sizes(rects: DataFrame) -> dict[int, int]:
 def random_seeds(spark: SparkSession, rects: DataFrame, q: QueryGraph, m: int, seed: int = 0, runs: int = 1, sizes: dict[int, int] | None = None, first: int = 0) -> DataFrame:
     """m random solutions for each run: every variable gets the object at a drawn position of its dataset."""
     sizes = sizes or domain_sizes(rects)
-    sols = spark.range(runs).select(F.col("id").cast("int").alias("run_id")).crossJoin(spark.range(first, first + m).select(F.col("id").alias("sol_id")))  # m rows a run
+    sols = spark.range(runs * m).select(F.floor(F.col("id") / m).cast("int").alias("run_id"), (F.pmod("id", F.lit(m)) + first).cast("long").alias("sol_id"))
     variables = F.array(*[F.struct(F.lit(v).alias("var"), F.lit(q.dataset(v)).alias("dataset"), F.lit(sizes[q.dataset(v)]).cast("long").alias("n")) for v in range(1, q.n + 1)])
     drawn = sols.withColumn("x", F.explode(variables)).select("run_id", "sol_id", "x.*")
     drawn = drawn.withColumn("pos", F.pmod(draw(seed, F.col("run_id"), "seed", F.col("sol_id"), F.col("var")), F.col("n"))).drop("n")
