@@ -29,24 +29,28 @@ from .common import BATCH_BYTES, BATCH_ROWS, id_text, map_arrow, materialise, wo
 MEMO_LIMIT = 600_000
 #: Stands between words that are coded in one call; words that hold it are coded apart.
 APART = "\x01"
+MARKS = ",.;:!?*$%&#|)]}"
 #: Above so many partitions the offsets are joined, not broadcast.
 BROADCAST_PARTITIONS = 200_000
 
 
 class WordCoder:
     """Ids of whole texts by the tokenizer file, with a memory for words. The tokenizer never joins what a space or line
-    feed separates, so words between these are coded apart. A word's ids are those of its lower-case form, and a single
-    full stop or comma after a letter is always a token of its own."""
+    feed separates, so words between these are coded apart. A word's ids are those of its lower-case form, and marks
+    after its last letter are coded on their own."""
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(path)
+        # For plain words, which no normaliser changes and no pattern splits: the same model on its own.
+        self.bare = Tokenizer(self.tokenizer.model)
+        self.bare.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
         self.width = np.dtype(self.stored_width(path))
         sep = self.tokenizer.encode(APART, add_special_tokens=False).ids
         self.sep = sep[0] if len(sep) == 1 else None
-        self.tails = {c: self.each([c])[0] for c in ",."}
+        self.tails: dict[str, bytes] = {}
         self.words: dict[str, bytes] = {"": b""}
         self.stems: dict[str, bytes] = {}
 
@@ -60,11 +64,20 @@ class WordCoder:
     def each(self, words: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.width).tobytes() for e in self.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
 
-    def raw(self, words: list[str]) -> list[bytes]:
-        """Ids of each word, all coded in one call."""
-        if self.sep is None or any(APART in w or "<|" in w for w in words):
+    def raw(self, stems: set[str]) -> dict[str, bytes]:
+        """Ids of each stem; plain ones (letters of Latin-1, in lower case) by the bare model."""
+        plain, odd = [], []
+        for w in stems:
+            (plain if w.isalpha() and (w.isascii() or max(w) <= "\xff") else odd).append(w)
+        out = dict(zip(plain, self.together(self.bare, plain), strict=True))
+        out.update(zip(odd, self.together(self.tokenizer, odd), strict=True))
+        return out
+
+    def together(self, tokenizer, words: list[str]) -> list[bytes]:
+        """All coded in one call, where the separator allows."""
+        if not words or self.sep is None or any(APART in w or "<|" in w for w in words):
             return self.each(words)
-        ids = np.array(self.tokenizer.encode_batch_fast([f" {APART} ".join(words)], add_special_tokens=False)[0].ids, self.width)
+        ids = np.array(tokenizer.encode_batch_fast([f" {APART} ".join(words)], add_special_tokens=False)[0].ids, self.width)
         ends = [*(np.flatnonzero(ids == self.sep) * ids.itemsize).tolist(), ids.nbytes]
         if len(ends) != len(words):
             return self.each(words)
@@ -74,22 +87,32 @@ class WordCoder:
             at = e + ids.itemsize
         return out
 
-    @staticmethod
-    def stem(word: str) -> tuple[str, str]:
-        if word[-1] in ",." and len(word) > 1 and word[-2].isascii() and word[-2].isalpha():
-            return (word[:-1].lower() if word.isascii() and "<|" not in word else word[:-1]), word[-1]
-        return (word.lower() if word.isascii() and "<|" not in word else word), ""
+    def stem(self, word: str) -> tuple[str, str]:
+        """(form whose ids are coded, marks at the end). Within Latin-1, lower case and normal form are those of every
+        library, and marks behind a letter are always tokens of their own (an apostrophe might start a contraction)."""
+        if "<|" in word or not (word.isascii() or max(word) <= "\xff"):
+            return word, ""
+        bare = word.rstrip(MARKS)
+        if bare and bare[-1].isalpha():
+            return bare.lower(), word[len(bare) :]
+        return word.lower(), ""
+
+    def marks(self, tail: str) -> bytes:
+        if tail not in self.tails:
+            if len(self.tails) > MEMO_LIMIT // 100:
+                self.tails.clear()
+            self.tails[tail] = self.each([tail])[0]
+        return self.tails[tail]
 
     def learn(self, words: list[str]) -> dict[str, bytes]:
         """Ids of words not yet remembered."""
         parts = [(w, *self.stem(w)) for w in words]
         stems = self.stems
-        new = {s for _, s, _ in parts if s not in stems}
-        new = dict(zip(new, self.raw(list(new)), strict=True)) if new else {}
+        new = self.raw({s for _, s, _ in parts if s not in stems})
         out = {}
         for w, s, tail in parts:
             ids = stems[s] if s in stems else new[s]
-            out[w] = ids + self.tails[tail] if tail else ids
+            out[w] = ids + self.marks(tail) if tail else ids
         if len(stems) < MEMO_LIMIT:
             stems.update(new)
         return out
