@@ -174,16 +174,22 @@ class Problem:
             self.trace.candidates += len(key)
         return key // n, key % n, count
 
-    def best(self, sols: np.ndarray, v: int, worth: Callable[[np.ndarray, np.ndarray], np.ndarray] | None = None) -> tuple[np.ndarray, np.ndarray]:
-        """For each row the best object (-1: none meets a window) and its worth: conditions met, less worth(row, object)."""
+    def best(self, sols: np.ndarray, v: int, worth: Callable[[np.ndarray, np.ndarray], np.ndarray] | None = None, rng: np.random.Generator | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """For each row the best object (-1: none meets a window) and its worth: conditions met, less worth(row, object). Of
+        equal ones the least position, or with `rng` any."""
         row, obj, count = self.counted(sols, v)
         value = count.astype(float) if worth is None else count - worth(row, obj)
         best, top = np.full(len(sols), -1), np.full(len(sols), -np.inf)
         if len(row):
             start = np.flatnonzero(np.concatenate([[True], row[1:] != row[:-1]]))
             top[row[start]] = np.maximum.reduceat(value, start)
-            first = np.where(value == top[row], obj, np.iinfo(np.int64).max)
-            best[row[start]] = np.minimum.reduceat(first, start)
+            if rng is None:
+                first = np.where(value == top[row], obj, np.iinfo(np.int64).max)
+                best[row[start]] = np.minimum.reduceat(first, start)
+            else:
+                lot = np.where(value == top[row], rng.random(len(obj)), -1.0)
+                won = np.flatnonzero(lot == np.repeat(np.maximum.reduceat(lot, start), np.diff(np.append(start, len(lot)))))
+                best[row[won]] = obj[won]
         return best, top
 
 
@@ -368,8 +374,12 @@ def keep_set(p: Problem, ok: np.ndarray, c: int) -> np.ndarray:
     return kept
 
 
-def evolve(p: Problem, budget: Budget, params: Parameters | None = None, seed: int = 0, run: int = 0, selection: str = "tournament", crossover: str = "greedy", mutation: str = "index", init: str = "random", population: int | None = None, crossover_every: int | None = None, start: np.ndarray | None = None) -> Trace:
-    """Generations of: evaluate, select, cross over, mutate; each step works on a snapshot of the one before."""
+def evolve(p: Problem, budget: Budget, params: Parameters | None = None, seed: int = 0, run: int = 0, selection: str = "tournament", crossover: str = "greedy", mutation: str = "index", plateaus: bool = True, spread: float = 0.0, init: str = "random", population: int | None = None, crossover_every: int | None = None, start: np.ndarray | None = None) -> Trace:
+    """Generations of: evaluate, select, cross over, mutate; each step works on a snapshot of the one before. Mutation gives
+    the worst variable its best object. With `plateaus` it may be any of several equally good ones, the present cost at
+    worst, and equally bad variables are drawn from; else only a strictly better object is taken, the least of equals, and a
+    population that has become uniform stands still. `spread` is the chance that mutation takes any violated variable in
+    place of the worst: a variable whose neighbours have no partner at all would else be taken for ever."""
     params = params or default_params(problem_bits(p.sizes))
     size = population or params.population
     rng, t = rng_for(seed, run, "evolve"), Trace(budget, len(p.edges))
@@ -405,15 +415,24 @@ def evolve(p: Problem, budget: Budget, params: Parameters | None = None, seed: i
         change = rng.random(m) < params.mutation_rate
         if mutation != "none" and change.any():
             sat, vio = p.conflicts(ok)
-            worst = worst_first(sat, vio)[:, 0]
+            if plateaus:
+                worst = (vio * (p.n + 1) * len(p.edges) - sat * (p.n + 1) + rng.random(sat.shape)).argmax(1)
+                if spread:
+                    any_bad = np.where(vio > 0, rng.random(sat.shape), -1.0).argmax(1)
+                    worst = np.where(rng.random(m) < spread, any_bad, worst)
+            else:
+                worst = worst_first(sat, vio)[:, 0]
             for v in np.unique(worst[change]):
                 rows = np.flatnonzero(change & (worst == v))
                 if mutation == "random":
                     sols[rows, v] = (rng.random(len(rows)) * p.sizes[v]).astype(int)
-                else:
-                    best, top = p.best(sols[rows], v)
-                    better = top > sat[rows, v]
-                    sols[rows[better], v] = best[better]
+                    continue
+                best, top = p.best(sols[rows], v, rng=rng if plateaus else None)
+                better = (top >= sat[rows, v]) if plateaus else (top > sat[rows, v])
+                sols[rows[better], v] = best[better]
+                if plateaus:  # no window is met at all: any object will do as well
+                    free = rows[(best < 0) & (sat[rows, v] == 0) & (vio[rows, v] > 0)]
+                    sols[free, v] = (rng.random(len(free)) * p.sizes[v]).astype(int)
 
 
 def budgeted_population(p: Problem, seconds: float, probes_per_second: float = 200_000.0, generations: int = 50) -> int:
