@@ -19,14 +19,15 @@ from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import BATCH_BYTES, BATCH_ROWS, id_text, map_arrow, materialise, worker_cache
 
-#: Most words that a worker remembers, before it starts anew, and most stems; later stems are coded each time.
-MEMO_LIMIT = 600_000
+#: Most word forms that a worker remembers; later ones are coded each time. Texts that are coded together.
+MEMO_LIMIT, CODED_ROWS = 700_000, 1024
 #: Stands between words that are coded in one call; words that hold it are coded apart.
 APART = "\x01"
 MARKS = ",.;:!?*$%&#|)]}"
@@ -51,7 +52,6 @@ class WordCoder:
         sep = self.tokenizer.encode(APART, add_special_tokens=False).ids
         self.sep = sep[0] if len(sep) == 1 else None
         self.tails: dict[str, bytes] = {}
-        self.words: dict[str, bytes] = {"": b""}
         self.stems: dict[str, bytes] = {}
 
     @staticmethod
@@ -87,16 +87,6 @@ class WordCoder:
             at = e + ids.itemsize
         return out
 
-    def stem(self, word: str) -> tuple[str, str]:
-        """(form whose ids are coded, marks at the end). Within Latin-1, lower case and normal form are those of every
-        library, and marks behind a letter are always tokens of their own (an apostrophe might start a contraction)."""
-        if "<|" in word or not (word.isascii() or max(word) <= "\xff"):
-            return word, ""
-        bare = word.rstrip(MARKS)
-        if bare and bare[-1].isalpha():
-            return bare.lower(), word[len(bare) :]
-        return word.lower(), ""
-
     def marks(self, tail: str) -> bytes:
         if tail not in self.tails:
             if len(self.tails) > MEMO_LIMIT // 100:
@@ -104,31 +94,45 @@ class WordCoder:
             self.tails[tail] = self.each([tail])[0]
         return self.tails[tail]
 
-    def learn(self, words: list[str]) -> dict[str, bytes]:
-        """Ids of words not yet remembered."""
-        parts = [(w, *self.stem(w)) for w in words]
-        stems = self.stems
-        new = self.raw({s for _, s, _ in parts if s not in stems})
-        out = {}
-        for w, s, tail in parts:
-            ids = stems[s] if s in stems else new[s]
-            out[w] = ids + self.marks(tail) if tail else ids
-        if len(stems) < MEMO_LIMIT:
-            stems.update(new)
+    def words(self, words: pa.Array) -> list[bytes]:
+        """Ids of distinct words, by form and marks at the end. Within Latin-1, lower case and normal form are those of every
+        library, and marks behind a letter are always tokens of their own (an apostrophe might start a contraction)."""
+        bare = pc.utf8_rtrim(words, characters=MARKS)
+        latin = pc.and_not(pc.match_substring_regex(words, "^[\\x{00}-\\x{FF}]*$"), pc.match_substring(words, "<|"))
+        cut = pc.and_(latin, pc.match_substring_regex(bare, "\\pL$"))
+        form = pc.if_else(latin, pc.utf8_lower(pc.if_else(cut, bare, words)), words).dictionary_encode()
+        stems, memo = form.dictionary.to_pylist(), self.stems
+        ids = list(map(memo.get, stems))
+        unknown = [k for k, x in enumerate(ids) if x is None]
+        new = self.raw({stems[k] for k in unknown} - {""}) | {"": b""}
+        for k in unknown:
+            ids[k] = new[stems[k]]
+        if len(memo) < MEMO_LIMIT:
+            memo.update(new)
+        out = [ids[k] for k in form.indices.to_pylist()]
+        extra = pc.subtract(pc.binary_length(words), pc.binary_length(bare)).to_numpy(zero_copy_only=False)
+        marked = np.flatnonzero(cut.to_numpy(zero_copy_only=False) & (extra > 0))
+        for k, w, n in zip(marked.tolist(), words.take(pa.array(marked)).to_pylist(), extra[marked].tolist(), strict=True):
+            out[k] += self.marks(w[-n:])
         return out
 
-    def code(self, texts: list[str]) -> list[bytes]:
-        split = [t.replace("\n", " ").split(" ") for t in texts]
-        words, used = self.words, set().union(*split)
-        new = [w for w in used if w not in words]
-        if len(words) + len(new) > MEMO_LIMIT:
-            words.clear()
-            words[""] = b""
-            new = [w for w in used if w]
-        if new:
-            words.update(self.learn(new))
-        get = words.__getitem__
-        return [b"".join(map(get, ws)) for ws in split]
+    def code(self, texts: pa.Array, end: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts laid end to end, tokens of each text); with `end` each text is closed by it. Words are told apart
+        and numbered by Arrow, coded once each, and laid out by NumPy."""
+        split = pc.split_pattern(pc.replace_substring(texts, "\n", " "), " ")
+        coded = split.flatten().dictionary_encode()
+        each = self.words(coded.dictionary)
+        table = np.frombuffer(b"".join(each), self.width)
+        size = np.array([len(x) for x in each], np.int64) // self.width.itemsize
+        at, place = np.cumsum(size) - size, coded.indices.to_numpy()
+        n = size[place]
+        ends = np.concatenate([[0], np.cumsum(n)])
+        out = table[np.repeat(at[place] - ends[:-1], n) + np.arange(ends[-1])]
+        bounds = ends[np.concatenate([[0], np.cumsum(pc.list_value_length(split).to_numpy())])]
+        counts = np.diff(bounds)
+        if end is not None:
+            out, counts = np.insert(out, bounds[1:], end), counts + 1
+        return out, counts
 
 
 def coder(path: str) -> WordCoder:
@@ -143,16 +147,14 @@ def tokenised(docs: DataFrame, path: str, end_id: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, at, own = TaskContext.get().partitionId(), 0, coder(path)
-        end = np.array([end_id], own.width).tobytes()
         for b in batches:
-            texts, ids = b.column("text"), []
-            for k in range(0, b.num_rows, 64):
-                ids += [x + end for x in own.code(texts[k : k + 64].to_pylist())]
-            counts = [len(x) // own.width.itemsize for x in ids]
-            starts = list(accumulate(counts, initial=at))
-            at = starts.pop()
-            if counts:
-                yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([part] * len(ids), pa.int32()), pa.array(starts, pa.int64()), pa.array(counts, pa.int64()), pa.array(ids, pa.binary())], [x.split()[0] for x in STORED.split(", ")])
+            for k in range(0, b.num_rows, CODED_ROWS):
+                rows = b.slice(k, CODED_ROWS)
+                ids, counts = own.code(rows.column("text"), end_id)
+                stops = np.concatenate([[0], np.cumsum(counts)])
+                raw = pa.Array.from_buffers(pa.binary(), len(counts), [None, pa.py_buffer((stops * ids.itemsize).astype(np.int32)), pa.py_buffer(ids)])
+                yield pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.array(np.full(len(counts), part, np.int32)), pa.array(at + stops[:-1]), pa.array(counts), raw], [x.split()[0] for x in STORED.split(", ")])
+                at += int(stops[-1])
 
     docs.sparkSession.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
     docs.sparkSession.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))

@@ -7,6 +7,7 @@ import zlib
 
 import numpy as np
 from spatial_bestmatch import _tokenizer_assets
+import pyarrow as pa
 import pytest
 import tiktoken
 import xxhash
@@ -299,7 +300,7 @@ def test_packing(docs, none):
 def test_words_apart_are_coded_as_in_the_text(t):
     path = _tokenizer_assets.path("word_bpe_49k.json")
     own = packing.coder(path)
-    assert np.frombuffer(own.code([t])[0], own.width).tolist() == own.tokenizer.encode(t, add_special_tokens=False).ids
+    assert own.code(pa.array([t]))[0].tolist() == own.tokenizer.encode(t, add_special_tokens=False).ids
 
 
 # 6
