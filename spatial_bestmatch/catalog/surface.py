@@ -182,26 +182,32 @@ on("op_histogram", "SELECT CAST(floor(o_totalprice / 50000) AS BIGINT) + 1 AS bu
 
 # Windows.
 _WO = "OVER (PARTITION BY o_custkey ORDER BY o_totalprice, o_orderkey)"
-_wo = W.partitionBy("o_custkey").orderBy("o_totalprice", "o_orderkey")
+def _wo():
+    return W.partitionBy("o_custkey").orderBy("o_totalprice", "o_orderkey")
+
+
 on("op_win_rank", f"SELECT o_orderkey, CAST(row_number() {_WO} AS INTEGER) AS rn, CAST(rank() OVER (PARTITION BY o_custkey ORDER BY o_orderstatus) AS INTEGER) AS rk, CAST(dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderstatus) AS INTEGER) AS dr, round(percent_rank() {_WO}, 6) AS pr, round(cume_dist() {_WO}, 6) AS cd, CAST(ntile(4) {_WO} AS INTEGER) AS nt FROM orders", "orders")(
-    lambda o: o.select("o_orderkey", F.row_number().over(_wo).alias("rn"), F.rank().over(W.partitionBy("o_custkey").orderBy("o_orderstatus")).alias("rk"), F.dense_rank().over(W.partitionBy("o_custkey").orderBy("o_orderstatus")).alias("dr"), F.round(F.percent_rank().over(_wo), 6).alias("pr"), F.round(F.cume_dist().over(_wo), 6).alias("cd"), F.ntile(4).over(_wo).alias("nt"))
+    lambda o: o.select("o_orderkey", F.row_number().over(_wo()).alias("rn"), F.rank().over(W.partitionBy("o_custkey").orderBy("o_orderstatus")).alias("rk"), F.dense_rank().over(W.partitionBy("o_custkey").orderBy("o_orderstatus")).alias("dr"), F.round(F.percent_rank().over(_wo()), 6).alias("pr"), F.round(F.cume_dist().over(_wo()), 6).alias("cd"), F.ntile(4).over(_wo()).alias("nt"))
 )
 _WE = "OVER (PARTITION BY user_id ORDER BY ts, event_id)"
-_we = W.partitionBy("user_id").orderBy("ts", "event_id")
+def _we():
+    return W.partitionBy("user_id").orderBy("ts", "event_id")
+
+
 on("op_win_lag_lead", f"SELECT event_id, epoch_us(ts) - lag(epoch_us(ts)) {_WE} AS gap, lead(event_id) {_WE} AS next_id FROM events", "events")(
-    lambda e: e.withColumn("u", F.unix_micros(C("ts").cast("timestamp"))).select("event_id", (C("u") - F.lag("u").over(_we)).alias("gap"), F.lead("event_id").over(_we).alias("next_id"))
+    lambda e: e.withColumn("u", F.unix_micros(C("ts").cast("timestamp"))).select("event_id", (C("u") - F.lag("u").over(_we())).alias("gap"), F.lead("event_id").over(_we()).alias("next_id"))
 )
 on("op_win_rows", f"SELECT event_id, max(value) {_WE} AS so_far, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 6 PRECEDING AND CURRENT ROW), 6) AS mean7 FROM events", "events")(
-    lambda e: e.select("event_id", F.max("value").over(_we.rowsBetween(W.unboundedPreceding, 0)).alias("so_far"), F.round(F.avg("value").over(_we.rowsBetween(-6, 0)), 6).alias("mean7"))
+    lambda e: e.select("event_id", F.max("value").over(_we().rowsBetween(W.unboundedPreceding, 0)).alias("so_far"), F.round(F.avg("value").over(_we().rowsBetween(-6, 0)), 6).alias("mean7"))
 )
 on("op_win_range", "SELECT event_id, round(sum(value) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW), 4) AS day_sum FROM events", "events")(
     lambda e: e.withColumn("u", F.unix_micros(C("ts").cast("timestamp"))).select("event_id", F.round(F.sum("value").over(W.partitionBy("user_id").orderBy("u").rangeBetween(-86400000000, 0)), 4).alias("day_sum"))
 )
 on("op_win_first_last_nth", "SELECT o_orderkey, first_value(o_orderkey) OVER w AS f, last_value(o_orderkey) OVER w AS l, nth_value(o_orderkey, 2) OVER w AS n2 FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_totalprice, o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)", "orders")(
-    lambda o: o.select("o_orderkey", *[f.over(_wo.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias(n) for f, n in ((F.first("o_orderkey"), "f"), (F.last("o_orderkey"), "l"), (F.nth_value("o_orderkey", 2), "n2"))])
+    lambda o: o.select("o_orderkey", *[f.over(_wo().rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias(n) for f, n in ((F.first("o_orderkey"), "f"), (F.last("o_orderkey"), "l"), (F.nth_value("o_orderkey", 2), "n2"))])
 )
 on("op_win_cumulative_share", f"SELECT o_orderkey, round(sum(o_totalprice) {_WO} / sum(o_totalprice) OVER (PARTITION BY o_custkey), 6) AS share FROM orders", "orders")(
-    lambda o: o.select("o_orderkey", F.round(F.sum("o_totalprice").over(_wo) / F.sum("o_totalprice").over(W.partitionBy("o_custkey")), 6).alias("share"))
+    lambda o: o.select("o_orderkey", F.round(F.sum("o_totalprice").over(_wo()) / F.sum("o_totalprice").over(W.partitionBy("o_custkey")), 6).alias("share"))
 )
 
 # Order and sets.
