@@ -7,6 +7,7 @@ seconds with everything (statistics, broadcast, Spark's own overhead); `detail`
 
 from __future__ import annotations
 
+import dataclasses
 import json
 import os
 import time
@@ -17,6 +18,7 @@ from pyspark.sql import functions as F
 from spatial_bestmatch.catalog.common import Uniform
 from spatial_bestmatch.operators import exact, joins, measures, probe, search, state
 from spatial_bestmatch.operators.search import Budget
+from spatial_bestmatch.plans.estimate import default_params, problem_bits
 from spatial_bestmatch.query import chain, clique
 from spatial_bestmatch.sources import rects as R
 
@@ -50,29 +52,32 @@ def main() -> None:
     spark.range(10).count()
     c15, k5, k15 = Uniform("orders", 15), Uniform("orders", 5, "clique"), Uniform("orders", 15, "clique")
     chain_sets = c15.rects(spark, DIR)
-    found = timed("w2_ils_chain15_60k_maxima", lambda: search.local_search(spark, chain_sets, chain(15), Budget(maxima=60_000 // CPUS, target_similarity=2.0), runs=CPUS, seeds=1024))
+    sent = timed("send_chain15_sets", lambda: search.send(spark, chain_sets, chain(15)))
+    size = c15.size(spark, DIR)
+    # A population that fits the seconds given here asks for weaker selection and an earlier schedule than one of 100 s.
+    params = dataclasses.replace(default_params(problem_bits([size] * 15)), tournament=2, population=4096, crossover_every=10)
+    found = timed("w2_ils_chain15_60k_maxima", lambda: search.local_search(spark, sent, chain(15), Budget(maxima=60_000 // CPUS, target_similarity=2.0), runs=CPUS, seeds=1024))
     detail["w2_ils_chain15_60k_maxima"] = s = summary(found)
     detail["ils_maxima_per_s"] = round(s["maxima"] / s["search_s"])
     found = timed("w4_ils_clique5_12k_maxima", lambda: search.local_search(spark, k5.rects(spark, DIR), clique(5), Budget(maxima=12_000 // CPUS, target_similarity=2.0), runs=CPUS, seeds=512))
     detail["w4_ils_clique5_12k_maxima"] = summary(found)
-    for kind, q, sets in (("chain15", chain(15), chain_sets), ("clique15", clique(15), k15.rects(spark, DIR))):
+    for kind, q, sets in (("chain15", chain(15), sent), ("clique15", clique(15), search.send(spark, k15.rects(spark, DIR), clique(15)))):
         for name, run in (
             ("ils", lambda r, q: search.local_search(spark, r, q, Budget(seconds=5), runs=CPUS, seeds=512)),
             ("gils", lambda r, q: search.guided_local_search(spark, r, q, Budget(seconds=5), runs=CPUS)),
-            ("sea", lambda r, q: search.evolutionary_search(spark, r, q, Budget(seconds=10), runs=CPUS, population=4096, crossover_every=3)),
+            ("sea", lambda r, q: search.evolutionary_search(spark, r, q, Budget(seconds=10), runs=CPUS, params=params, spread=0.5)),
         ):
             detail[f"w1_{name}_{kind}"] = summary(timed(f"w1_{name}_{kind}", lambda run=run, sets=sets, q=q: run(sets, q)))
     tiny = R.planted(Uniform("supplier", 4, "clique").rects(spark, DIR))
-    timed("w4_ibb_clique4", lambda: search.branch_and_bound(spark, tiny, clique(4), seconds=60).best.collect())
-    timed("w4_ils_ibb_clique4", lambda: search.two_step(spark, tiny, clique(4), "ils", Budget(seconds=1.0), seconds=60).best.collect())
-    timed("w4_sea_ibb_clique4", lambda: search.two_step(spark, tiny, clique(4), "sea", Budget(seconds=5.0, generations=40), seconds=60, population=1024).best.collect())
+    timed("w4_ibb_clique4", lambda: search.branch_and_bound(spark, tiny, clique(4), seconds=20).best.collect())
+    timed("w4_ils_ibb_clique4", lambda: search.two_step(spark, tiny, clique(4), "ils", Budget(seconds=1.0), seconds=20).best.collect())
+    timed("w4_sea_ibb_clique4", lambda: search.two_step(spark, tiny, clique(4), "sea", Budget(seconds=5.0, generations=40), seconds=20, population=1024).best.collect())
     two = Uniform("orders", 2, solutions=100.0)
     r = two.rects(spark, DIR)
     detail["pairs"] = timed("pairwise_join", lambda: joins.spatial_join(r.filter("dataset = 0"), r.filter("dataset = 1"), two.cell(spark, DIR)).count())
     c5 = Uniform("orders", 5, solutions=100.0)
     detail["chain5_tuples"] = timed("multiway_chain5", lambda: joins.multiway_join(c5.rects(spark, DIR), chain(5), c5.cell(spark, DIR)).count())
     detail["chain5_optimum"] = timed("acyclic_optimum_chain5", lambda: exact.acyclic_optimum(c5.rects(spark, DIR), chain(5), c5.cell(spark, DIR)).first()["satisfied"])
-    size = c15.size(spark, DIR)
     pop = timed("seeds_25k_chain15", lambda: search.settled(state.random_seeds(spark, chain_sets, chain(15), 25_000, sizes=dict.fromkeys(range(15), size))))
     detail["probed"] = timed("bulk_probe_25k_chain15", lambda: probe.best_values(pop, chain_sets, chain(15), c15.cell(spark, DIR), small=False).count())
     timed("bulk_ils_round_25k_chain15", lambda: search.local_search_round(pop, chain_sets, chain(15), c15.cell(spark, DIR), small=False).agg(F.count_if("moved")).first())

@@ -14,6 +14,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -64,9 +65,14 @@ def _rows(p: task.Problem, t: task.Trace, run: int, algo: str, proved: bool) ->
     return best, [{"run_id": run, "algo": algo, "round": r, "elapsed_ms": ms, "maxima": m, "best_cost": c, "best_similarity": sim(c)} for ms, r, m, c in t.rows]
 
 
-def run_tasks(spark: SparkSession, rects: DataFrame, q: QueryGraph, runs: int, algo: str, search: Callable[[task.Problem, int], tuple[task.Trace, bool]]) -> SearchResult:
-    """search(problem, run) in a task for each run; written once, read for both tables."""
-    data = spark.sparkContext.broadcast(collected(rects, q))
+def send(spark: SparkSession, rects: DataFrame, q: QueryGraph):
+    """The query's datasets on every executor, for several searches over the same sets."""
+    return spark.sparkContext.broadcast(collected(rects, q))
+
+
+def run_tasks(spark: SparkSession, rects: DataFrame | Broadcast, q: QueryGraph, runs: int, algo: str, search: Callable[[task.Problem, int], tuple[task.Trace, bool]]) -> SearchResult:
+    """search(problem, run) in a task for each run; written once, read for both tables. rects: a table, or what `send` gave."""
+    data = rects if isinstance(rects, Broadcast) else send(spark, rects, q)
     both = f"best struct<{_ddl(BEST)}>, trace array<struct<{_ddl(TRACE)}>>"
 
     def work(batches):
