@@ -204,6 +204,8 @@ def hexadecimal(fp: Column) -> Column:
 
 
 def deduplicated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows whose id is the least of its component, with all their columns."""
-    keep = components(docs, id_col=id_col, text_col=text_col).filter("doc_id = component_id").select(F.col("doc_id").alias("__keep"))
-    return docs.join(keep, docs[id_col] == keep["__keep"], "left_semi")
+    """The rows whose id is the least of its component, with all their columns. Rows without an id cannot be told apart and
+    stay; rows that share an id are one document and stay or go together."""
+    named = docs.filter(docs[id_col].isNotNull())
+    keep = components(named, id_col=id_col, text_col=text_col).filter("doc_id = component_id").select(F.col("doc_id").alias("__keep"))
+    return named.join(keep, named[id_col] == keep["__keep"], "left_semi").unionByName(docs.filter(docs[id_col].isNull()))

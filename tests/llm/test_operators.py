@@ -116,6 +116,17 @@ def test_a_changed_word_keeps_the_link(spark):
     assert [(r["doc_id"], r["source_doc_id"]) for r in found] == [(2, 1)] and found[0]["end_word"] - found[0]["start_word"] >= 110
 
 
+def test_rows_without_or_with_the_same_id(spark):
+    rows = [(1, sentence(60, 90)), (1, sentence(60, 90)), (2, sentence(60, 90)), (None, sentence(60, 90)), (None, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert [(r["doc_id"], r["source_doc_id"]) for r in substring_dedup.repeats(df).collect()] == [(2, 1)]
+    assert sorted(str(r["doc_id"]) for r in substring_dedup.without_repeats(df).collect()) == ["1", "1", "None", "None"]
+    assert sorted(str(r["doc_id"]) for r in simhash.deduplicated(df).collect()) == ["1", "1", "None", "None"]
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    assert packing.pack(df, path).count() == 5 and pii.find(df).count() == 5 and quality_rules.judge(df).count() == 5
+    assert secret_scan.find(df, F.lit(None).cast("string"), F.lit("o")).count() == 5
+
+
 def test_jaccard_and_parts():
     a = np.arange(100, dtype=np.uint64)
     b = a.copy()
