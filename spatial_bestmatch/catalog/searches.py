@@ -8,9 +8,8 @@ from pyspark.sql import functions as F
 
 from ..functions.draws import SCALE, draw_sql
 from ..functions.predicates import SIDES
-from ..operators import evolve, exact, guided, joins, probe, score, search, state
+from ..operators import evolve, exact, guided, probe, score, search, state
 from ..operators.search import Budget
-from ..plans.estimate import default_params, problem_bits
 from ..query import Edge, QueryGraph, chain, clique, cycle, random_graph
 from ..sources import rects as R
 from .common import OVERLAP, Uniform, brute_sql, candidates_sql, conflicts_sql, edges_sql, facts, facts_sql, rounded, rounded_sql, seeds_sql, step_sql, tuples_sql
