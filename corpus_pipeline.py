@@ -22,7 +22,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of linked fingerprints the document with the least id stays."""
+    """Of each group of texts linked by a Jaccard similarity of 0.8 over five-word shingles the one with the least id stays."""
     return simhash.deduplicated(docs)
 
 

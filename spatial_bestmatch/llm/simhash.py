@@ -12,11 +12,16 @@ group of near copies) is dealt out again by pairs of blocks.
 
 Null and empty texts have no words and fingerprint zero, linked like any other. Equal texts share a fingerprint and so a
 component. An empty table gives no rows. Columns other than id and text are not read.
+
+`deduplicated` takes near copies out by similarity instead: bits between fingerprints do not tell 0.8 from less. Texts
+that share all least hashes of one of twenty bands are candidates (two of similarity 0.8 miss every band once in about
+3,000 pairs, more similar ones less often), and a candidate counts once its exact Jaccard similarity is known.
 """
 
 from __future__ import annotations
 
 import math
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -30,6 +35,9 @@ from .common import id_text, map_arrow, materialise
 SEED, RADIUS, SHINGLE, RING = 42, 4, 4, 8
 #: Hashes whose bits are counted at once, fingerprints wanted in a shard, rows of one side of a block, pairs compared at once.
 CHUNK, SHARD, BLOCK, PAIRS = 1 << 17, 30_000, 1 << 17, 1 << 20
+#: Near copies to be taken out: words of a shingle, least Jaccard similarity, bands of least hashes, hashes of a band, texts of a key
+#: that are compared pair by pair.
+COPY_SHINGLE, SIMILAR, BANDS, ROWS, FEW = 5, 0.8, 20, 5, 16
 
 
 def fingerprint_array(texts: list[str], shingle: int = SHINGLE) -> np.ndarray:
@@ -203,9 +211,130 @@ def hexadecimal(fp: Column) -> Column:
     return F.lpad(F.lower(F.hex(fp)), 16, "0")
 
 
+def shingle_set(text: str, shingle: int = COPY_SHINGLE) -> np.ndarray:
+    """Distinct hashes of the shingles, ascending; a text without words has that of no word."""
+    words = text.encode().lower().split()
+    return np.unique(np.array([xxhash.xxh64_intdigest(b" ".join(words[k : k + shingle]), SEED) for k in range(max(1, len(words) - shingle + 1))], np.uint64))
+
+
+def band_keys(sets: list[np.ndarray]) -> np.ndarray:
+    """(sets x BANDS): one integer for the ROWS least hashes of each band."""
+    n = np.array([len(s) for s in sets])
+    flat, first = np.concatenate(sets), np.cumsum(n) - n
+    keys = np.empty((len(sets), BANDS), np.uint64)
+    for b in range(BANDS):
+        key = np.full(len(sets), b + 1, np.uint64)
+        for r in range(ROWS):
+            odd = np.uint64(xxhash.xxh64_intdigest(f"least hash {b * ROWS + r}", SEED) | 1)
+            key = (key ^ np.minimum.reduceat(flat * odd, first)) * np.uint64(0x9E3779B97F4A7C15)
+            key ^= key >> np.uint64(32)
+        keys[:, b] = key
+    return keys
+
+
+def jaccard(a: np.ndarray, b: np.ndarray) -> float:
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return both / (len(a) + len(b) - both)
+
+
+def sketched(docs: DataFrame) -> DataFrame:
+    """(doc_id, text_hash, node, n, keys) of (doc_id, text): node stands for the set of shingles, n is its size."""
+
+    def run(b: pa.RecordBatch) -> pa.RecordBatch:
+        nodes, sizes, keys, held = [], [], [], []
+
+        def settle() -> None:
+            if held:
+                keys.append(band_keys(held))
+                held.clear()
+
+        for text in b.column("text").to_pylist():
+            own = shingle_set(text)
+            held.append(own)
+            nodes.append(xxhash.xxh3_64_intdigest(own.tobytes()))
+            sizes.append(len(own))
+            if sum(map(len, held)) >= CHUNK or len(held) >= 256:
+                settle()
+        settle()
+        flat = pa.array(np.concatenate(keys).view(np.int64).ravel())
+        lists = pa.ListArray.from_arrays(pa.array(np.arange(len(nodes) + 1) * BANDS, pa.int32()), flat)
+        return pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("text_hash"), pa.array(np.array(nodes, np.uint64).view(np.int64)), pa.array(sizes, pa.int32()), lists], ["doc_id", "text_hash", "node", "n", "keys"])
+
+    return map_arrow(docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash")), run, "doc_id long, text_hash long, node long, n int, keys array<long>")
+
+
+def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """The pairs (a, b) of nodes whose texts (node, text) are at least SIMILAR."""
+
+    def run(b: pa.RecordBatch) -> pa.RecordBatch:
+        good = [jaccard(shingle_set(x), shingle_set(y)) >= SIMILAR for x, y in zip(b.column("x").to_pylist(), b.column("y").to_pylist(), strict=True)]
+        return pa.RecordBatch.from_arrays([b.column("a").filter(pa.array(good)), b.column("b").filter(pa.array(good))], ["a", "b"])
+
+    sides = pairs.join(texts.select(F.col("node").alias("b"), F.col("text").alias("y")), "b").join(texts.select(F.col("node").alias("a"), F.col("text").alias("x")), "a")
+    return map_arrow(sides.select("a", "b", "x", "y"), run, "a long, b long")
+
+
+def similar_links(own: DataFrame, docs: DataFrame) -> DataFrame:
+    """(a, b): links between nodes at least SIMILAR, enough for the components of all pairs that share a band's key. FEW nodes
+    or less of a key are all compared. Of more, one is compared with all the others and leaves, one of the smallest
+    component in the key each time, until all are of one component or the pairs between components are fewer than the
+    nodes of the table; these are compared at once."""
+    distinct = materialise(own.groupBy("node").agg(F.min(F.struct("doc_id", "text_hash")).alias("of"), F.first("n").alias("n"), F.first("keys").alias("keys")))
+    total = distinct.count()
+    shared = distinct.select(F.explode("keys").alias("key"), "node", "n")
+    sized = shared.groupBy("key").agg(F.count("*").alias("size")).filter("size > 1")
+    met = materialise(shared.join(sized, "key"))
+
+    def checked(pairs: DataFrame) -> DataFrame:
+        """The pairs of rows (a, b, n, m) that are similar; sizes alone rule most others out."""
+        pairs = materialise(pairs.filter(F.least("n", "m") >= SIMILAR * F.greatest("n", "m")).select("a", "b").distinct())
+        wanted = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
+        of = distinct.join(wanted, "node").select("node", F.col("of.doc_id").alias("doc_id"), F.col("of.text_hash").alias("text_hash"))
+        texts = docs.withColumn("text_hash", F.xxhash64("text")).join(of, ["doc_id", "text_hash"]).select("node", "text").dropDuplicates(["node"])
+        return materialise(verified(pairs, materialise(texts)))
+
+    def other(of: DataFrame) -> DataFrame:
+        return of.select("key", F.col("node").alias("a"), F.col("n").alias("m"), F.col("label").alias("a_label"))
+
+    few = met.filter(F.col("size") <= FEW).withColumn("label", F.col("node"))
+    good = [checked(few.join(other(few), "key").filter("a < node").withColumnRenamed("node", "b"))]
+    many = met.filter(F.col("size") > FEW).select("key", "node", "n")
+    while not many.isEmpty():
+        label = contracted(reduce(DataFrame.union, good)).withColumnRenamed("root", "label")
+        many = materialise(many.join(label, "node", "left").select("key", "node", "n", F.coalesce("label", "node").alias("label")))
+        kinds = many.groupBy("key", "label").agg(F.count("*").alias("c"), F.min(F.struct("node", "n")).alias("least"))
+        by_key = kinds.groupBy("key").agg(F.min_by("label", F.struct("c", "label")).alias("a_label"), F.min_by("least", F.struct("c", "label")).alias("least"), ((F.sum("c") * F.sum("c") - F.sum(F.col("c") * F.col("c"))) / 2).alias("between")).filter("between > 0")
+        by_key = materialise(by_key)
+        between = by_key.agg(F.sum("between")).first()[0] or 0
+        if not between:
+            break
+        many = many.join(by_key.select("key"), "key", "left_semi")
+        if between <= total:
+            good.append(checked(many.join(other(many), "key").filter("a < node AND label <> a_label").withColumnRenamed("node", "b")))
+            break
+        centre = by_key.select("key", F.col("least.node").alias("a"), F.col("least.n").alias("m"), "a_label")
+        cast = many.join(centre, "key").filter("node <> a")
+        good.append(checked(cast.filter("label <> a_label").withColumnRenamed("node", "b")))
+        many = materialise(cast.select("key", "node", "n"))
+    return reduce(DataFrame.union, good)
+
+
+def copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, component_id): the least doc_id that links of similarity SIMILAR or more reach, itself included."""
+    texts = id_text(docs, id_col, text_col)
+    own = materialise(sketched(texts))
+    first = own.groupBy("node").agg(F.min("doc_id").alias("first"))
+    tied = materialise(contracted(similar_links(own, texts)))
+    least = tied.join(first, "node").groupBy("root").agg(F.min("first").alias("component_id"))
+    label = tied.join(least, "root").select("node", "component_id")
+    by_node = first.join(label, "node", "left").select("node", F.coalesce("component_id", "first").alias("component_id"))
+    return own.select("doc_id", "node").join(by_node, "node").select("doc_id", "component_id")
+
+
 def deduplicated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows whose id is the least of its component, with all their columns. Rows without an id cannot be told apart and
-    stay; rows that share an id are one document and stay or go together."""
+    """The rows whose id is the least among their near copies', with all their columns. Near copies share at least SIMILAR
+    of their five-word shingles, by exact Jaccard; links chain. Rows without an id cannot be told apart and stay; rows that
+    share an id are one document and stay or go together."""
     named = docs.filter(docs[id_col].isNotNull())
-    keep = components(named, id_col=id_col, text_col=text_col).filter("doc_id = component_id").select(F.col("doc_id").alias("__keep"))
+    keep = copies(named, id_col, text_col).filter("doc_id = component_id").select(F.col("doc_id").alias("__keep"))
     return named.join(keep, named[id_col] == keep["__keep"], "left_semi").unionByName(docs.filter(docs[id_col].isNull()))

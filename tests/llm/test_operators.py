@@ -277,6 +277,28 @@ def test_pruning_keeps_dense_groups(monkeypatch):
     assert [[a == b for b in root] for a in root[:40]] == [[a == b for b in want] for a in want[:40]]
 
 
+@pytest.mark.parametrize("few", [0, 16])
+def test_near_copies_of_similarity_080_go(spark, monkeypatch, few):
+    monkeypatch.setattr(simhash, "FEW", few)
+    rng = np.random.default_rng(8)
+    texts = []
+    for k in range(4):  # each group: a text, and others with 1 to 12 words changed
+        base = sentence(300 + k, 200).split()
+        for changes in (0, 1, 2, 3, 4, 5, 6, 12):
+            words = list(base)
+            for at in rng.choice(200, changes, replace=False):
+                words[at] = f"new{rng.integers(1 << 30)}"
+            texts.append(" ".join(words))
+    texts += ["", None, " "]
+    got = {r["doc_id"]: r["component_id"] for r in simhash.copies(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in ((t or "").split() for t in texts)]
+    label = list(range(len(texts)))
+    close = [[j for j in range(len(texts)) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])] for i in range(len(texts))]
+    while (new := [min(label[j] for j in c) for c in close]) != label:
+        label = new
+    assert [got[i] for i in range(len(texts))] == label and 4 < len(set(label)) < len(texts) - 8
+
+
 def test_contraction_of_a_long_path(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(60)] + [(100, 101)], "a long, b long")
     got = {r["node"]: r["root"] for r in simhash.contracted(edges).collect()}
