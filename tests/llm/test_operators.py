@@ -419,6 +419,14 @@ def test_recordings_are_aligned(spark, none):
     assert audio.align(none, F.col("text")).count() == 0
 
 
+def test_short_recordings_are_grouped(spark):
+    rows = [(i, t.encode()) for i, t in enumerate(["x", "a few words", "x", sentence(70, 40), "a few words", sentence(71, 40), sentence(70, 40), ""])]
+    assert all(len(t) < 1216 for _, t in rows)
+    got = {r["doc_id"]: r for r in audio.align(spark.createDataFrame(rows, "doc_id long, sound binary"), F.col("sound")).collect()}
+    assert [got[i]["class_id"] for i in range(8)] == [0, 1, 0, 3, 1, 5, 3, 7]
+    assert all(got[i]["n_integers"] >= audio.OVERLAP for i in range(7)) and got[7]["n_integers"] == 0
+
+
 def test_batches_do_not_mix_recordings():
     rng = np.random.default_rng(6)
     xs = [rng.normal(0, 50, n).astype(np.float32) for n in (3000, 100, 0, 5000)]
