@@ -1,16 +1,20 @@
 """Personal data: fixed patterns, widened by a skip-chain conditional random field.
 
 Base spans come from patterns (e-mail, IPv4 address, payment card with a Luhn check, international phone number).
-A binary random field then labels the document's *candidate tokens* (runs without white space that hold a digit or an
-at sign, and words that equal a piece of an e-mail's local part) as entity or not. Its edges are the chain between
-candidates that stand next to each other, and skip edges between candidates that repeat or resemble one another
-wherever they stand: same text without outer punctuation, same digits, or an e-mail's name piece. Equal tokens are
-linked occurrence to next occurrence, so there are as many skip edges as tokens, never all pairs. Loopy sum-product
-passes messages over all documents of a batch at once; tokens believed to be entities outside base spans are added as
-spans of kind `entity`. Base spans always stay.
-
-The potentials are fitted piecewise from counts over the whole corpus, with the base spans as distant labels: at most
-2^10 feature patterns and eight edge counts reach the driver.
+A binary random field then labels the document's *nodes* as entity or not: the base spans themselves (observed as
+entities), runs of 7 to 19 digits with separators, tokens with an at sign or with many digits, tokens that equal the
+local part of one of the document's e-mail addresses, and names: capitalised words that follow a title (Mr, Frau, ...) or
+equal a piece of an e-mail's local part, and every other place where such a word stands. A word that the document also
+writes in lower case is no name. Chain edges join nodes that stand next to each other; skip edges join nodes that repeat or
+resemble one another wherever they stand: the same address, digits, last seven digits, local part or name. Each node is
+linked to the first and to the latest earlier node with the same key, so there are as many skip edges as nodes, never all
+pairs. Loopy sum-product passes messages over all documents of a batch at once; nodes believed to be entities outside base
+spans are added as spans of kind `entity`. Base spans always stay.
+
+The potentials are fitted piecewise from counts over the whole corpus, with the base spans as distant labels: at most 2^13
+feature patterns and eight edge counts reach the driver. Only nodes that a pattern can decide are counted (a full address,
+a plus sign, four dotted parts, 16 digits or more): other numbers and names have no label to learn from, so they have
+fixed potentials, and share the couplings.
 
 A null or empty text has no spans. Repeated rows are treated alike. An empty table gives an empty result. Offsets are
 code points with an exclusive end. Columns other than id and text are not read, except by `mask`, which keeps them.
@@ -37,9 +41,25 @@ DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
 CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
-MARK, TOKEN, DIGIT = re.compile("[0-9@]"), re.compile(r"\S+"), re.compile("[0-9]")
+DIGIT, NOT_DIGIT = re.compile("[0-9]"), re.compile("[^0-9]+")
+# Digits with at most two separators between them; possessive, so linear in the text.
+NUMBER = re.compile(r"(?<![0-9])[0-9](?:[\x20().\-/]{0,2}[0-9])++")
+MARKED = re.compile(r"\S*(?:@|[0-9])\S*")
+# Fixed word lists: titles before a name, words that announce a number or an address, names of posts and not of people.
+TITLES = r"(?:Mr|Mrs|Ms|Miss|Dr|Prof|Dear|Herr|Frau|Monsieur|Madame|Mme|Señor|Señora|Sr|Sra)"
+CUES = re.compile(r"(?i)\b(?:tel|phone|fon|telefon|téléphone|teléfono|call|mobile|fax|card|visa|iban|account|konto|ip|host|server|mail|email|e-mail|contact|kontakt|correo)\b[^\w\n]{0,3}\Z")
+POSTS = frozenset("info contact support admin sales office mail help team service press jobs noreply webmaster hello news kontakt".split())
+TITLED = re.compile(rf"\b{TITLES}\.?\x20([^\W\d_]{{3,}})")
+PIECE = re.compile(r"[A-Za-z]{4,}")
 OUTER = ".,;:!?()[]{}<>\"'"
-BITS = 10
+#: Fitted feature bits; then the marks of a node that no pattern can decide, a name, one that starts a sentence, one after a title.
+BITS = 12
+CUE = 1 << 10
+OPEN, NAME, OPENS, AFTER_TITLE = (1 << BITS + k for k in range(4))
+#: Log-odds of a name, of one that starts a sentence, after a title; of an undecided number, after a cue; of an observed entity.
+NAME_PRIOR, OPENS_WEIGHT, TITLE_WEIGHT, NUMBER_PRIOR, CUE_WEIGHT, OBSERVED = 0.0, -0.5, 4.0, -1.0, 1.0, 8.0
+#: Most that a coupling may be.
+STRONGEST = 3.0
 
 
 def luhn(digits: str) -> bool:
@@ -66,7 +86,7 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
             out.append((0, start, done))
         at = text.find("@", max(at + 1, done))
     for m in IP.finditer(text):
-        if all(len(p.lstrip("0")) <= 3 and int(p) <= 255 for p in m[0].split(".")):
+        if all(len(q := p.lstrip("0")) <= 3 and int(q or "0") <= 255 for p in m[0].split(".")):
             out.append((1, m.start(), m.end()))
     for m in CARD.finditer(text):
         if m.end() - m.start() >= 16:
@@ -89,59 +109,121 @@ class Nodes:
     edges: list[tuple[int, int, int]]  # i, j, 0 chain or 1 skip
 
 
+def number_bits(text: str, start: int, end: int) -> int:
+    own = text[start:end]
+    n = len(DIGIT.findall(own))
+    at, plus = "@" in own and "." in own, own[0] == "+" or text[max(0, start - 1) : start] == "+"
+    quad = own.count(".") == 3 and len(own) - n == 3
+    return (
+        ("@" in own)
+        | ("." in own) << 1
+        | (n >= 7) << 2
+        | (n >= 10) << 3
+        | (n >= 13) << 4
+        | (n >= 16) << 5
+        | plus << 6
+        | any(c in own for c in " -()/") << 7
+        | (own.lower() != own.upper()) << 8
+        | quad << 9
+        | CUE * (CUES.search(text, max(0, start - 24), start) is not None)
+        | (n == len(own)) << 11
+        | OPEN * (not (at or plus or quad or n >= 16))
+    )
+
+
+def keys_of(kind: int, own: str) -> set[str]:
+    """What a node has in common with others like it. Kinds are those of base spans, or 4 for all other nodes."""
+    if "@" in own:
+        local = own.partition("@")[0].lower()
+        return {"e" + own.lower(), "l" + local, *("n" + p for p in PIECE.findall(local) if p not in POSTS)}
+    digits = NOT_DIGIT.sub("", own)
+    if kind == 1 or len(digits) < 7:
+        return {"t" + own.lower()}
+    return {"d" + digits, "s" + digits[-7:]}
+
+
+def names(text: str, spans: list[tuple[int, int, int]]) -> list[tuple[int, int, int, set[str]]]:
+    """(start, end, bits, keys) of the document's name nodes, and of tokens that equal an e-mail's local part."""
+    pieces, locals_, titled = set(), set(), {}
+    for kind, s, e in spans:
+        if kind == 0:
+            local = text[s:e].partition("@")[0].lower()
+            pieces |= {p for p in PIECE.findall(local) if p not in POSTS}
+            if len(local) >= 5 and not local.isalpha():
+                locals_.add(local)
+    for m in TITLED.finditer(text):
+        if m[1].istitle():
+            titled[m.start(1)] = m[1].lower()
+    wanted = pieces | set(titled.values())
+    out: list[tuple[int, int, int, set[str]]] = []
+    if wanted:
+        any_of = re.compile(r"(?<![\w@.])(?:" + "|".join(sorted(map(re.escape, wanted), key=lambda x: (-len(x), x))) + r")(?![\w@])", re.IGNORECASE)
+        found = [(m.start(), m.end(), m[0]) for m in any_of.finditer(text)]
+        lower = {w for _, _, w in found if w.islower()}
+        for s, e, w in found:
+            if w.istitle() and w.lower() not in lower:
+                opens = not text[:s].rstrip() if s < 200 else text[s - 2 : s] in (". ", "! ", "? ", ".\n") or text[s - 1 : s] == "\n"
+                out.append((s, e, OPEN | NAME | OPENS * bool(opens) | AFTER_TITLE * (s in titled), {"n" + w.lower()}))
+    if locals_:
+        any_of = re.compile(r"(?<![\w@.+-])(?:" + "|".join(sorted(map(re.escape, locals_), key=lambda x: (-len(x), x))) + r")(?![\w@+-])", re.IGNORECASE)
+        out += [(m.start(), m.end(), OPEN | NAME, {"l" + m[0].lower()}) for m in any_of.finditer(text)]
+    return out
+
+
+def numbers(text: str) -> list[tuple[int, int]]:
+    """Ranges of digit runs and marked tokens that may be personal data."""
+    out = []
+    for m in NUMBER.finditer(text):
+        n = len(DIGIT.findall(m[0]))
+        if 7 <= n <= 19:
+            out.append((m.start(), m.end()))
+        elif n > 19:  # a row of numbers: each on its own
+            out += [(m.start() + w.start(), m.start() + w.end()) for w in re.finditer(r"\S+", m[0]) if 7 <= len(DIGIT.findall(w[0])) <= 19]
+    for m in MARKED.finditer(text) if "@" in text or out else ():
+        bare = m[0].strip(OUTER)
+        if "@" in bare or len(DIGIT.findall(bare)) >= 7:
+            at = m.start() + len(m[0]) - len(m[0].lstrip(OUTER))
+            out.append((at, at + len(bare)))
+    return out
+
+
 def candidates(text: str, spans: list[tuple[int, int, int]]) -> Nodes:
     nodes = Nodes([], [], [], [], [])
-    if not MARK.search(text):
+    if not spans and "@" not in text and not TITLED.search(text) and not NUMBER.search(text):
         return nodes
-    names = set()
-    for kind, s, e in spans:
-        if kind == 0:
-            names |= {p.lower() for p in re.findall(r"[A-Za-z]{4,}", text[s:e].partition("@")[0])}
-    covered = sorted((s, e) for _, s, e in spans)
-    k, place, last_place = 0, 0, -2
-    seen: dict[str, int] = {}
-    for m in TOKEN.finditer(text):
-        place += 1
-        token = m[0]
-        marked = MARK.search(token) is not None
-        if not marked and not (names and token.strip(OUTER).lower() in names):
-            continue
-        left = len(token) - len(token.lstrip(OUTER))
-        bare = token.strip(OUTER)
-        if not bare:
-            continue
-        i, start = len(nodes.start), m.start() + left
-        end = start + len(bare)
-        digits = "".join(DIGIT.findall(bare))
-        while k < len(covered) and covered[k][1] <= start:
-            k += 1
-        nodes.start.append(start)
-        nodes.end.append(end)
-        nodes.base.append(k < len(covered) and covered[k][0] < end)
-        nodes.bits.append(
-            ("@" in bare)
-            | (bool(digits)) << 1
-            | (len(digits) >= 7) << 2
-            | (len(digits) >= 13) << 3
-            | ("." in bare) << 4
-            | (token[0] in "+(") << 5
-            | ("-" in bare) << 6
-            | (bare.lower() != bare.upper()) << 7
-            | (len(digits) == len(bare)) << 8
-            | (last_place == place - 1) << 9
-        )
-        if last_place == place - 1:
+    found = [(s, e, 0, kind, True, None) for kind, s, e in spans]
+    found += [(s, e, bits, 4, False, keys) for s, e, bits, keys in names(text, spans)]
+    found += [(s, e, 0, 4, False, None) for s, e in numbers(text)]
+    found.sort(key=lambda x: (x[0], not x[4], -x[1]))
+    ends = 0  # of what is taken; base spans go before others that meet them
+    based = sorted((s, e) for _, s, e in spans)
+    k = 0
+    first: dict[str, int] = {}
+    latest: dict[str, int] = {}
+    for s, e, bits, kind, base, keys in found:
+        if not base:
+            while k < len(based) and based[k][1] <= s:
+                k += 1
+            if s < ends or (k < len(based) and based[k][0] < e):
+                continue
+        i = len(nodes.start)
+        own = text[s:e]
+        near = i > 0 and 0 <= s - nodes.end[-1] <= 3 and "\n" not in text[nodes.end[-1] : s]
+        if near:
             nodes.edges.append((i - 1, i, 0))
-        last_place = place
-        keys = {"t" + bare.lower()} if len(bare) >= 4 else set()
-        if len(digits) >= 6:
-            keys.add("d" + digits)
-        if "@" in bare:
-            keys |= {"t" + p.lower() for p in re.findall(r"[A-Za-z]{4,}", bare.partition("@")[0])}
-        for key in keys:
-            if key in seen and (seen[key], i, 1) not in nodes.edges[-4:]:
-                nodes.edges.append((seen[key], i, 1))
-            seen[key] = i
+        nodes.start.append(s)
+        nodes.end.append(e)
+        nodes.base.append(base)
+        nodes.bits.append(bits or number_bits(text, s, e))
+        ends = max(ends, e)
+        linked = set()
+        for key in keys_of(kind, own) if keys is None else keys:
+            for other in (first.get(key), latest.get(key)):
+                if other is not None and other not in linked:
+                    linked.add(other)
+            first.setdefault(key, i)
+            latest[key] = i
+        nodes.edges += [(j, i, 1) for j in sorted(linked)]
     return nodes
 
 
@@ -184,23 +266,31 @@ class Field:
     skip: float
 
 
+def coupling(counts: dict[tuple[bool, bool], float], sure: float = 5.0, unsure: float = 0.5) -> float:
+    """A quarter of the log odds ratio of equal against unequal labels, from 0 to STRONGEST; before any count the odds of
+    a skip edge are a hundred to one for agreement, those of a chain edge even."""
+    same = (counts.get((True, True), 0) + sure) * (counts.get((False, False), 0) + sure)
+    apart = counts.get((True, False), 0) + counts.get((False, True), 0)
+    return min(STRONGEST, max(0.0, 0.25 * math.log(same / (apart / 2 + unsure) ** 2)))
+
+
 def fit(scanned: DataFrame, rounds: int = 300) -> Field:
-    """Piecewise: logistic regression on counted feature patterns, couplings from counted label pairs."""
-    nodes = scanned.select(F.explode(F.arrays_zip("bits", "in_base")).alias("n")).groupBy("n.bits", "n.in_base").count().collect()  # 2^11 rows at most
+    """Piecewise: logistic regression on counted feature patterns, couplings from counted label pairs, both of decided nodes."""
+    nodes = scanned.select(F.explode(F.arrays_zip("bits", "in_base")).alias("n")).filter(F.col("n.bits") < OPEN).groupBy("n.bits", "n.in_base").count().collect()  # 2^13 rows at most
     flat = F.transform(
         F.sequence(F.lit(0), F.floor(F.size("edges") / 3).cast("int") - 1),
-        lambda i: F.struct(F.get("edges", i * 3 + 2).alias("type"), F.get("in_base", F.get("edges", i * 3)).alias("a"), F.get("in_base", F.get("edges", i * 3 + 1)).alias("b")),
+        lambda i: F.struct(
+            F.get("edges", i * 3 + 2).alias("type"),
+            F.get("in_base", F.get("edges", i * 3)).alias("a"),
+            F.get("in_base", F.get("edges", i * 3 + 1)).alias("b"),
+            F.greatest(F.get("bits", F.get("edges", i * 3)), F.get("bits", F.get("edges", i * 3 + 1))).alias("bits"),
+        ),
     )
-    pairs = scanned.filter(F.size("edges") > 0).select(F.explode(flat).alias("e")).groupBy("e.type", "e.a", "e.b").count().collect()  # 8 rows at most
-    coupling = []
-    for kind in (0, 1):
-        same = [1.0, 1.0]
-        for r in pairs:
-            if r["type"] == kind:
-                same[r["a"] == r["b"]] += r["count"]
-        coupling.append(min(1.0, max(0.0, 0.25 * math.log(same[1] / same[0]))))
+    pairs = scanned.filter(F.size("edges") > 0).select(F.explode(flat).alias("e")).filter(F.col("e.bits") < OPEN).groupBy("e.type", "e.a", "e.b").count().collect()  # 8 rows at most
+    counted = [{(r["a"], r["b"]): r["count"] for r in pairs if r["type"] == kind} for kind in (0, 1)]
+    couplings = [coupling(counted[0], 1.0, 1.0), coupling(counted[1])]
     if not nodes:
-        return Field(-2.0, (0.0,) * BITS, *coupling)
+        return Field(-2.0, (0.0,) * BITS, *couplings)
     x = np.array([[r["bits"] >> k & 1 for k in range(BITS)] for r in nodes], float)
     y, n = np.array([float(r["in_base"]) for r in nodes]), np.array([float(r["count"]) for r in nodes])
     x = np.hstack([x, np.ones((len(x), 1))])
@@ -212,13 +302,19 @@ def fit(scanned: DataFrame, rounds: int = 300) -> Field:
         w -= step * min(1.0, 2.0 / (np.abs(step).max() + 1e-9))
         if np.abs(step).max() < 1e-6:
             break
-    return Field(float(w[-1]), tuple(map(float, w[:-1])), *coupling)
+    return Field(float(w[-1]), tuple(map(float, w[:-1])), *couplings)
+
 
+def unary(bits: np.ndarray, observed: np.ndarray, field: Field) -> np.ndarray:
+    fitted = field.bias + np.array([bits >> k & 1 for k in range(BITS)]).T.reshape(-1, BITS) @ np.array(field.weights)
+    named = NAME_PRIOR + OPENS_WEIGHT * (bits & OPENS > 0) + TITLE_WEIGHT * (bits & AFTER_TITLE > 0)
+    number = NUMBER_PRIOR + CUE_WEIGHT * (bits & CUE > 0)
+    return np.where(observed, OBSERVED, np.where(bits & NAME > 0, named, np.where(bits & OPEN > 0, number, fitted)))
 
-def beliefs(bits: np.ndarray, clamped: np.ndarray, edges: np.ndarray, field: Field, rounds: int = 12) -> np.ndarray:
-    """Log-odds of `entity` after damped loopy message passing; base tokens are observed as entities."""
-    h = field.bias + np.array([bits >> k & 1 for k in range(BITS)]).T.reshape(-1, BITS) @ np.array(field.weights)
-    h = np.where(clamped, 8.0, h)
+
+def beliefs(bits: np.ndarray, observed: np.ndarray, edges: np.ndarray, field: Field, rounds: int = 40, close: float = 1e-4) -> np.ndarray:
+    """Log-odds of `entity` after damped loopy message passing."""
+    h = unary(bits, observed, field)
     if not len(edges):
         return h
     src, dst = np.concatenate([edges[:, 0], edges[:, 1]]), np.concatenate([edges[:, 1], edges[:, 0]])
@@ -227,11 +323,14 @@ def beliefs(bits: np.ndarray, clamped: np.ndarray, edges: np.ndarray, field: Fie
     for _ in range(rounds):
         total = h + np.bincount(dst, m, len(h))
         new = 2 * np.arctanh(strength * np.tanh((total[src] - m[back]) / 2))
-        m = 0.5 * m + 0.5 * new
+        moved = np.abs(new - m).max()
+        m = 0.3 * m + 0.7 * new
+        if moved < close:
+            break
     return h + np.bincount(dst, m, len(h))
 
 
-def added(starts: list[list[int]], ends: list[list[int]], bits: list[list[int]], base: list[list[bool]], edges: list[list[int]], field: Field, threshold: float = 2.0) -> list[list[tuple[int, int, int]]]:
+def added(starts: list[list[int]], ends: list[list[int]], bits: list[list[int]], base: list[list[bool]], edges: list[list[int]], field: Field, threshold: float = 1.0) -> list[list[tuple[int, int, int]]]:
     """The new spans of each document of a batch, from one graph that holds them all."""
     sizes = [len(x) for x in bits]
     first = np.concatenate([[0], np.cumsum(sizes)]).astype(int)
