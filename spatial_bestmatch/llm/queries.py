@@ -41,8 +41,8 @@ def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A source is an owner; each of its languages is one of its repositories."""
-    return secret_scan.find(load_documents(spark, sf_dir), repo=F.concat_ws("/", "source", "lang"), owner=F.col("source"))
+    """A source is an owner; equal texts are one repository, wherever they stand."""
+    return secret_scan.find(load_documents(spark, sf_dir), repo=F.md5(F.coalesce("text", F.lit(""))), owner=F.col("source"))
 
 
 def op8_audio_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
