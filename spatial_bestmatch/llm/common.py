@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -24,15 +25,18 @@ def id_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """A new path under the session's shared checkpoint folder; only where none is set, a local one."""
+    """A new path under the session's shared checkpoint folder. Only where none is set, and only in local mode, a folder of
+    this machine serves; a cluster has to name one."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         current = spark.sparkContext._jsc.sc().getCheckpointDir()
         if current.isDefined():
             base = current.get()
-        else:
+        elif re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
             base = tempfile.mkdtemp(prefix="scratch_")
             spark.sparkContext.setCheckpointDir(base)
+        else:
+            raise RuntimeError("name a shared folder in spark.checkpoint.dir")
     return f"{base.rstrip('/')}/scratch/{uuid.uuid4().hex}"
 
 
@@ -41,7 +45,19 @@ def materialise(df: DataFrame, compression: str = "snappy") -> DataFrame:
     spark = df.sparkSession
     path = scratch_dir(spark)
     df.write.option("compression", compression).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._scratch = path
+    return out
+
+
+def release(*tables: DataFrame) -> None:
+    """Deletes what `materialise` wrote for these tables; nothing may read them any more."""
+    for df in tables:
+        path = getattr(df, "_scratch", None)
+        if path is not None:
+            jvm = df.sparkSession._jvm
+            where = jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(where, True)
 
 
 _held: dict[tuple, object] = {}

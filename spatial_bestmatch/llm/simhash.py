@@ -1,14 +1,15 @@
 """SimHash near-duplicates by vantage-point partitions.
 
 A text's fingerprint has a bit set where more than half of its shingles' 64-bit hashes have it. Distinct fingerprints are
-dealt into shards by their Hamming distances to a few vantage points, in rings; one that lies within the radius of a ring's
-edge also visits the shard beyond, so every close pair meets in one shard. Inside a shard a vantage-point tree, walked for
-both sides at once, prunes ring pairs that the triangle inequality puts too far apart, down to blocks that are compared
-bit by bit. Every pair within the radius is found; a shard reports a spanning forest of its links, never all pairs.
-Components over all shards come from alternating star contractions.
-
-More vantage points are used as the number of distinct fingerprints grows, and a shard that is still too large (a huge
-group of near copies) is dealt out again by pairs of blocks.
+first dealt by *block keys*: of b blocks of bits, two fingerprints that differ in `radius` bits or fewer have at least
+b - radius in common, so one of the choices of so many blocks is a key that they share. b grows with the number of
+fingerprints, which keeps the groups of a key small and the rows in proportion. A group that is still large (near copies
+share most keys) is partitioned by Hamming distance to a vantage point of its own, one of its fingerprints: rings hold
+about LARGE rows by the group's own distribution of distances, and a ring meets only those that the triangle inequality
+lets come within the radius, each pair of rings a unit of work. Inside a unit a vantage-point tree, walked for both sides
+at once, prunes ring pairs in the same way, down to blocks that are compared bit by bit. Every pair within the radius is
+found; a unit reports a spanning forest of its links, never all pairs. Components over all units come from alternating star
+contractions.
 
 Null and empty texts have no words and fingerprint zero, linked like any other. Equal texts share a fingerprint and so a
 component. An empty table gives no rows. Columns other than id and text are not read.
@@ -20,21 +21,25 @@ that share all least hashes of one of twenty bands are candidates (two of simila
 
 from __future__ import annotations
 
+import itertools
 import math
+from collections.abc import Iterator
 from functools import reduce
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from .common import id_text, map_arrow, materialise
+from .common import id_text, map_arrow, materialise, release
 
-SEED, RADIUS, SHINGLE, RING = 42, 4, 4, 8
-#: Hashes whose bits are counted at once, fingerprints wanted in a shard, rows of one side of a block, pairs compared at once.
-CHUNK, SHARD, BLOCK, PAIRS = 1 << 17, 30_000, 1 << 17, 1 << 20
+SEED, RADIUS, SHINGLE = 42, 4, 4
+#: Hashes whose bits are counted at once, fingerprints of a ring, most rings of a group, rows of a unit without a tree, pairs compared at once.
+CHUNK, LARGE, RINGS, SMALL, PAIRS = 1 << 17, 8192, 64, 64, 1 << 20
+#: Cost of a dealt row in comparisons, for the choice of block keys.
+ROW_COST = 1000
 #: Near copies to be taken out: words of a shingle, least Jaccard similarity, bands of least hashes, hashes of a band, texts of a key
 #: that are compared pair by pair.
 COPY_SHINGLE, SIMILAR, BANDS, ROWS, FEW = 5, 0.8, 20, 5, 16
@@ -110,13 +115,12 @@ class Forest:
                 self.root = up
 
 
-def close_forest(fp: np.ndarray, home: np.ndarray, radius: int = RADIUS) -> np.ndarray:
-    """Root position of each fingerprint after linking all pairs within the radius of which at least one is at home."""
+def close_forest(fp: np.ndarray, side: np.ndarray, radius: int = RADIUS) -> np.ndarray:
+    """Root position of each fingerprint after linking all pairs within the radius: of one side, or where there are two
+    sides, all pairs across."""
     forest = Forest(len(fp))
-    inside, guests = np.flatnonzero(home), np.flatnonzero(~home)
-    todo = [(inside, inside, True, 1000)]
-    if len(guests):
-        todo.append((inside, guests, False, 1000))
+    left, right = np.flatnonzero(side), np.flatnonzero(~side)
+    todo = [(left, right, False, 1000)] if len(left) and len(right) else [(np.arange(len(fp)),) * 2 + (True, 1000)]
     while todo:
         a, b, same, level = todo.pop()
         if not len(a) or not len(b):
@@ -142,36 +146,95 @@ def close_forest(fp: np.ndarray, home: np.ndarray, radius: int = RADIUS) -> np.n
     return forest.root
 
 
-def visited(cells: Column, low: Column, high: Column) -> Column:
-    """Each cell so far, refined by the rings low..high of one more vantage point."""
-    return F.flatten(F.transform(cells, lambda c: F.transform(F.sequence(low, high), lambda r: c * 16 + r)))
+def block_masks(n: int, radius: int = RADIUS) -> list[int]:
+    """Masks of bits, so that any two fingerprints within the radius are equal under one of them: the choices of b - radius
+    of b blocks, with the b that costs n fingerprints the least rows and comparisons."""
+    best: tuple[float, list[int]] | None = None
+    for b in range(radius + 1, min(64, radius + 4) + 1):
+        cuts = [round(64 * k / b) for k in range(b + 1)]
+        blocks = [(1 << hi) - (1 << lo) for lo, hi in itertools.pairwise(cuts)]
+        masks = [sum(c) for c in itertools.combinations(blocks, b - radius)]
+        cost = sum(ROW_COST + n / 2.0 ** m.bit_count() for m in masks)
+        if best is None or cost < best[0]:
+            best = cost, masks
+    return best[1] if best else [0]
+
+
+def dealt(distinct: DataFrame, n: int, radius: int = RADIUS) -> DataFrame:
+    """(combo, key, i, j, fp, own): units of work, i = j = own = 0 for a whole group, else pairs of its rings."""
+    masks = F.array(*[F.struct(F.lit(k).alias("combo"), F.lit(signed(m)).alias("mask")) for k, m in enumerate(block_masks(n, radius))])
+    keyed = distinct.select("fp", F.explode(masks).alias("m")).select("fp", "m.combo", F.col("fp").bitwiseAND(F.col("m.mask")).alias("key"))
+    group = ["combo", "key"]
+    large = keyed.groupBy(*group).agg(F.count("*").alias("n"), F.min_by("fp", F.xxhash64("fp")).alias("eye")).filter(F.col("n") > LARGE)
+    large = materialise(large.select(*group, "eye", F.greatest(F.lit(LARGE), F.ceil(F.col("n") / RINGS)).alias("share")))
+    zero = F.lit(0)
+    small = keyed.join(large.select(*group), group, "left_anti").select(*group, zero.alias("i"), zero.alias("j"), "fp", zero.alias("own"))
+    if large.isEmpty():
+        return small
+    far = keyed.join(large, group).withColumn("d", F.bit_count(F.col("fp").bitwiseXOR(F.col("eye"))).cast("long"))
+    by_distance = Window.partitionBy(*group).orderBy("d")
+    near = by_distance.rangeBetween(-radius, radius)
+    sums = far.groupBy(*group, "share", "d").agg(F.count("*").alias("c")).withColumn("upto", F.sum("c").over(by_distance))  # 65 rows of a group at most
+    rings = sums.select(*group, "d", F.floor((F.col("upto") - F.col("c")) / F.col("share")).cast("int").alias("lo"), F.floor((F.col("upto") - 1) / F.col("share")).cast("int").alias("hi"))
+    rings = materialise(rings.withColumns({"near_lo": F.min("lo").over(near), "near_hi": F.max("hi").over(near)}))
+    own = (F.col("lo") + F.pmod(F.xxhash64("fp"), F.col("hi") - F.col("lo") + 1)).cast("int")
+    placed = far.select(*group, "d", "fp").join(rings, [*group, "d"]).select(*group, "fp", own.alias("own"), F.explode(F.sequence("near_lo", "near_hi")).alias("other"))
+    return small.unionByName(placed.select(*group, F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "fp", "own"))
 
 
 def links(distinct: DataFrame, n: int, radius: int = RADIUS) -> DataFrame:
-    """(a, b) with a < b: a spanning forest, shard by shard, of all links between distinct fingerprints (column fp)."""
-    levels = max(0, math.ceil(math.log(max(1, n / SHARD), 2.5)))
-    cell: Column = F.lit(0).cast("long")
-    cells: Column = F.array(F.lit(0).cast("long"))
-    for k in range(levels):
-        d = F.bit_count(F.col("fp").bitwiseXOR(F.lit(signed(vantage_point(k))))).cast("long")
-        cell = cell * 16 + F.floor(d / RING)
-        low, high = F.floor((d - radius) / RING), F.floor((d + radius) / RING)
-        cells = visited(cells, low, high)
-    seen = distinct.select("fp", cell.alias("home"), F.explode(cells).alias("cell")).filter("cell >= home").select("cell", "fp", (F.col("cell") == F.col("home")).alias("at_home"))
-    size = seen.groupBy("cell").agg(F.count("*").alias("n")).filter(F.col("n") > BLOCK).select("cell", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
-    seen = seen.join(size, "cell", "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
-    seen = seen.withColumn("own", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    seen = seen.select("cell", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "fp", "at_home")
-
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        # One visit may bring the pair of blocks (i, j) rows of i alone or j alone, compared again there: harmless.
-        order = np.argsort(pdf["fp"].to_numpy())
-        fp = pdf["fp"].to_numpy()[order]
-        root = close_forest(fp.view(np.uint64), pdf["at_home"].to_numpy(bool)[order], radius)
-        tied = np.flatnonzero(root != np.arange(len(fp)))
-        return pd.DataFrame({"a": fp[root[tied]], "b": fp[tied]})
-
-    return seen.groupBy("cell", "i", "j").applyInPandas(run, "a long, b long")
+    """(a, b): a spanning forest, unit by unit, of all links between distinct fingerprints (column fp)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        for b in itertools.chain(batches, (None,)):
+            if b is not None and not b.num_rows:
+                continue
+            whole = pa.Table.from_batches([*held, b] if b is not None else held) if held or b is not None else None
+            if whole is None or not whole.num_rows:
+                return
+            combo, key, i, j, fp, own = (whole.column(c).to_numpy() for c in ("combo", "key", "i", "j", "fp", "own"))
+            new = np.concatenate([[True], (key[1:] != key[:-1]) | (combo[1:] != combo[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])])
+            first = np.flatnonzero(new)
+            end = len(fp)
+            held = []
+            if b is not None:  # the last unit may go on
+                end = int(first[-1])
+                held = [x for x in whole.slice(end).combine_chunks().to_batches()]
+                first = first[:-1]
+            if len(first):
+                yield from out(unit_links(fp[:end].view(np.uint64), first, own[:end] == i[:end], radius))
+
+    def out(pairs: tuple[np.ndarray, np.ndarray]) -> list[pa.RecordBatch]:
+        return [pa.RecordBatch.from_arrays([pa.array(x.view(np.int64)) for x in pairs], ["a", "b"])] if len(pairs[0]) else []
+
+    units = dealt(distinct, n, radius)
+    return units.repartition("combo", "key", "i", "j").sortWithinPartitions("combo", "key", "i", "j").mapInArrow(run, "a long, b long")
+
+
+def unit_links(fp: np.ndarray, first: np.ndarray, side: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """Links (a, b) of a spanning forest for each unit; units lie one after another from places `first`."""
+    size = np.diff(np.append(first, len(fp)))
+    left, right = [], []
+    for k in np.flatnonzero(size > SMALL):
+        own = slice(first[k], first[k] + size[k])
+        root = close_forest(fp[own], side[own], radius)
+        at = np.flatnonzero(root != np.arange(len(root)))
+        left.append(fp[own][root[at]])
+        right.append(fp[own][at])
+    # Small units all together: each fingerprint against the next ones of its unit.
+    left_over = np.repeat(first + size, size) - np.arange(len(fp))
+    left_over[np.repeat(size > SMALL, size)] = 0
+    forest = Forest(len(fp))
+    for step in range(1, SMALL):
+        at = np.flatnonzero(left_over > step)
+        if not len(at):
+            break
+        hit = at[np.bitwise_count(fp[at] ^ fp[at + step]) <= radius]
+        if len(hit):
+            forest.link(hit, hit + step)
+    at = np.flatnonzero(forest.root != np.arange(len(fp)))
+    return np.concatenate([*left, fp[forest.root[at]]]), np.concatenate([*right, fp[at]])
 
 
 def contracted(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
@@ -185,7 +248,8 @@ def contracted(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         large = both.join(least, "a").filter("b > a").select(F.col("m").alias("a"), "b").filter("a <> b").distinct()
         low = large.groupBy("b").agg(F.min("a").alias("m"))
         small = large.join(low, "b").select("m", F.explode(F.array("a", "b")).alias("b")).filter("m <> b").select(F.col("m").alias("a"), "b").distinct()
-        edges = materialise(small)
+        before, edges = edges, materialise(small)
+        release(before)
         now = edges.agg(F.count("*"), F.sum(F.pmod(F.xxhash64("a", "b"), F.lit(1 << 40)))).first()
         if tuple(now) == mark:
             break
