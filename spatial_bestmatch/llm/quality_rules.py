@@ -1,8 +1,11 @@
 """Quality rules by weak supervision, with DataFrame functions alone.
 
-Each rule votes good (1), bad (-1) or abstains (0) on a document. Counts of vote patterns (at most 3^rules rows,
-whatever the corpus) feed an expectation-maximisation of every rule's rates under each class; the posterior
-probability of good quality, a sum of per-rule log ratios, decides instead of an all-must-pass filter.
+Each rule votes good (1), bad (-1) or abstains (0) on a document. A rule that looks for one fault abstains where it finds
+none, which tells something; a rule that votes both ways abstains where it cannot tell, whatever the class. Counts of
+vote patterns (at most 3^rules rows, whatever the corpus) feed an expectation-maximisation of every rule's rates under each
+class. Bad documents come in kinds, one for each rule that may find them, since faults exclude one another more often than
+not: under a single bad class the commonest fault would be bad and the next one good. The posterior probability of good
+quality decides instead of an all-must-pass filter.
 
 Base measures: `n_words` of maximal runs outside space and tab..carriage return; `word_chars` code points in words;
 `n_symbols` characters of #*$%&|<>; `n_dup_lines` lines with a word that equal an earlier line; `n_repeat_words` words
@@ -15,7 +18,9 @@ table the rates stay at their start values and no row results. Other columns are
 from __future__ import annotations
 
 import math
+from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -81,36 +86,66 @@ def rules() -> dict[str, Column]:
     }
 
 
-def fit(patterns: list[tuple[tuple[int, ...], int]], n_rules: int, rounds: int = 50) -> tuple[float, list[list[dict[int, float]]]]:
-    """Share of good documents and each rule's vote rates under (bad, good), from counted vote patterns. Start: rules are
-    right four times in five; additive smoothing keeps a rule that never fires neutral. An abstention says nothing about the class. The share of good documents is held at half or more. A rule's rates are held on the
-    side on which its votes have their meaning: good votes no rarer under good, bad votes no rarer under bad."""
-    prior = 0.7
-    rates = [[{1: 0.15, 0: 0.25, -1: 0.6}, {1: 0.6, 0: 0.25, -1: 0.15}] for _ in range(n_rules)]
-    total = sum(c for _, c in patterns)
-    if not total:
-        return prior, rates
+#: Rules that vote both ways. Most of the good documents on which a rule may vote bad: what makes the first class the good one.
+BOTH_WAYS, FALSE_ALARM = frozenset(("variety", "word_length")), 0.01
+
+
+@dataclass(frozen=True)
+class Mixture:
+    """Shares of the classes, good first and then a bad kind for each rule; chance of a bad vote by class and rule, where
+    the rule has an outcome at all. The other outcome is 1 for a rule of both ways, else 0."""
+
+    share: np.ndarray
+    bad: np.ndarray
+    both_ways: tuple[bool, ...]
+
+    def outcome(self, votes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(votes bad, has an outcome), a row for each pattern."""
+        return votes == -1, (votes != 0) | ~np.array(self.both_ways)
+
+    def log_joint(self, votes: np.ndarray) -> np.ndarray:
+        """(patterns x classes)."""
+        bad, has = self.outcome(votes)
+        return np.log(self.share) + (bad & has) @ np.log(self.bad).T + (~bad & has) @ np.log(1 - self.bad).T
+
+    def posterior(self, votes: np.ndarray) -> np.ndarray:
+        """(patterns x classes)."""
+        z = self.log_joint(votes)
+        e = np.exp(z - z.max(1, keepdims=True))
+        return e / e.sum(1, keepdims=True)
+
+    def log_likelihood(self, votes: np.ndarray, count: np.ndarray) -> float:
+        """Of the counted patterns, and of the documents that are added."""
+        z = self.log_joint(votes)
+        top = z.max(1)
+        own = count @ (top + np.log(np.exp(z - top[:, None]).sum(1)))
+        return float(own + np.log(self.share).sum() + np.log(self.bad).sum() + np.log(1 - self.bad).sum())
+
+
+def fit(patterns: list[tuple[tuple[int, ...], int]], both_ways: tuple[bool, ...], rounds: int = 200, close: float = 1e-9) -> Mixture:
+    """Expectation-maximisation from counted vote patterns. Start: seven in ten are good; in a rule's own kind it votes bad
+    four times in five, in others once in five. On good documents it does so FALSE_ALARM of the time at most, a bound on
+    each rate alone, so every round still raises the likelihood. One document of each outcome and class is added."""
+    n = len(both_ways)
+    share = np.array([0.7, *[0.3 / n] * n])
+    bad = np.vstack([np.full(n, FALSE_ALARM), np.where(np.eye(n, dtype=bool), 0.8, 0.2)])
+    model = Mixture(share, bad, both_ways)
+    if not patterns:
+        return model
+    votes, count = np.array([p for p, _ in patterns]), np.array([float(c) for _, c in patterns])
+    says, has = model.outcome(votes)
+    before = -math.inf
     for _ in range(rounds):
-        weight = [0.0, 0.0]
-        seen = [[{-1: 1.0, 0: 1.0, 1: 1.0} for _ in range(2)] for _ in range(n_rules)]
-        for votes, count in patterns:
-            p = posterior(votes, prior, rates)
-            for y, share in ((0, 1 - p), (1, p)):
-                weight[y] += share * count
-                for r, v in enumerate(votes):
-                    seen[r][y][v] += share * count
-        prior = min(0.99, max(0.5, (weight[1] + 1) / (total + 2)))
-        rates = [[{v: own[y][v] / sum(own[y].values()) for v in (-1, 0, 1)} for y in (0, 1)] for own in seen]
-        for bad, good in rates:
-            for v, (low, high) in {1: (bad, good), -1: (good, bad)}.items():
-                if low[v] > high[v]:
-                    low[v] = high[v] = (low[v] + high[v]) / 2
-    return prior, rates
-
-
-def posterior(votes: tuple[int, ...], prior: float, rates: list[list[dict[int, float]]]) -> float:
-    z = math.log(prior / (1 - prior)) + sum(math.log(rates[r][1][v] / rates[r][0][v]) for r, v in enumerate(votes) if v)
-    return 1 / (1 + math.exp(-max(-500.0, min(500.0, z))))
+        weight = model.posterior(votes) * count[:, None]
+        share = weight.sum(0) + 1
+        bad = (weight.T @ (says & has) + 1) / (weight.T @ has + 2)
+        bad[0] = np.minimum(bad[0], FALSE_ALARM)
+        model = Mixture(share / share.sum(), bad, both_ways)
+        now = model.log_likelihood(votes, count)
+        if now - before <= close * abs(now):
+            break
+        before = now
+    return model
 
 
 def judge(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
@@ -120,11 +155,13 @@ def judge(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
     voted = table.select("*", *[v.cast("int").alias(f"vote_{k}") for k, v in votes.items()])
     names = [f"vote_{k}" for k in votes]
     counted = voted.groupBy(*names).count().collect()  # 3^rules rows at most
-    prior, rates = fit([(tuple(row[:-1]), row[-1]) for row in counted], len(names))
-    z: Column = F.lit(math.log(prior / (1 - prior)))
-    for c, (bad, good) in zip(names, rates, strict=True):
-        ratio = {v: math.log(good[v] / bad[v]) for v in (-1, 1)}
-        z = z + F.when(F.col(c) == 1, ratio[1]).when(F.col(c) == -1, ratio[-1]).otherwise(0.0)
+    model = fit([(tuple(row[:-1]), row[-1]) for row in counted], tuple(k in BOTH_WAYS for k in votes))
+    odds = F.lit(0.0)  # of the bad kinds against good
+    for share, bad in zip(model.share[1:], model.bad[1:], strict=True):
+        z = F.lit(float(np.log(share / model.share[0])))
+        for c, two, b, g in zip(names, model.both_ways, bad, model.bad[0], strict=True):
+            z = z + F.when(F.col(c) == -1, float(np.log(b / g))).when(F.col(c) == (1 if two else 0), float(np.log((1 - b) / (1 - g)))).otherwise(0.0)
+        odds = odds + F.exp(z)
     failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
-    p = 1 / (1 + F.exp(-z))
+    p = 1 / (1 + odds)
     return voted.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), (~failed & (p >= threshold)).alias("kept"), p.alias("quality_probability"))
