@@ -4,7 +4,13 @@ Trusted positives and unlabelled web text are all that it learns from; labelled
 over dense text features minimises the non-negative unbiased risk: the positives' risk weighted by the class prior, plus
 the unlabelled risk less the positives' share in it, the latter held at zero or more. The class prior is estimated first:
 a classifier of positives against unlabelled rows ranks both, and the least ratio of the two tails, with a margin for
-chance, is the share of positives in the unlabelled rows.
+chance, is the share of positives in the unlabelled rows. At the end the cut is set so that this share of the unlabelled
+rows scores 0.5 or more.
+
+All unlabelled rows count. Every one falls into the cell of its nearest prototype (CELLS rows of least hash), and a cell
+goes into the risk as its mean with its number of rows; tails and the cut come from histograms of the scores of all
+unlabelled rows (the tails of each half under the classifier of the other). So the driver holds a bounded table whatever the corpus. Positives, which are labelled rows, are bounded by
+a parameter.
 
 Null and empty texts have the features of no words and are scored like any other. Without positives or unlabelled rows
 every score is 0.5. Repeated rows are scored alike; an empty table gives an empty result. Extra columns are not read.
@@ -13,6 +19,7 @@ every score is 0.5. Repeated rows are scored alike; an empty table gives an empt
 from __future__ import annotations
 
 from collections import Counter
+from collections.abc import Callable
 from dataclasses import dataclass
 
 import numpy as np
@@ -20,10 +27,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text, map_arrow
+from .common import id_text, map_arrow, materialise
 
-#: Most trusted positives and most unlabelled rows that a fit uses: those of least hash.
-MAX_POSITIVE = MAX_UNLABELLED = 10_000
+#: Most trusted positives that a fit uses unless told otherwise: those of least hash. Cells of unlabelled rows, bins of a histogram of scores.
+MAX_POSITIVE, CELLS, BINS = 10_000, 2000, 4096
 UPPER, LOWER, DIGITS = bytes(range(65, 91)), bytes(range(97, 123)), b"0123456789"
 FEATURES = ("log_words", "mean_length", "distinct", "top_share", "pairs", "capitals", "digits", "symbols", "bangs", "commas", "other", "line_repeats", "log_line_words", "short_words", "long_words")
 
@@ -76,17 +83,19 @@ def sigmoid(z: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(z, -40, 40)))
 
 
-def descend(pos: np.ndarray, unl: np.ndarray, prior: float | None, steps: int, seed: int = 7, hidden: int = 16, batch: int = 1024, rate: float = 0.01, decay: float = 1e-4) -> Network:
-    """Adam on the non-negative risk with the logistic loss; without a prior, on plain positives against unlabelled."""
-    both = np.vstack([pos, unl])
+def descend(pos: np.ndarray, unl: np.ndarray, weight: np.ndarray, prior: float | None, steps: int, seed: int = 7, hidden: int = 16, batch: int = 1024, rate: float = 0.01, decay: float = 1e-4) -> Network:
+    """Adam on the non-negative risk with the logistic loss; without a prior, on plain positives against unlabelled. Rows of
+    `unl` are drawn by their weight."""
+    n = np.maximum(1, np.round(weight / weight.sum() * 20_000).astype(int))
+    both = np.vstack([pos, np.repeat(unl, n, axis=0)])
     net = Network(np.median(both, 0), both.std(0) + 1e-6, np.zeros(0), np.zeros(0), np.zeros(0), 0.0)
     p, u = net.prepared(pos), net.prepared(unl)
     rng = np.random.default_rng(seed)
-    d = p.shape[1]
+    d, upto = p.shape[1], np.cumsum(weight / weight.sum())
     w = [rng.normal(0, d**-0.5, (d, hidden)), np.zeros(hidden), rng.normal(0, hidden**-0.5, hidden), np.zeros(1)]
     m, v = [np.zeros_like(a) for a in w], [np.zeros_like(a) for a in w]
     for step in range(1, steps + 1):
-        x = np.vstack([p[rng.integers(0, len(p), batch)], u[rng.integers(0, len(u), batch)]])
+        x = np.vstack([p[rng.integers(0, len(p), batch)], u[np.searchsorted(upto, rng.random(batch)).clip(0, len(u) - 1)]])
         a = np.tanh(x @ w[0] + w[1])
         s = sigmoid(a @ w[2] + w[3][0])
         sp, su = s[:batch], s[batch:]
@@ -109,15 +118,24 @@ def descend(pos: np.ndarray, unl: np.ndarray, prior: float | None, steps: int, s
     return net
 
 
-def class_prior(pos: np.ndarray, unl: np.ndarray, risk: float = 0.1) -> float:
-    """Share of positives in the unlabelled rows, from held-out halves of both."""
-    half_p, half_u = len(pos) // 2, len(unl) // 2
-    net = descend(pos[:half_p], unl[:half_u], None, 400)
-    zp, zu = np.sort(net.margin(pos[half_p:])), np.sort(net.margin(unl[half_u:]))
-    cuts = np.quantile(zp, np.linspace(0.0, 0.95, 96))
-    tail_p, tail_u = 1 - np.searchsorted(zp, cuts) / len(zp), 1 - np.searchsorted(zu, cuts) / len(zu)
-    chance = np.sqrt(np.log(4 / risk) / 2) * (len(zp) ** -0.5 + len(zu) ** -0.5)
-    best = np.argmin((tail_u + chance) / np.maximum(tail_p, 1e-9))
+#: Margins lie within the reach of a network's weights; a histogram spans this much to either side, ends included.
+REACH = 40.0
+
+
+def bins(z: np.ndarray) -> np.ndarray:
+    return np.clip(((z + REACH) / (2 * REACH) * BINS).astype(int), 0, BINS - 1)
+
+
+def edge(k: np.ndarray | int) -> np.ndarray | float:
+    return k / BINS * 2 * REACH - REACH
+
+
+def prior_from_tails(pos: np.ndarray, unl: np.ndarray, risk: float = 0.1) -> float:
+    """Share of positives in the unlabelled rows, from histograms of the margins of held-out positives and of unlabelled rows."""
+    tail_p, tail_u = (h[::-1].cumsum()[::-1] / h.sum() for h in (pos, unl))
+    use = tail_p >= 0.05
+    chance = np.sqrt(np.log(4 / risk) / 2) * (pos.sum() ** -0.5 + unl.sum() ** -0.5)
+    best = np.argmin(np.where(use, (tail_u + chance) / np.maximum(tail_p, 1e-9), np.inf))
     return float(np.clip(tail_u[best] / tail_p[best], 0.05, 0.95))
 
 
@@ -130,34 +148,91 @@ class Model:
         return np.full(len(x), 0.5) if self.net is None else sigmoid(self.net.margin(x))
 
 
-def fit(pos: np.ndarray, unl: np.ndarray, steps: int = 2500) -> Model:
-    if len(pos) < 10 or len(unl) < 10:
+Cells = tuple[np.ndarray, np.ndarray]
+
+
+def fit(pos: np.ndarray, halves: tuple[Cells, Cells], histogram: Callable[[Network, int | None], np.ndarray], steps: int = 2500) -> Model:
+    """pos: positives' features; halves: cells (means, rows) of two halves of the unlabelled rows; histogram: of a network's
+    margins over all rows of one half or, for None, of both."""
+    weight = np.concatenate([h[1] for h in halves])
+    if len(pos) < 10 or min(h[1].sum() for h in halves) < 5:
         return Model(None, 0.5)
-    prior = class_prior(pos, unl)
-    return Model(descend(pos, unl, prior, steps), prior)
+    priors, middle = [], len(pos) // 2
+    for k, (own, other) in enumerate(((pos[:middle], pos[middle:]), (pos[middle:], pos[:middle]))):
+        net = descend(own, *halves[k], None, 400)
+        priors.append(prior_from_tails(np.bincount(bins(net.margin(other)), minlength=BINS), histogram(net, 1 - k)))
+    prior = float(np.mean(priors))
+    net = descend(pos, np.vstack([h[0] for h in halves]), weight, prior, steps)
+    tail = histogram(net, None)[::-1].cumsum()[::-1]
+    net.b2 -= float(edge(int(np.argmin(np.abs(tail / tail[0] - prior)))))
+    return Model(net, prior)
 
 
 def least_hashed(df: DataFrame, limit: int) -> DataFrame:
     return df.orderBy(F.xxhash64("doc_id"), "doc_id").limit(limit)
 
 
-def train(docs: DataFrame, labels: DataFrame, train_rows: Column, label: str = "quality") -> Model:
-    """Positives: rows labelled 1 among `train_rows`. Unlabelled: rows without any label."""
+def train(docs: DataFrame, labels: DataFrame, train_rows: Column, label: str = "quality", limit: int = MAX_POSITIVE) -> Model:
+    """Positives: rows labelled 1 among `train_rows`, at most `limit` of them. Unlabelled: all rows without any label."""
     known = labels.filter(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).alias("y"))
-    positive = least_hashed(known.filter((F.col("y") == 1) & train_rows).select("doc_id").distinct(), MAX_POSITIVE)
-    ids = docs.select(F.col("doc_id").cast("long").alias("doc_id")).filter(F.col("doc_id").isNotNull())
-    unlabelled = least_hashed(ids.join(known.select("doc_id"), "doc_id", "left_anti").distinct(), MAX_UNLABELLED)
-    chosen = positive.withColumn("positive", F.lit(True)).union(unlabelled.withColumn("positive", F.lit(False)))
+    positive = least_hashed(known.filter((F.col("y") == 1) & train_rows).select("doc_id").distinct(), limit)
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
         x = [features(t.as_py()) for t in b.column("text")]
-        return pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("positive"), pa.array(x, pa.list_(pa.float64()))], ["doc_id", "positive", "x"])
+        return pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(x, pa.list_(pa.float64()))], ["doc_id", "x"])
+
+    kind = "doc_id long, x array<double>"
+    texts = id_text(docs).filter(F.col("doc_id").isNotNull())
+    found = map_arrow(texts.join(F.broadcast(positive), "doc_id").select("doc_id", "text"), run, kind).collect()  # `limit` rows
+    rows = sorted({(r["doc_id"], *r["x"]) for r in found}, key=lambda r: (hash_order(r[0]), r))
+    pos = np.array([r[1:] for r in rows]).reshape(-1, len(FEATURES))
+    unlabelled = materialise(map_arrow(texts.join(known.select("doc_id"), "doc_id", "left_anti"), run, kind))
+    eyes = sorted({(r["doc_id"], *r["x"]) for r in least_hashed(unlabelled, CELLS).collect()})
+    if not eyes or not len(pos):
+        return Model(None, 0.5)
+    centre = np.array([e[1:] for e in eyes])
+    scale = centre.std(0) + 1e-6
+    near, square = (centre / scale).T, ((centre / scale) ** 2).sum(1)
+
+    def gather(b: pa.RecordBatch) -> pa.RecordBatch:
+        x, half = matrix(b), halved(b)
+        out = np.zeros((2 * len(centre), len(FEATURES) + 1))
+        for k in range(0, len(x), 1024):
+            part = x[k : k + 1024]
+            cell = (square - 2 * (part / scale) @ near).argmin(1) + len(centre) * half[k : k + 1024]
+            np.add.at(out, cell, np.hstack([part, np.ones((len(part), 1))]))
+        at = np.flatnonzero(out[:, -1])
+        return pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(out[at].tolist(), pa.list_(pa.float64()))], ["cell", "x"])
+
+    sums = [F.sum(F.get("x", F.lit(k))) for k in range(len(FEATURES) + 1)]
+    cells = map_arrow(unlabelled, gather, "cell int, x array<double>").groupBy("cell").agg(F.array(*sums).alias("x")).orderBy("cell").collect()  # 2 CELLS rows at most
+
+    def histogram(net: Network, half: int | None) -> np.ndarray:
+        def count(b: pa.RecordBatch) -> pa.RecordBatch:
+            x = matrix(b) if half is None else matrix(b)[halved(b) == half]
+            n = np.bincount(bins(net.margin(x)), minlength=BINS)
+            at = np.flatnonzero(n)
+            return pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(n[at].astype(np.int64))], ["bin", "n"])
+
+        out = np.zeros(BINS)
+        for r in map_arrow(unlabelled, count, "bin int, n long").groupBy("bin").agg(F.sum("n").alias("n")).collect():  # BINS rows at most
+            out[r["bin"]] = r["n"]
+        return out
+
+    def part(half: int) -> Cells:
+        own = np.array([r["x"] for r in cells if r["cell"] // len(centre) == half]).reshape(-1, len(FEATURES) + 1)
+        return own[:, :-1] / own[:, -1:], own[:, -1]
+
+    return fit(pos, (part(0), part(1)), histogram)
+
+
+def halved(b: pa.RecordBatch) -> np.ndarray:
+    """0 or 1 for each row, by its id."""
+    return (b.column("doc_id").to_numpy().view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(63)).astype(int)
+
 
-    joined = id_text(docs).join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "positive")
-    found = map_arrow(joined, run, "doc_id long, positive boolean, x array<double>").collect()  # MAX_POSITIVE + MAX_UNLABELLED rows
-    rows = sorted((hash_order(r["doc_id"]), r["positive"], r["x"]) for r in found)
-    part = lambda kind: np.array([r[2] for r in rows if r[1] is kind]).reshape(-1, len(FEATURES))
-    return fit(part(True), part(False))
+def matrix(b: pa.RecordBatch) -> np.ndarray:
+    return b.column("x").flatten().to_numpy().reshape(-1, len(FEATURES))
 
 
 def hash_order(doc_id: int) -> tuple[int, int]:

@@ -36,11 +36,12 @@ SECOND = frozenset("you your yours yourself u ur du dich dir dein deine ihr euch
 OUTER = ".,;:!?()[]{}<>\"'*_-~«»“”"
 SWAPS = str.maketrans("0134578@$!|", "oieastbasil")
 SQUEEZE = re.compile(r"(.)\1+")
-APART = re.compile(r"\b(?:\w[.\-_* ]){2,}\w\b")
+SIGNS = re.compile(r"[.\-_*]")
+CAPITALS = re.compile(r"(?<![^\W_])[A-Z]{3,}(?![^\W_])")
 UPPER, PUNCT = bytes(range(65, 91)), b".,;:!?\"'()[]{}-*#$%&|<>_~^@/\\+="
 NEAR = 5
-#: Letters of a learnt word beginning, toxic texts that must hold it, how many times as often, and most entries.
-BEGINNING, SUPPORT, LIFT, MAX_ENTRIES = (3, 7), 6, 4.0, 3000
+#: Letters of a learnt word beginning, toxic texts that must hold it, how many times as often.
+BEGINNING, SUPPORT, LIFT = (3, 7), 6, 4.0
 MEMO_LIMIT = 150_000
 FEATURES = ("learnt_density", "learnt_distinct", "learnt_hits", "log_words", "density", "distinct", "hits", "near_second", "capitals", "capital_words", "bangs", "questions", "punctuation", "obfuscated", "stretched", "apart")
 
@@ -78,6 +79,30 @@ class Extractor:
         return [len(known) / n, float(min(len(set(known)), 20)), float(min(len(known), 20)), *dense(text, words)]
 
 
+LONGEST = max(map(len, WORDS))
+
+
+def set_apart(words: list[str]) -> int:
+    """Lexicon words whose letters stand apart: as words of one letter in a row, or with a sign between every two."""
+    hits, run = 0, []
+    singles = [i for i, w in enumerate(words) if len(w) == 1]
+    for at, i in enumerate(singles):
+        run.append(words[i])
+        if at + 1 == len(singles) or singles[at + 1] != i + 1:
+            if len(run) > 2:
+                row, k = "".join(run), 0
+                while k < len(row) - 2:
+                    n = next((n for n in range(LONGEST, 2, -1) if row[k : k + n] in WORDS and k + n <= len(row)), 0)
+                    hits += n > 0
+                    k += max(1, n)
+            run = []
+    for w in words:
+        if len(w) > 4 and w[1] in ".-_*":
+            parts = SIGNS.split(w)
+            hits += all(len(p) == 1 for p in parts) and "".join(parts) in WORDS
+    return hits
+
+
 def extractor(learnt: frozenset[str]) -> Extractor:
     return worker_cache(("toxicity", learnt), lambda: Extractor(learnt))
 
@@ -95,10 +120,7 @@ def dense(text: str, words: list[str]) -> list[float]:
                 hidden += 1
         elif w not in WORDS and len(w) > 4 and any(a == b == c for a, b, c in zip(w, w[1:], w[2:], strict=False)):
             stretched += SQUEEZE.sub(r"\1", w) in SQUEEZED
-    # Letters set apart read as a word only where single characters are frequent at all.
-    singles = sum(len(w) == 1 for w in words)
-    dotted = sum(len(w) > 4 and not w.isalpha() and (w[1] in ".-_*") for w in words)
-    apart = sum(re.sub(r"\W|_", "", m[0].lower()) in WORDS for m in APART.finditer(text)) if dotted or singles * 4 > n else 0
+    apart = set_apart(words)
     count = lambda chars: len(raw) - len(raw.translate(None, chars))
     return [
         float(np.log1p(len(words))),
@@ -107,7 +129,7 @@ def dense(text: str, words: list[str]) -> list[float]:
         float(min(len(hits), 20)),
         near / n,
         count(UPPER) / size,
-        sum(map(str.isupper, text.split())) / n if count(UPPER) * 4 > size else 0.0,
+        len(CAPITALS.findall(text)) / n,
         count(b"!") / size,
         count(b"?") / size,
         count(PUNCT) / size,
@@ -225,8 +247,9 @@ def labelled(docs: DataFrame, labels: DataFrame, label: str, train: Column, limi
     return id_text(docs).join(F.broadcast(chosen), "doc_id")
 
 
-def lexicon(rows: DataFrame) -> frozenset[str]:
-    """Beginnings of words that are more frequent by LIFT in the toxic texts of `rows` (text, y)."""
+def lexicon(rows: DataFrame, entries: int) -> frozenset[str]:
+    """Beginnings of words that are more frequent by LIFT in the toxic texts of `rows` (text, y); the `entries` that most of
+    these texts hold."""
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
         counts: tuple[Counter, Counter] = (Counter(), Counter())
@@ -239,7 +262,7 @@ def lexicon(rows: DataFrame) -> frozenset[str]:
     n = {r["y"]: r["n"] for r in rows.groupBy("y").agg(F.count("*").alias("n")).collect()}
     counted = map_arrow(rows.select("text", "y"), run, "w string, clean long, toxic long").groupBy("w").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
     lift = (F.col("toxic") / n.get(1.0, 1)) / ((F.col("clean") + 1) / n.get(0.0, 1))
-    return frozenset(r["w"] for r in counted.filter((F.col("toxic") >= SUPPORT) & (lift >= LIFT)).orderBy(F.desc("toxic"), "w").limit(MAX_ENTRIES).collect())
+    return frozenset(r["w"] for r in counted.filter((F.col("toxic") >= SUPPORT) & (lift >= LIFT)).orderBy(F.desc("toxic"), "w").limit(entries).collect())
 
 
 @dataclass
@@ -252,9 +275,10 @@ class Judge:
         return self.trees.score(np.array([own(t or "") for t in texts]))
 
 
-def train(docs: DataFrame, labels: DataFrame, train_rows: Column, label: str = "toxic", limit: int = MAX_LABELLED) -> Judge:
+def train(docs: DataFrame, labels: DataFrame, train_rows: Column, label: str = "toxic", limit: int = MAX_LABELLED, entries: int = 3000) -> Judge:
+    """`limit` bounds the labelled rows that are learnt from, `entries` the learnt lexicon, a part of the model."""
     rows = materialise(labelled(docs, labels, label, train_rows, limit))
-    learnt = lexicon(rows.filter("part = 0"))
+    learnt = lexicon(rows.filter("part = 0"), entries)
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
         x = [extractor(learnt)(t) for t in b.column("text").to_pylist()]

@@ -2,6 +2,7 @@
 
 import base64
 import hashlib
+import itertools
 import re
 import zlib
 
@@ -68,20 +69,62 @@ def text_of(i: int) -> str:
 # 1
 
 
-def test_sliding_minimum_lists_the_cartesian_tree():
+def test_compact_windows_are_the_wide_nodes_of_the_trees():
     rng = np.random.default_rng(0)
-    for n in (5, 30, 120):
-        v = rng.permutation(n).astype(np.uint64)
-        got = set(substring_dedup.compact_windows(v, 8))
+    for n in (5, 30, 120, 400):
+        v = rng.permutation(n).astype(np.uint64) << substring_dedup.PLACE | np.arange(n, dtype=np.uint64)
+        part = np.repeat([0, 1], [n // 3, n - n // 3])
+        first, last = np.array([0, n // 3]), np.array([n // 3 - 1, n - 1])
+        got = set(zip(*(x.tolist() for x in substring_dedup.compact_windows(v, first, last, part, 8)), strict=True))
         want = set()
         for c in range(n):
-            left = next((i for i in range(c - 1, -1, -1) if v[i] < v[c]), -1) + 1
-            right = next((i for i in range(c + 1, n) if v[i] < v[c]), n) - 1
+            f, e = first[part[c]], last[part[c]]
+            left = next((i for i in range(c - 1, f - 1, -1) if v[i] < v[c]), f - 1) + 1
+            right = next((i for i in range(c + 1, e + 1) if v[i] < v[c]), e + 1) - 1
             if right - left + 1 >= 8:
                 want.add((left, c, right))
         assert got == want
 
 
+def plain_records(words: list[int], width: int) -> set:
+    """(band, values of the band's minima, first and last start of the stretch) by looking at every start."""
+    tokens = substring_dedup.shingles(np.array(words, np.uint64))[: len(words) - 4]
+    n, out = len(tokens) - width + 1, set()
+    for band in range(substring_dedup.BANDS):
+        rows = []
+        for s in range(max(0, n)):
+            row = []
+            for k in range(band * substring_dedup.FUNCTIONS, (band + 1) * substring_dedup.FUNCTIONS):
+                h = substring_dedup.mixed(tokens[s : s + width] ^ substring_dedup.seed(k)) >> substring_dedup.PLACE
+                row.append((int(h.min()), s + int(h.argmin())))
+            rows.append(tuple(row))
+        for s, row in enumerate(rows):
+            if s == 0 or rows[s - 1] != row:
+                e = s
+                while e + 1 < len(rows) and rows[e + 1] == row:
+                    e += 1
+                out.add((band, s, e, row[0][1]))
+    return out
+
+
+def test_records_are_the_stretches_of_equal_minima(monkeypatch):
+    rng = np.random.default_rng(3)
+    texts = [rng.integers(0, 1 << 62, n).tolist() for n in (49, 50, 51, 300, 120)] + [rng.integers(0, 3, 200).tolist()]
+    size = np.array(list(map(len, texts)))
+    key, near, owner, lo, hi, c = substring_dedup.records(np.arange(6), np.zeros(6, int), size, np.concatenate([np.array(t, np.uint64) for t in texts]), 46)
+    for d in range(6):
+        at = owner == d
+        assert sorted(zip(lo[at].tolist(), hi[at].tolist(), c[at].tolist(), strict=True)) == sorted((s, e, m) for _, s, e, m in plain_records(texts[d], 46))
+    monkeypatch.setattr(substring_dedup, "CHUNK", 100)
+    words = np.array(texts[3], np.uint64)
+    parts = list(substring_dedup.pieces(words, 50))
+    assert max(len(p) for _, p in parts) <= 100 and {a + i for a, p in parts for i in range(len(p) - 49)} == set(range(251))
+    got = substring_dedup.records(np.zeros(len(parts), int), np.array([a for a, _ in parts]), np.array([len(p) for _, p in parts]), np.concatenate([p for _, p in parts]), 46)
+    starts = {(k, s): c for k, lo, hi, c in zip(got[0].tolist(), got[3].tolist(), got[4].tolist(), got[5].tolist(), strict=True) for s in range(lo, hi + 1)}
+    at = owner == 3
+    assert starts == {(k, s): m for k, a, b, m in zip(key[at].tolist(), lo[at].tolist(), hi[at].tolist(), c[at].tolist(), strict=True) for s in range(a, b + 1)}
+
+
 def test_repeats_are_found_and_cut(docs, none):
     found = {(r["doc_id"], r["source_doc_id"]): r for r in substring_dedup.repeats(docs).collect()}
     assert set(found) == {(6, 5), (8, 7)}
@@ -127,6 +170,38 @@ def test_rows_without_or_with_the_same_id(spark):
     assert secret_scan.find(df, F.lit(None).cast("string"), F.lit("o")).count() == 5
 
 
+def test_near_passages_are_recalled(spark, monkeypatch):
+    """Passages of 50 to 80 words with 0.8 or more of their shingles in common, in pairs and in larger families: nine in
+    ten at least are found, whatever centres the signatures have; long documents in pieces."""
+    monkeypatch.setattr(substring_dedup, "CHUNK", 1000)
+    rng = np.random.default_rng(12)
+    rows, wanted = [], set()
+    for k in range(120):
+        base = sentence(1000 + k, int(rng.integers(50, 81))).split()
+        for copy in range(2 if k % 4 else 12):
+            words = list(base)
+            if copy:
+                words[int(rng.integers(5, len(words) - 5))] = f"other{k}x{copy}"
+                a, b = ({tuple(x[i : i + 5]) for i in range(len(x) - 4)} for x in (base, words))
+                assert len(a & b) / len(a | b) >= 0.79
+                wanted.add(len(rows))
+            rows.append((len(rows), " ".join([sentence(5000 + len(rows), 40), *words, sentence(9000 + len(rows), 30)])))
+    rows.append((len(rows), " ".join(t for _, t in rows[:60])))
+    found = {r["doc_id"] for r in substring_dedup.repeats(spark.createDataFrame(rows, "doc_id long, text string").repartition(4)).collect()}
+    assert len(wanted & found) >= 0.9 * len(wanted) and len(rows) - 1 in found
+    assert not found - wanted - {len(rows) - 1}
+
+
+def test_hot_passages_meet_once_a_chunk(spark):
+    passage = sentence(77, 60)
+    rows = [(i, f"{sentence(2000 + i, 20)} {passage} {sentence(3000 + i, 20)}") for i in range(300)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").coalesce(2)
+    recs = substring_dedup.signatures(docs, 46)
+    dealt = recs.filter("r_doc is null").groupBy("deal").count().agg(F.max("count")).first()[0]
+    assert dealt <= 10  # of 300
+    assert {r["doc_id"] for r in substring_dedup.repeats(docs).collect()} == set(range(1, 300))
+
+
 def test_jaccard_and_parts():
     a = np.arange(100, dtype=np.uint64)
     b = a.copy()
@@ -140,7 +215,7 @@ def test_jaccard_and_parts():
 
 def plain_pii(t: str) -> list[tuple[int, int, int]]:
     out = [(0, m.start(), m.end()) for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", t)]
-    out += [(1, m.start(), m.end()) for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", t) if all(int(p) <= 255 for p in m[0].split("."))]
+    out += [(1, m.start(), m.end()) for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", t) if all(int(p.lstrip("0")[:4] or 0) <= 255 for p in m[0].split("."))]
     for m in re.finditer(r"[0-9]([\x20-]?[0-9])+", t):
         d = re.sub("[^0-9]", "", m[0])
         if 16 <= len(d) <= 19 and pii.luhn(d):
@@ -155,6 +230,12 @@ def test_base_spans_equal_the_patterns(t):
     assert pii.base_spans(t) == plain_pii(t)
 
 
+def test_endless_digits():
+    for t in ("0" * 5000 + ".1.1.1", "9" * 5000 + ".1.1.1", "1.2.3." + "0" * 6000 + "7", "4" * 6000, "+" + "1 " * 4000, "1.2." * 3000, "@" * 5000, "a@" * 3000):
+        assert pii.base_spans(t) == plain_pii(t)
+        pii.candidates(t, pii.base_spans(t))
+
+
 def test_luhn():
     assert pii.luhn("4111111111111111") and not pii.luhn("4111111111111112")
 
@@ -171,14 +252,61 @@ def test_pii(docs, none):
     assert pii.find(none).count() == 0 and pii.mask(none).count() == 0
 
 
-def test_repeated_tokens_share_their_label():
-    field = pii.Field(-1.0, (0.0,) * pii.BITS, 0.0, 1.0)
-    bits = np.zeros(4, int)
-    alone = pii.beliefs(bits, np.array([True, False, False, False]), np.zeros((0, 3), int), field)
-    tied = pii.beliefs(bits, np.array([True, False, False, False]), np.array([[0, 1, 1], [1, 2, 1]]), field)
-    assert tied[1] > alone[1] and tied[2] > alone[2] and tied[3] == alone[3]
-    nodes = pii.candidates("ann.miller@x.example.com wrote, Miller said", pii.base_spans("ann.miller@x.example.com wrote, Miller said"))
-    assert (0, 1, 1) in nodes.edges
+def plain_marginals(h: np.ndarray, edges: list, strength: dict) -> np.ndarray:
+    """Log-odds of each node by enumeration."""
+    n = len(h)
+    states = np.array(list(itertools.product((-1, 1), repeat=n)))
+    score = states @ h / 2 + sum(strength[k] * states[:, i] * states[:, j] for i, j, k in edges)
+    p = np.exp(score - score.max())
+    return np.array([np.log(p[states[:, i] > 0].sum() / p[states[:, i] < 0].sum()) for i in range(n)])
+
+
+def test_marginals_equal_enumeration():
+    rng = np.random.default_rng(2)
+    for case in range(30):
+        n = int(rng.integers(2, 9))
+        tree = [(int(rng.integers(0, v)), v, int(rng.integers(0, 2))) for v in range(1, n)]
+        field = pii.Field(-0.5, tuple(rng.normal(0, 0.7, pii.BITS)), 0.4, 0.9)
+        bits, seen = rng.integers(0, 1 << pii.BITS, n), rng.random(n) < 0.2
+        want = plain_marginals(pii.unary(bits, seen, field), tree, {0: 0.4, 1: 0.9})
+        assert np.allclose(pii.beliefs(bits, seen, np.array(tree).reshape(-1, 3), field), want, atol=0.02), case
+        loops = [*tree, *((i, i + 2, 1) for i in range(n - 2) if (i, i + 2, 1) not in tree)]
+        got = pii.beliefs(bits, seen, np.array(loops).reshape(-1, 3), field)
+        want = plain_marginals(pii.unary(bits, seen, field), loops, {0: 0.4, 1: 0.9})
+        sure = np.abs(want) > 1.0
+        assert (np.sign(got[sure]) == np.sign(want[sure])).all()
+
+
+def test_nodes_and_links():
+    text = "Dear Weber, ann.miller@x.example.com or 555 010 9999. Later Miller said +1 (555) 010-9999 is old. Weber and ann.miller left, others mill."
+    spans = pii.base_spans(text)
+    nodes = pii.candidates(text, spans)
+    names = [text[s:e] for s, e in zip(nodes.start, nodes.end, strict=True)]
+    assert names == ["Weber", "ann.miller@x.example.com", "555 010 9999", "Miller", "+1 (555) 010-9999", "Weber", "ann.miller"]
+    assert {(i, j) for i, j, k in nodes.edges if k} == {(0, 5), (1, 3), (2, 4), (1, 6)}
+    assert not pii.candidates("Miller and more Miller", []).start
+    kept = "ann.miller@x.example.com says a miller mills. Miller"
+    assert len(pii.candidates(kept, pii.base_spans(kept)).start) == 1  # the text writes the word small: no name
+
+
+def test_planted_repeats_are_recovered(spark):
+    """Names from addresses and titles, and phone numbers in a national form, elsewhere in the text; capitalised words and
+    numbers without such a link stay."""
+    rng = np.random.default_rng(5)
+    rows, planted = [], []
+    for i in range(80):
+        name, last = sentence(i, 3).title().translate(str.maketrans("0123456789", "ghijklmnop")).split()[2], f"{rng.integers(1000, 9999)}"
+        name = "K" + name.lower() + "son"
+        filler = [sentence(400 + 9 * i + k, 12).translate(str.maketrans("0123456789", "ghijklmnop")) for k in range(4)]
+        head = f"Write to ann.{name.lower()}@mail.example.com" if i % 2 else f"Dear Dr {name} hello"
+        text = f"{head} {filler[0]} call +1 (555) 010-{last} {filler[1]} Paris {name} {filler[2]} 555 010-{last} {filler[3]} {name} order 12345{last} Paris"
+        rows.append((i, text))
+        planted.append([(m.start(), m.end()) for p in (name, f"555 010-{last}") for m in re.finditer(rf"(?<![\w.(]){re.escape(p)}", text)])
+    rows += [(100 + i, f"number 555 010-{i + 1000} of Paris, item 98765{i + 1000} {sentence(i, 9)}") for i in range(80)]
+    got = {r["doc_id"]: {(int(a), int(b)) for k, a, b in (x.split(":") for x in r["spans"].split(",") if x) if k == "entity"} for r in pii.find(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    hit = sum(s in got[i] for i, spans in enumerate(planted) for s in spans)
+    assert hit >= 0.9 * sum(map(len, planted))
+    assert not any(got[100 + i] for i in range(80)) and not any("Paris" in rows[i][1][a:b] for i in range(80) for a, b in got[i])
 
 
 # 3
@@ -213,14 +341,37 @@ def test_quality_rules_run_no_python(docs):
 def test_expectation_maximisation_finds_the_better_rule():
     rng = np.random.default_rng(1)
     counts: dict = {}
-    for _ in range(4000):
-        good = rng.random() < 0.8
-        votes = tuple(int((1 if good else -1) * (1 if rng.random() < a else -1)) if rng.random() < 0.8 else 0 for a in (0.95, 0.9, 0.6))
+    for _ in range(6000):  # two kinds of faults that never meet, rules of 0.95, 0.8 and none
+        kind = rng.choice(3, p=[0.8, 0.1, 0.1])
+        votes = tuple(-int(rng.random() < (a if kind == k + 1 else 0.005)) for k, a in enumerate((0.95, 0.8))) + (-int(rng.random() < 0.008),)
         counts[votes] = counts.get(votes, 0) + 1
-    prior, rates = quality_rules.fit(list(counts.items()), 3)
-    power = [r[1][1] / r[0][1] for r in rates]
-    assert 0.7 < prior < 0.9 and power[0] > power[2] and power[1] > power[2]
-    assert quality_rules.fit([], 3)[0] == 0.7
+    m = quality_rules.fit(list(counts.items()), (False,) * 3)
+    assert abs(m.share[0] - 0.8) < 0.08
+    good = m.posterior(np.array([[0, 0, 0], [-1, 0, 0], [0, -1, 0], [0, 0, -1]]))[:, 0]
+    assert good[0] > 0.8 and good[1] < 0.2 and good[2] < 0.2 and good[3] > max(good[1:3])
+    assert quality_rules.fit([], (True, False)).share[0] == 0.7
+
+
+def test_likelihood_rises_and_posterior_is_bayes():
+    rng = np.random.default_rng(4)
+    for case in range(20):
+        both = tuple(bool(k) for k in rng.integers(0, 2, 4))
+        patterns = [(tuple(int(v) if two else -abs(int(v)) for v, two in zip(rng.integers(-1, 2, 4), both, strict=True)), int(rng.integers(1, 60))) for _ in range(12)]
+        votes, count = np.array([p for p, _ in patterns]), np.array([float(c) for _, c in patterns])
+        told = [quality_rules.fit(patterns, both, k, -1.0).log_likelihood(votes, count) for k in range(1, 15)]
+        assert all(b >= a - 1e-9 * abs(a) for a, b in zip(told, told[1:], strict=False)), (case, told)
+        m = quality_rules.fit(patterns, both)
+        chance = lambda k, r, v: (m.bad[k, r] if v == -1 else 1 - m.bad[k, r]) if v or not both[r] else 1.0
+        joint = np.array([m.share[k] * np.prod([chance(k, r, v) for r, v in enumerate(patterns[0][0])]) for k in range(5)])
+        assert np.allclose(m.posterior(votes[:1])[0], joint / joint.sum()) and abs(m.share.sum() - 1) < 1e-9
+
+
+def test_quality_of_verdicts(spark):
+    """Nine in ten of the bad documents go and at most one in twenty of the good, by labels that the rules never see."""
+    sf = "/root/testdata/sf0.1"
+    got = quality_rules.judge(queries.load_documents(spark, sf)).join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id")
+    n = {(r["quality"], r["kept"]): r["count"] for r in got.groupBy("quality", "kept").count().collect()}
+    assert n[0, False] >= 0.9 * (n[0, False] + n.get((0, True), 0)) and n[1, True] >= 0.95 * (n[1, True] + n[1, False])
 
 
 # 4
@@ -254,13 +405,26 @@ def test_simhash(docs, none):
     assert kept.columns == docs.columns and kept.count() == len(set(plain_components(fps, 4)))
 
 
-@pytest.mark.parametrize("shard, block", [(30_000, 1 << 17), (40, 1 << 17), (60, 25)])
-def test_no_close_pair_is_missed(spark, monkeypatch, shard, block):
-    monkeypatch.setattr(simhash, "SHARD", shard)
-    monkeypatch.setattr(simhash, "BLOCK", block)
+def test_block_keys_cover_all_close_pairs():
+    rng = np.random.default_rng(9)
+    sizes = set()
+    for n in (100, 10**8, 10**10, 10**13):
+        masks = simhash.block_masks(n)
+        sizes.add(len(masks))
+        for _ in range(300):
+            d = sum(1 << int(k) for k in rng.choice(64, 4, replace=False))
+            assert any(d & m == 0 for m in masks)
+    assert len(sizes) > 1 and simhash.block_masks(10, 0) == [(1 << 64) - 1]
+
+
+@pytest.mark.parametrize("large, small", [(8192, 64), (8192, 2), (10, 64), (16, 4)])
+def test_no_close_pair_is_missed(spark, monkeypatch, large, small):
+    monkeypatch.setattr(simhash, "LARGE", large)
+    monkeypatch.setattr(simhash, "SMALL", small)
     rng = np.random.default_rng(2)
     base = [int(x) for x in rng.integers(0, 1 << 63, 60)]
     fps = list(dict.fromkeys(b ^ sum(1 << int(k) for k in rng.choice(64, n, replace=False)) for b in base for n in (0, 1, 3, 5)))
+    fps += [f for f in {base[0] ^ sum(1 << int(k) for k in rng.choice(64, n, replace=False)) for n in rng.integers(4, 12, 80)} if f not in fps]  # a dense group
     df = spark.createDataFrame([(simhash.signed(f),) for f in fps], "fp long")
     tied = {r["node"]: r["root"] for r in simhash.contracted(simhash.links(df, len(fps))).collect()}
     got = [tied.get(simhash.signed(f), simhash.signed(f)) for f in fps]
@@ -272,7 +436,7 @@ def test_pruning_keeps_dense_groups(monkeypatch):
     monkeypatch.setattr(simhash, "PAIRS", 64)
     rng = np.random.default_rng(4)
     fp = np.unique(np.concatenate([rng.integers(0, 1 << 62, 300), (1 << rng.integers(0, 20, 200)) | 1]).astype(np.uint64))
-    root = simhash.close_forest(fp, np.ones(len(fp), bool))
+    root = simhash.close_forest(fp, np.ones(len(fp), bool), 4)
     want = plain_components([int(x) for x in fp], 4)
     assert [[a == b for b in root] for a in root[:40]] == [[a == b for b in want] for a in want[:40]]
 
@@ -394,11 +558,38 @@ def test_secret_scan(spark, docs, none):
     for r in secret_scan.find(docs, F.col("lang"), F.col("source")).collect():
         assert r["base_sha256"] == hashlib.sha256(plain_secrets(text_of(r["doc_id"])).encode()).hexdigest()
     assert secret_scan.find(none, F.col("lang"), F.col("source")).count() == 0
-    key, rare = "Zq8Lw2Xn5Rt7Yb3Kc9Vd1Mf4Gh6Jp0Sa", "Qw7Er2Ty9Ui4Op1As6Df3Gh8Jk5Lz0Xc"
-    rows = [(i, f"see {key} here", f"r{i}", f"o{i}") for i in range(4)] + [(9, f"see {rare} here", "r9", "o9"), (10, f"again {rare}", "r9", "o9")]
+    key, rare = "Zq8Lw2Xn5Rt7Yb3Kc9Vd1Mf4Gh6Jp0Sa", "QW7ER2TY9UI4OP1AS6DF3GH8JK5LZ0XC"
+    rows = [(i, f"see {key} here", f"r{i}", f"o{i}") for i in range(4)] + [(9, f"see {rare} here", "r9", "o9"), (10, f"again {rare}", "r9", "o9"), (11, f"token = {key} and {rare}", "r8", "o9")]
     got = {r["doc_id"]: r for r in secret_scan.find(spark.createDataFrame(rows, "doc_id long, text string, repo string, owner string"), F.col("repo"), F.col("owner")).collect()}
-    assert got[0]["spans"] == "" and got[0]["n_example"] == 1 and got[0]["max_owners"] == 4
-    assert got[9]["spans"] == f"opaque:4:{4 + len(rare)}" and got[10]["n_live"] == 1 and got[9]["max_owners"] == 1
+    assert got[0]["spans"] == "" and got[0]["verdicts"] == f"opaque:4:{4 + len(key)}:example" and got[0]["max_owners"] == 5 and got[0]["max_repos"] == 5
+    assert got[9]["spans"] == f"opaque:4:{4 + len(rare)}" and got[10]["n_live"] == 1 and got[9]["max_owners"] == 1 and got[9]["max_repos"] == 2
+    assert got[11]["spans"] == f"assign:0:{8 + len(key)},opaque:{13 + len(key)}:{13 + len(key) + len(rare)}"
+    assert got[11]["verdicts"] == f"assign:0:{8 + len(key)}:example,opaque:{13 + len(key)}:{13 + len(key) + len(rare)}:live"
+
+
+def plain_ownership(rows: list[tuple]) -> dict:
+    """(row -> verdicts) with owners counted one by one; a missing owner or repository is the row's own."""
+    owners: dict = {}
+    found = [[(k, s, e, v) for k, s, e, v in secret_scan.candidates(t or "")] for _, t, _, _ in rows]
+    for n, ((_, _, _, owner), own) in enumerate(zip(rows, found, strict=True)):
+        for _, _, _, v in own:
+            owners.setdefault(v, set()).add(f"row {n}" if owner is None else owner)
+    tell = lambda k, s, e, v: f"{secret_scan.KINDS[k]}:{s}:{e}:{'live' if len(owners[v]) < 3 else 'example'}"
+    return [",".join(tell(*x) for x in sorted(own)) for own in found]
+
+
+@pytest.mark.parametrize("hot", [1000, 3])
+def test_ownership_equals_counting(spark, monkeypatch, hot):
+    monkeypatch.setattr(secret_scan, "HOT", hot)
+    rng = np.random.default_rng(3)
+    values = [hashlib.md5(str(i).encode()).hexdigest().upper() + "x9" for i in range(12)] + [hashlib.sha1(str(i).encode()).hexdigest() for i in range(12)]
+    rows = []
+    for i in range(150):
+        own = rng.choice(24, int(rng.integers(0, 4)), p=np.r_[0.3, np.full(23, 0.7 / 23)])
+        rows.append((None if i % 50 == 7 else i, " ".join([f"token: {values[v]}" if v % 3 else values[v] for v in own]), f"r{i % 20}", None if i % 10 == 3 else f"o{rng.integers(0, 6)}"))
+    df = spark.createDataFrame(rows, "doc_id long, text string, repo string, owner string").coalesce(1)
+    got = secret_scan.find(df, F.col("repo"), F.col("owner")).collect()
+    assert sorted((str(r["doc_id"]), r["verdicts"]) for r in got) == sorted((str(r[0]), v) for r, v in zip(rows, plain_ownership(rows), strict=True))
 
 
 # 8
@@ -440,21 +631,46 @@ def test_batches_do_not_mix_recordings():
 # 9, 10
 
 
-def held_out(spark, name, label, sf="/root/testdata/sf0.01"):
-    out = queries.QUERIES[name](spark, sf)
+def held_out(spark, name, label, sf="/root/testdata/sf0.1"):
+    """(recall and precision of the rarer class, area under the curve) on the held-out rows."""
+    out = queries.QUERIES[name](spark, sf).cache()
     assert out.columns[:4] == ["doc_id", "held_out", "score", "predicted"]
+    assert out.count() == spark.read.parquet(f"{sf}/documents.parquet").count()
+    assert out.filter("score < 0 or score > 1 or score is null or predicted <> int(score >= 0.5)").count() == 0
     labels = spark.read.parquet(f"{sf}/labels.parquet")
-    rows = out.filter("held_out").join(labels, "doc_id").select("predicted", label).collect()
-    assert out.filter("score < 0 or score > 1 or score is null").count() == 0
-    return np.mean([r["predicted"] == r[label] for r in rows])
+    rows = out.filter("held_out").join(labels, "doc_id").select("predicted", "score", label).collect()
+    rare = int(np.mean([r[label] for r in rows]) < 0.5)
+    said, real = (np.array([r[c] == rare for r in rows]) for c in ("predicted", label))
+    z = np.array([r["score"] if rare else -r["score"] for r in rows])
+    area = (z[real][:, None] > z[~real][None, :]).mean() + 0.5 * (z[real][:, None] == z[~real][None, :]).mean()
+    return (said & real).sum() / real.sum(), (said & real).sum() / max(1, said.sum()), area
 
 
 def test_quality_held_out(spark):
-    assert held_out(spark, "op9_quality_classifier", "quality") >= 0.9
+    recall, precision, area = held_out(spark, "op9_quality_classifier", "quality")
+    assert recall >= 0.9 and precision >= 0.8 and area >= 0.98, (recall, precision, area)
 
 
 def test_toxicity_held_out(spark):
-    assert held_out(spark, "op10_toxicity", "toxic") >= 0.9
+    recall, precision, area = held_out(spark, "op10_toxicity", "toxic")
+    assert recall >= 0.9 and precision >= 0.9 and area >= 0.95, (recall, precision, area)
+
+
+def test_trained_models_score_awkward_rows(spark, docs, none):
+    full = queries.load_documents(spark, "/root/testdata/sf0.01")
+    labels = spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
+    judge, model = toxicity.train(full, labels, F.lit(True)), quality_classifier.train(full, labels, F.lit(True))
+    long = spark.createDataFrame([(50, "word " * 100_000), (51, "x" * 300_000), (50, "word " * 100_000), (None, "no id"), (52, "a b " * 20_000)], "doc_id long, text string")
+    awkward = docs.select("doc_id", "text").unionByName(long)
+    for kind, by in ((toxicity, judge), (quality_classifier, model)):
+        got = kind.score(awkward, by).collect()
+        assert len(got) == len(TEXTS) + 5 and all(0 <= r["score"] <= 1 for r in got)
+        by_id = {}
+        for r in got:
+            by_id.setdefault(r["doc_id"], set()).add(r["score"])
+        assert all(len(v) == 1 for v in by_id.values()) and by_id[0] == by_id[1] and by_id[3] == by_id[4]
+        assert kind.score(none, by).count() == 0
+    assert toxicity.score(docs.withColumnRenamed("words", "score"), judge).count() == len(TEXTS)
 
 
 def test_classifiers_without_labels(spark, docs, none):
@@ -470,8 +686,13 @@ def test_positive_unlabelled_prior_and_risk():
     pos = rng.normal(1, 1, (2000, d))
     unl = np.vstack([rng.normal(1, 1, (1400, d)), rng.normal(-1, 1, (600, d))])
     rng.shuffle(unl)
-    m = quality_classifier.fit(pos, unl, 1500)
-    assert abs(m.prior - 0.7) < 0.08
+    parts = unl[:1000], unl[1000:]
+
+    def histogram(net, half):
+        return np.bincount(quality_classifier.bins(net.margin(unl if half is None else parts[half])), minlength=quality_classifier.BINS)
+
+    m = quality_classifier.fit(pos, tuple((x, np.ones(len(x))) for x in parts), histogram, 1500)
+    assert abs(m.prior - 0.7) < 0.08 and abs((m.score(unl) >= 0.5).mean() - m.prior) < 0.02
     assert (m.score(rng.normal(1, 1, (500, d))) > 0.5).mean() > 0.95 and (m.score(rng.normal(-1, 1, (500, d))) < 0.5).mean() > 0.9
 
 
@@ -488,4 +709,6 @@ def test_boosting_and_calibration():
 def test_obfuscated_insults_are_seen():
     f = lambda t: dict(zip(toxicity.FEATURES, toxicity.extractor(frozenset())(t), strict=True))
     assert f("you 1d10t")["obfuscated"] > 0 and f("you idiooot there")["stretched"] > 0 and f("what an i.d.i.o.t he is")["apart"] > 0
+    assert f(f"{sentence(1, 40)} you i d i o t {sentence(2, 40)}")["apart"] > 0 and f("a i d i o t s b")["apart"] > 0 and f("a b c d e")["apart"] == 0
+    assert f(f"{sentence(1, 40)} YOU ARE LOUD {sentence(2, 40)}")["capital_words"] > 0
     assert f("you idiot")["near_second"] > 0 and f("nice day")["density"] == 0
