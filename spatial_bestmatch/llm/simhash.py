@@ -14,9 +14,12 @@ contractions.
 Null and empty texts have no words and fingerprint zero, linked like any other. Equal texts share a fingerprint and so a
 component. An empty table gives no rows. Columns other than id and text are not read.
 
-`deduplicated` takes near copies out by similarity instead: bits between fingerprints do not tell 0.8 from less. Texts
-that share all least hashes of one of twenty bands are candidates (two of similarity 0.8 miss every band once in about
-3,000 pairs, more similar ones less often), and a candidate counts once its exact Jaccard similarity is known.
+`deduplicated` takes near copies out by similarity: texts whose five-word shingles have a Jaccard similarity of 0.8 or more.
+Such texts differ in some ten bits of their fingerprints, more than any exact search of 64 bits can reach, so candidates
+are the links of five-word fingerprints and, beside them, texts that share all least hashes of one of twenty bands (two of
+similarity 0.8 miss every band once in about 3,000 pairs, more similar ones less often). Texts joined by candidates, each to
+one centre of its key, make a coarse group, and inside a group all pairs are compared exactly, by shared bits of shingle
+sets. A group that one task cannot hold is compared key by key instead, and a key that it cannot hold, block by block.
 """
 
 from __future__ import annotations
@@ -24,7 +27,6 @@ from __future__ import annotations
 import itertools
 import math
 from collections.abc import Iterator
-from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -40,9 +42,17 @@ SEED, RADIUS, SHINGLE = 42, 4, 4
 CHUNK, LARGE, RINGS, SMALL, PAIRS = 1 << 17, 8192, 64, 64, 1 << 20
 #: Cost of a dealt row in comparisons, for the choice of block keys.
 ROW_COST = 1000
-#: Near copies to be taken out: words of a shingle, least Jaccard similarity, bands of least hashes, hashes of a band, texts of a key
-#: that are compared pair by pair.
-COPY_SHINGLE, SIMILAR, BANDS, ROWS, FEW = 5, 0.8, 20, 5, 16
+#: Near copies to be taken out: words of a shingle, least Jaccard similarity, bands of least hashes, hashes of a band.
+COPY_SHINGLE, SIMILAR, BANDS, ROWS = 5, 0.8, 20, 5
+#: Texts and shingles of a unit in which all pairs are compared; columns of its bit matrix at once.
+UNIT_TEXTS, UNIT_SHINGLES, COLUMNS = 4096, 1 << 21, 1 << 15
+
+
+def majority(hashes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Fingerprints of consecutive runs of hashes, none of them empty."""
+    bits = np.unpackbits(hashes.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+    ones = np.add.reduceat(bits, np.cumsum(sizes) - sizes, axis=0, dtype=np.int32)
+    return np.packbits(2 * ones > sizes[:, None], axis=1, bitorder="little").view("<u8").ravel()
 
 
 def fingerprint_array(texts: list[str], shingle: int = SHINGLE) -> np.ndarray:
@@ -53,10 +63,7 @@ def fingerprint_array(texts: list[str], shingle: int = SHINGLE) -> np.ndarray:
 
     def settle() -> None:
         if owners:
-            bits = np.unpackbits(np.array(hashes, "<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-            n = np.array(sizes)
-            ones = np.add.reduceat(bits, np.cumsum(n) - n, axis=0, dtype=np.int32)
-            out[owners] = np.packbits(2 * ones > n[:, None], axis=1, bitorder="little").view("<u8").ravel()
+            out[owners] = majority(np.array(hashes, np.uint64), np.array(sizes))
         hashes.clear()
         owners.clear()
         sizes.clear()
@@ -296,91 +303,142 @@ def band_keys(sets: list[np.ndarray]) -> np.ndarray:
     return keys
 
 
-def jaccard(a: np.ndarray, b: np.ndarray) -> float:
-    both = len(np.intersect1d(a, b, assume_unique=True))
-    return both / (len(a) + len(b) - both)
-
-
 def sketched(docs: DataFrame) -> DataFrame:
-    """(doc_id, text_hash, node, n, keys) of (doc_id, text): node stands for the set of shingles, n is its size."""
+    """(doc_id, text_hash, node, n, fp, keys) of (doc_id, text): node stands for the set of shingles, n is its size, fp its
+    fingerprint."""
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
-        nodes, sizes, keys, held = [], [], [], []
+        nodes, sizes, keys, prints, held = [], [], [], [], []
 
         def settle() -> None:
             if held:
                 keys.append(band_keys(held))
+                prints.append(majority(np.concatenate(held), np.array(list(map(len, held)))))
                 held.clear()
 
+        waiting = 0
         for text in b.column("text").to_pylist():
             own = shingle_set(text)
             held.append(own)
             nodes.append(xxhash.xxh3_64_intdigest(own.tobytes()))
             sizes.append(len(own))
-            if sum(map(len, held)) >= CHUNK or len(held) >= 256:
+            waiting += len(own)
+            if waiting >= CHUNK or len(held) >= 256:
                 settle()
+                waiting = 0
         settle()
         flat = pa.array(np.concatenate(keys).view(np.int64).ravel())
         lists = pa.ListArray.from_arrays(pa.array(np.arange(len(nodes) + 1) * BANDS, pa.int32()), flat)
-        return pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("text_hash"), pa.array(np.array(nodes, np.uint64).view(np.int64)), pa.array(sizes, pa.int32()), lists], ["doc_id", "text_hash", "node", "n", "keys"])
-
-    return map_arrow(docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash")), run, "doc_id long, text_hash long, node long, n int, keys array<long>")
+        numbers = [np.array(nodes, np.uint64).view(np.int64), np.array(sizes, np.int32), np.concatenate(prints).view(np.int64)]
+        return pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("text_hash"), *map(pa.array, numbers), lists], ["doc_id", "text_hash", "node", "n", "fp", "keys"])
+
+    return map_arrow(docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash")), run, "doc_id long, text_hash long, node long, n int, fp long, keys array<long>")
+
+
+def centred(of: DataFrame, key: str) -> DataFrame:
+    """(a, b): each node of a key and the key's least node."""
+    least = of.groupBy(key).agg(F.min("node").alias("a"), F.max("node").alias("most")).filter("a < most").select(key, "a")
+    return of.join(least, key).filter("node > a").select("a", F.col("node").alias("b"))
+
+
+def close_sets(sets: list[np.ndarray], side: np.ndarray | None = None, similar: float = SIMILAR) -> np.ndarray:
+    """Root position of each set after linking all pairs of the similarity or more; with `side`, pairs across only. A set's
+    members that others share are bits of its row, and a pair shares the bits that both rows have."""
+    n = np.array([len(x) for x in sets])
+    order = np.argsort(n, kind="stable")
+    forest, size = Forest(len(sets)), n[order]
+    flat = np.concatenate([sets[k] for k in order])
+    values, column, count = np.unique(flat, return_inverse=True, return_counts=True)
+    rank = np.cumsum(count > 1) - 1
+    several = count[column] > 1
+    row, column = np.repeat(np.arange(len(sets)), size)[several], rank[column[several]]
+    ends = np.searchsorted(size, size / similar + 1e-9, "right")  # beyond, a set is too large to be similar
+    shared = [np.zeros(max(0, e - i - 1), np.int64) for i, e in enumerate(ends)]
+    by_column = np.argsort(column, kind="stable")
+    row, column = row[by_column], column[by_column]
+    for start in range(0, int(rank[-1]) + 1, COLUMNS):
+        at = slice(*np.searchsorted(column, [start, start + COLUMNS]))
+        bits = np.zeros((len(sets), -(-min(COLUMNS, int(rank[-1]) + 1 - start) // 64)), np.uint64)
+        own = column[at] - start
+        np.bitwise_or.at(bits, (row[at], own >> 6), np.uint64(1) << (own & 63).astype(np.uint64))
+        for i, e in enumerate(ends):
+            if e > i + 1:
+                shared[i] += np.bitwise_count(bits[i] & bits[i + 1 : e]).sum(1, dtype=np.int64)
+    for i, both in enumerate(shared):
+        j = np.flatnonzero(both >= similar * (size[i] + size[i + 1 : ends[i]] - both) - 1e-9) + i + 1
+        if side is not None:
+            j = j[side[order[j]] != side[order[i]]]
+        if len(j):
+            forest.link(np.full(len(j), order[i]), order[j])
+    return forest.root
 
 
-def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
-    """The pairs (a, b) of nodes whose texts (node, text) are at least SIMILAR."""
+def coarse_groups(distinct: DataFrame) -> DataFrame:
+    """(node, root) of the nodes that candidates join."""
+    by_band = centred(distinct.select("node", F.explode("keys").alias("key")), "key")
+    by_print = centred(distinct.select("node", "fp"), "fp")
+    prints = materialise(distinct.groupBy("fp").agg(F.min("node").alias("node")))
+    near = links(prints.select("fp"), prints.count())
+    ends = near.join(prints.select(F.col("fp").alias("a"), F.col("node").alias("x")), "a").join(prints.select(F.col("fp").alias("b"), F.col("node").alias("y")), "b")
+    return contracted(by_band.union(by_print).union(ends.select(F.col("x").alias("a"), F.col("y").alias("b"))))
 
-    def run(b: pa.RecordBatch) -> pa.RecordBatch:
-        good = [jaccard(shingle_set(x), shingle_set(y)) >= SIMILAR for x, y in zip(b.column("x").to_pylist(), b.column("y").to_pylist(), strict=True)]
-        return pa.RecordBatch.from_arrays([b.column("a").filter(pa.array(good)), b.column("b").filter(pa.array(good))], ["a", "b"])
 
-    sides = pairs.join(texts.select(F.col("node").alias("b"), F.col("text").alias("y")), "b").join(texts.select(F.col("node").alias("a"), F.col("text").alias("x")), "a")
-    return map_arrow(sides.select("a", "b", "x", "y"), run, "a long, b long")
+def compared_units(distinct: DataFrame) -> DataFrame:
+    """(unit, i, j, own, node): a coarse group that a task can hold is a unit, i = j = own = 0; the others are units key by
+    key, large keys by pairs of blocks."""
+    group = materialise(coarse_groups(distinct).join(distinct.select("node", "n"), "node"))
+    sized = group.groupBy("root").agg(F.count("*").alias("texts"), F.sum("n").alias("shingles"))
+    fits = (F.col("texts") <= UNIT_TEXTS) & (F.col("shingles") <= UNIT_SHINGLES)
+    zero = F.lit(0)
+    whole = group.join(sized.filter(fits).select("root"), "root").select(F.col("root").alias("unit"), zero.alias("i"), zero.alias("j"), zero.alias("own"), "node")
+    large = materialise(group.join(sized.filter(~fits).select("root"), "root").select("node", "n"))
+    if large.isEmpty():
+        return whole
+    # A band's key, and a fingerprint's exact block keys: what any two candidates have in common.
+    prints = distinct.join(large.select("node"), "node").select("node", "n", "fp", "keys")
+    masks = F.array(*[F.struct(F.lit(k).alias("combo"), F.lit(signed(m)).alias("mask")) for k, m in enumerate(block_masks(prints.count()))])
+    by_print = prints.select("node", "n", "fp", F.explode(masks).alias("m")).select("node", "n", F.xxhash64("m.combo", F.col("fp").bitwiseAND(F.col("m.mask"))).alias("unit"))
+    keyed = materialise(prints.select("node", "n", F.explode("keys").alias("unit")).union(by_print.select("node", "n", "unit")))
+    several = keyed.groupBy("unit").agg(F.count("*").alias("texts"), F.sum("n").alias("shingles")).filter("texts > 1")
+    blocks = F.greatest(F.ceil(F.col("texts") * 2 / UNIT_TEXTS), F.ceil(F.col("shingles") * 2 / UNIT_SHINGLES)).cast("int")
+    placed = keyed.join(several.select("unit", F.when(fits, 1).otherwise(blocks).alias("blocks")), "unit")
+    placed = placed.withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(zero, F.col("blocks") - 1)))
+    return whole.unionByName(placed.select("unit", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "node"))
 
 
 def similar_links(own: DataFrame, docs: DataFrame) -> DataFrame:
-    """(a, b): links between nodes at least SIMILAR, enough for the components of all pairs that share a band's key. FEW nodes
-    or less of a key are all compared. Of more, one is compared with all the others and leaves, one of the smallest
-    component in the key each time, until all are of one component or the pairs between components are fewer than the
-    nodes of the table; these are compared at once."""
-    distinct = materialise(own.groupBy("node").agg(F.min(F.struct("doc_id", "text_hash")).alias("of"), F.first("n").alias("n"), F.first("keys").alias("keys")))
-    total = distinct.count()
-    shared = distinct.select(F.explode("keys").alias("key"), "node", "n")
-    sized = shared.groupBy("key").agg(F.count("*").alias("size")).filter("size > 1")
-    met = materialise(shared.join(sized, "key"))
-
-    def checked(pairs: DataFrame) -> DataFrame:
-        """The pairs of rows (a, b, n, m) that are similar; sizes alone rule most others out."""
-        pairs = materialise(pairs.filter(F.least("n", "m") >= SIMILAR * F.greatest("n", "m")).select("a", "b").distinct())
-        wanted = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
-        of = distinct.join(wanted, "node").select("node", F.col("of.doc_id").alias("doc_id"), F.col("of.text_hash").alias("text_hash"))
-        texts = docs.withColumn("text_hash", F.xxhash64("text")).join(of, ["doc_id", "text_hash"]).select("node", "text").dropDuplicates(["node"])
-        return materialise(verified(pairs, materialise(texts)))
-
-    def other(of: DataFrame) -> DataFrame:
-        return of.select("key", F.col("node").alias("a"), F.col("n").alias("m"), F.col("label").alias("a_label"))
-
-    few = met.filter(F.col("size") <= FEW).withColumn("label", F.col("node"))
-    good = [checked(few.join(other(few), "key").filter("a < node").withColumnRenamed("node", "b"))]
-    many = met.filter(F.col("size") > FEW).select("key", "node", "n")
-    while not many.isEmpty():
-        label = contracted(reduce(DataFrame.union, good)).withColumnRenamed("root", "label")
-        many = materialise(many.join(label, "node", "left").select("key", "node", "n", F.coalesce("label", "node").alias("label")))
-        kinds = many.groupBy("key", "label").agg(F.count("*").alias("c"), F.min(F.struct("node", "n")).alias("least"))
-        by_key = kinds.groupBy("key").agg(F.min_by("label", F.struct("c", "label")).alias("a_label"), F.min_by("least", F.struct("c", "label")).alias("least"), ((F.sum("c") * F.sum("c") - F.sum(F.col("c") * F.col("c"))) / 2).alias("between")).filter("between > 0")
-        by_key = materialise(by_key)
-        between = by_key.agg(F.sum("between")).first()[0] or 0
-        if not between:
-            break
-        many = many.join(by_key.select("key"), "key", "left_semi")
-        if between <= total:
-            good.append(checked(many.join(other(many), "key").filter("a < node AND label <> a_label").withColumnRenamed("node", "b")))
-            break
-        centre = by_key.select("key", F.col("least.node").alias("a"), F.col("least.n").alias("m"), "a_label")
-        cast = many.join(centre, "key").filter("node <> a")
-        good.append(checked(cast.filter("label <> a_label").withColumnRenamed("node", "b")))
-        many = materialise(cast.select("key", "node", "n"))
-    return reduce(DataFrame.union, good)
+    """(a, b): of each unit a spanning forest of the links between nodes at least SIMILAR."""
+    distinct = materialise(own.groupBy("node").agg(F.min(F.struct("doc_id", "text_hash")).alias("of"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("keys").alias("keys")))
+    units = materialise(compared_units(distinct))
+    wanted = distinct.join(units.select("node").distinct(), "node").select("node", F.col("of.doc_id").alias("doc_id"), F.col("of.text_hash").alias("text_hash"))
+    texts = docs.withColumn("text_hash", F.xxhash64("text")).join(wanted, ["doc_id", "text_hash"]).select("node", "text").dropDuplicates(["node"])
+    dealt_out = units.join(texts, "node").select("unit", "i", "j", "own", "node", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        unit, nodes, sets, sides = None, [], [], []
+
+        def settle() -> list[pa.RecordBatch]:
+            if len(sets) < 2:
+                return []
+            side = np.array(sides)
+            root = close_sets(sets, side if side.any() and not side.all() else None)
+            at = np.flatnonzero(root != np.arange(len(root)))
+            ids = np.array(nodes, np.int64)
+            return [pa.RecordBatch.from_arrays([pa.array(ids[root[at]]), pa.array(ids[at])], ["a", "b"])] if len(at) else []
+
+        for b in batches:
+            for u, i, j, o, node, text in zip(*(b.column(c).to_pylist() for c in ("unit", "i", "j", "own", "node", "text")), strict=True):
+                if (u, i, j) != unit:
+                    yield from settle()
+                    unit = u, i, j
+                    for x in (nodes, sets, sides):
+                        x.clear()
+                nodes.append(node)
+                sets.append(shingle_set(text))
+                sides.append(o == i)
+        yield from settle()
+
+    return dealt_out.repartition("unit", "i", "j").sortWithinPartitions("unit", "i", "j").mapInArrow(run, "a long, b long")
 
 
 def copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

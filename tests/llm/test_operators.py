@@ -441,9 +441,11 @@ def test_pruning_keeps_dense_groups(monkeypatch):
     assert [[a == b for b in root] for a in root[:40]] == [[a == b for b in want] for a in want[:40]]
 
 
-@pytest.mark.parametrize("few", [0, 16])
-def test_near_copies_of_similarity_080_go(spark, monkeypatch, few):
-    monkeypatch.setattr(simhash, "FEW", few)
+@pytest.mark.parametrize("texts, shingles", [(4096, 1 << 21), (5, 1 << 21), (4096, 900)])
+def test_near_copies_of_similarity_080_go(spark, monkeypatch, texts, shingles):
+    monkeypatch.setattr(simhash, "UNIT_TEXTS", texts)
+    monkeypatch.setattr(simhash, "UNIT_SHINGLES", shingles)
+    monkeypatch.setattr(simhash, "COLUMNS", 128)
     rng = np.random.default_rng(8)
     texts = []
     for k in range(4):  # each group: a text, and others with 1 to 12 words changed
@@ -463,6 +465,19 @@ def test_near_copies_of_similarity_080_go(spark, monkeypatch, few):
     assert [got[i] for i in range(len(texts))] == label and 4 < len(set(label)) < len(texts) - 8
 
 
+def test_close_sets_are_all_pairs():
+    rng = np.random.default_rng(11)
+    for case in range(20):
+        base = rng.integers(0, 1 << 60, 60).astype(np.uint64)
+        sets = [np.unique(np.concatenate([rng.choice(base, int(rng.integers(40, 61)), replace=False), rng.integers(0, 1 << 60, int(rng.integers(0, 8))).astype(np.uint64)])) for _ in range(25)]
+        side = rng.random(25) < 0.5 if case % 2 else None
+        root = simhash.close_sets(sets, side)
+        label = list(range(25))
+        for _ in range(25):
+            label = [min(label[j] for j in range(25) if i == j or (side is None or side[i] != side[j]) and len(set(sets[i]) & set(sets[j])) >= 0.8 * len(set(sets[i]) | set(sets[j]))) for i in range(25)]
+        assert [[a == b for b in root] for a in root] == [[a == b for b in label] for a in label]
+
+
 def test_contraction_of_a_long_path(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(60)] + [(100, 101)], "a long, b long")
     got = {r["node"]: r["root"] for r in simhash.contracted(edges).collect()}
