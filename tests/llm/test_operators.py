@@ -99,9 +99,10 @@ def plain_records(words: list[int], width: int) -> set:
                 row.append((int(h.min()), s + int(h.argmin())))
             rows.append(tuple(row))
         for s, row in enumerate(rows):
-            if s == 0 or rows[s - 1] != row:
+            values = [h for h, _ in row]
+            if s == 0 or [h for h, _ in rows[s - 1]] != values:
                 e = s
-                while e + 1 < len(rows) and rows[e + 1] == row:
+                while e + 1 < len(rows) and [h for h, _ in rows[e + 1]] == values:
                     e += 1
                 out.add((band, s, e, row[0][1]))
     return out
