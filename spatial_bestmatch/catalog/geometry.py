@@ -134,9 +134,42 @@ def tree_invariants(spark, sf):
     return facts(spark, **{"children inside parents": inside, "counts add up": sums, "one root": n.filter(F.col("level") == top).count() == 1, "all objects at the leaves": n.filter("level = 0").count() == own.count()})
 
 
-@register("tree_nodes")
+def _curve_sql(fanout: int) -> str:
+    """CTEs up to `placed` (place, sides) of dataset 0 along the curve, and `levels`."""
+    cell = lambda a: f"CAST(floor(({a}l + {a}u - (SELECT min({a}l + {a}u) FROM own)) / CASE WHEN (SELECT max({a}l + {a}u) - min({a}l + {a}u) FROM own) > 0 THEN (SELECT max({a}l + {a}u) - min({a}l + {a}u) FROM own) ELSE 1 END * 65535) AS BIGINT)"
+    bits = " + ".join(f"((({c} >> {k}) & 1) << {2 * k + a})" for k in range(16) for a, c in enumerate(("cy", "cx")))
+    return (
+        f"own AS (SELECT * FROM rects WHERE dataset = 0), cells AS (SELECT *, {cell('x')} AS cx, {cell('y')} AS cy FROM own), "
+        f"placed AS (SELECT *, row_number() OVER (ORDER BY {bits}, obj_id) - 1 AS place FROM cells), "
+        f"levels AS (SELECT CAST(l AS INTEGER) AS level, CAST(pow({fanout}, l) AS BIGINT) AS span, CAST(pow({fanout}, greatest(l - 1, 0)) AS BIGINT) AS below FROM (SELECT unnest(range(0, 9)) AS l) WHERE l <= 1 OR pow({fanout}, l - 1) < (SELECT count(*) FROM own))"
+    )
+
+
+@register(
+    "tree_nodes",
+    f"WITH {PARTS.cte}, {_curve_sql(16)}, each AS (SELECT *, place // span AS node, CASE WHEN level = 0 THEN obj_id ELSE place // below END AS entry FROM placed, levels) SELECT level, CASE WHEN level = 0 THEN min(obj_id) ELSE node END AS node_id, CASE WHEN level > 0 AND span >= (SELECT count(*) FROM own) THEN -1 ELSE node // 16 END AS parent_id, round(min(xl), 6) AS xl, round(min(yl), 6) AS yl, round(max(xu), 6) AS xu, round(max(yu), 6) AS yu, CAST(count(DISTINCT entry) AS INTEGER) AS n_entries FROM each GROUP BY level, span, node",
+)
 def tree_nodes(spark, sf):
-    return index.build_tree(PARTS.rects(spark, sf).filter("dataset = 0"), 16).groupBy("level").agg(F.count("*").alias("nodes"), F.min("n_entries").alias("least"), F.max("n_entries").alias("most"))
+    return rounded(index.build_tree(PARTS.rects(spark, sf).filter("dataset = 0"), 16), *SIDES)
+
+
+@register("tree_same_in_task", facts_sql("levels", "nodes"))
+def tree_same_in_task(spark, sf):
+    """The array tree of the searches has the same nodes as the bulk-loaded one."""
+    import numpy as np
+
+    from ..operators import search
+    from ..operators.tree import PackedTree
+
+    own = PARTS.rects(spark, sf).filter("dataset = 0")
+    data = search.collected(own, QueryGraph(1, ()))
+    array = PackedTree(data[0][1], 8)
+    rows = index.build_tree(own, 8).filter("level > 0").orderBy("level", "node_id").collect()  # nodes of a small table
+    same = True
+    for level in range(1, array.height):
+        at = np.array([[r[s] for s in SIDES] for r in rows if r["level"] == level])
+        same &= at.shape == array.levels[level].shape and bool(np.allclose(at, array.levels[level]))
+    return facts(spark, **{"levels": len({r["level"] for r in rows}) in (array.height, array.height - 1), "nodes": same})
 
 
 @register("tree_window_walk", f"WITH {PARTS.cte} SELECT a.obj_id FROM rects a, {_WIN} w WHERE a.dataset = 0 AND {P.sql('overlap', 'a', 'w')}")

@@ -134,6 +134,53 @@ def best_value_single(spark, sf):
     return spark.createDataFrame([(int(p.ids[2][best[0]]), int(top[0]))] if best[0] >= 0 else [], "obj_id long, n_conditions int")
 
 
+def _positions(p, seeds: DataFrame):
+    """(ids of solutions, their objects' positions) in the in-task problem."""
+    import numpy as np
+
+    rows = seeds.orderBy("sol_id").select("sol_id", F.transform("assign", lambda a: a["obj_id"]).alias("o")).collect()  # M rows
+    return [r["sol_id"] for r in rows], np.array([[int(np.searchsorted(p.ids[v], o)) for v, o in enumerate(r["o"])] for r in rows])
+
+
+def _probed(spark, sf, index: str, one: bool = False) -> DataFrame:
+    from ..operators import task
+
+    r, _, seeds = fixture(spark, sf)
+    p = task.Problem(search.collected(r, Q5), Q5, index=index)
+    ids, sols = _positions(p, seeds)
+    rows = []
+    for v in range(Q5.n):
+        if one:
+            found = [p.best_one([p.box(u, int(o)) for u, o in enumerate(s)], s.tolist(), v) for s in sols]
+        else:
+            found = list(zip(*(x.tolist() for x in p.best(sols, v)), strict=True))
+        rows += [(i, v + 1, int(p.ids[v][o]), int(top)) for i, (o, top) in zip(ids, found, strict=True) if o >= 0]
+    return spark.createDataFrame(rows, "sol_id long, var int, obj_id long, n_conditions int")
+
+
+for _name, _index, _one in (("best_value_tree", "tree", False), ("best_value_tree_walk", "tree", True), ("best_value_task_grid", "grid", False), ("best_value_task_grid_one", "grid", True)):
+
+    def _probe(spark, sf, index=_index, one=_one):
+        return _probed(spark, sf, index, one)
+
+    register(_name, ORACLE_SQL["best_value_bulk"])(_probe)
+
+
+TOWARDS = QueryGraph(3, (Edge(1, 2, "northeast"), Edge(2, 3, "overlap")))
+
+
+@register("best_value_tree_directions", f"WITH {SETS.cte}, {edges_sql(TOWARDS)}, {seeds_sql(TOWARDS, M)}, k AS (SELECT w.sol_id, d.v AS var, r.obj_id, CAST(count(*) AS INTEGER) AS n FROM dirs d JOIN s0 w ON w.var = d.u JOIN rects r ON r.dataset = d.dataset AND CASE WHEN d.v = 1 THEN r.xl >= w.xu AND r.yl >= w.yu WHEN d.v = 2 AND d.u = 1 THEN w.xl >= r.xu AND w.yl >= r.yu ELSE {OVERLAP.format(a='r', b='w')} END GROUP BY ALL) SELECT sol_id, CAST(var AS INTEGER) AS var, obj_id, n AS n_conditions FROM k QUALIFY row_number() OVER (PARTITION BY sol_id, var ORDER BY n DESC, obj_id) = 1")
+def best_value_tree_directions(spark, sf):
+    """Directions hold for half of all objects: the tree's bound ends the walk at the first good one."""
+    from ..operators import task
+
+    r, _, seeds = fixture(spark, sf, q=TOWARDS)
+    p = task.Problem(search.collected(r, TOWARDS), TOWARDS)
+    ids, sols = _positions(p, seeds)
+    rows = [(i, v + 1, int(p.ids[v][o]), int(n)) for v in range(3) for i, o, n in zip(ids, *(x.tolist() for x in p.best(sols, v)), strict=True) if o >= 0]
+    return spark.createDataFrame(rows, "sol_id long, var int, obj_id long, n_conditions int")
+
+
 @register("best_value_penalised", f"{_BEST}, {PEN_SQL} SELECT sol_id, CAST(var AS INTEGER) AS var, k.obj_id, n AS n_conditions, coalesce(cnt, 0) AS penalty FROM k LEFT JOIN pen USING (sol_id, var, obj_id) QUALIFY row_number() OVER (PARTITION BY sol_id, var ORDER BY n - 0.25 * coalesce(cnt, 0) DESC, k.obj_id) = 1")
 def best_value_penalised(spark, sf):
     r, cell, s = fixture(spark, sf)
@@ -171,6 +218,37 @@ def ils_k_steps(spark, sf):
     return flat(s)
 
 
+def _flat_rows(spark, p, ids, sols) -> DataFrame:
+    rows = [(i, v + 1, int(p.ids[v][o]), *map(float, p.rects[v][o])) for i, s in zip(ids, sols, strict=True) for v, o in enumerate(s)]
+    return rounded(spark.createDataFrame(rows, "sol_id long, var int, obj_id long, xl double, yl double, xu double, yu double"), *SIDES)
+
+
+@register("ils_task_steps", ORACLE_SQL["ils_k_steps"])
+def ils_task_steps(spark, sf):
+    """Three moves of the in-task engine, from the same start as the bulk rounds."""
+    from ..operators import task
+
+    r, _, seeds = fixture(spark, sf)
+    p = task.Problem(search.collected(r, Q5), Q5)
+    ids, sols = _positions(p, seeds)
+    for _ in range(3):
+        task.improve(p, sols, *p.conflicts(p.tests(sols)))
+    return _flat_rows(spark, p, ids, sols)
+
+
+@register("ils_task_maxima", f"{HEAD}, {', '.join(step_sql(f's{k}', f's{k + 1}') for k in range(5))}, {conflicts_sql('s5', 'e')} SELECT sol_id, CAST(count(*) FILTER (WHERE NOT ok) AS INTEGER) AS cost, true AS ended FROM e_t GROUP BY 1")
+def ils_task_maxima(spark, sf):
+    """The local maxima that the search reports, through a tree: each move lowers the cost of four edges, so five rounds reach all."""
+    from ..operators import task
+
+    r, _, seeds = fixture(spark, sf)
+    p = task.Problem(search.collected(r, Q5), Q5, index="tree")
+    ids, sols = _positions(p, seeds)
+    for _ in range(5):
+        moved = task.improve(p, sols, *p.conflicts(p.tests(sols)))
+    return spark.createDataFrame([(i, int(c), not bool(m)) for i, c, m in zip(ids, p.costs(sols), moved, strict=True)], "sol_id long, cost int, ended boolean")
+
+
 @register("ils_local_maxima", facts_sql("no variable improvable", "cost falls"))
 def ils_local_maxima(spark, sf):
     r, cell, s = fixture(spark, sf)
@@ -215,10 +293,12 @@ def checked(spark, sf, found, q=Q5, sets=SETS) -> DataFrame:
     rows = again.select("cost", "told").collect()
     t = [x["best_cost"] for x in found.trace.filter("run_id = 0").orderBy("elapsed_ms", "round", F.desc("best_cost")).collect()]
     optimum = exact.acyclic_optimum(r, q, sets.cell(spark, sf)).first()["cost"] if q.is_acyclic else 0
-    return facts(spark, **{"recomputed cost equal": bool(rows) and all(a == b for a, b in rows), "best never rises": t == sorted(t, reverse=True), "no better than the optimum": all(a >= optimum for a, _ in rows)})
+    first = found.trace.groupBy("run_id").agg(F.max("best_cost").alias("c")).agg(F.avg("c")).first()[0]
+    last = found.trace.groupBy("run_id").agg(F.min("best_cost").alias("c")).agg(F.avg("c")).first()[0]
+    return facts(spark, **{"recomputed cost equal": bool(rows) and all(a == b for a, b in rows), "best never rises": t == sorted(t, reverse=True), "no better than the optimum": all(a >= optimum for a, _ in rows), "better than its random start": last < first})
 
 
-CHECKED = facts_sql("recomputed cost equal", "best never rises", "no better than the optimum")
+CHECKED = facts_sql("recomputed cost equal", "best never rises", "no better than the optimum", "better than its random start")
 ROUNDS = Budget(rounds=15)
 SMALL = dict(runs=2)
 for _name, _run in {
@@ -228,7 +308,7 @@ for _name, _run in {
     "ils_random_rebind": lambda s, r: search.local_search(s, r, Q5, Budget(rounds=60), seeds=64, rebind="random", **SMALL),
     "gils_run": lambda s, r: search.guided_local_search(s, r, Q5, Budget(rounds=60), chains=4, **SMALL),
     "gils_large_lambda": lambda s, r: search.guided_local_search(s, r, Q5, Budget(rounds=60), lam=0.5, chains=4, **SMALL),
-    "gils_penalise_all": lambda s, r: search.guided_local_search(s, r, Q5, Budget(rounds=60), lam=0.3, penalise="all", fast_forward=False, **SMALL),
+    "gils_penalise_all": lambda s, r: search.guided_local_search(s, r, Q5, Budget(rounds=60), lam=0.3, penalise="all", **SMALL),
     "gils_worst_by_actual": lambda s, r: search.guided_local_search(s, r, Q5, Budget(rounds=60), lam=0.3, worst_by="actual", **SMALL),
     "tabu_search": lambda s, r: search.tabu_search(s, r, Q5, Budget(rounds=60), **SMALL),
     "feature_punishing": lambda s, r: search.feature_punishing(s, r, Q5, Budget(rounds=60), **SMALL),
@@ -239,7 +319,6 @@ for _name, _run in {
     "sea_ranking_run": lambda s, r: search.evolutionary_search(s, r, Q5, Budget(generations=12), population=256, selection="ranking", **SMALL),
     "sea_proportional_run": lambda s, r: search.evolutionary_search(s, r, Q5, Budget(generations=12), population=256, selection="proportional", **SMALL),
     "sea_remainder_run": lambda s, r: search.evolutionary_search(s, r, Q5, Budget(generations=12), population=256, selection="remainder", **SMALL),
-    "sea_seeded_by_maxima": lambda s, r: search.evolutionary_search(s, r, Q5, Budget(generations=6), population=128, init="local_maxima", **SMALL),
     "sea_adaptive_p": lambda s, r: search.evolutionary_search(s, r, Q5, Budget(generations=6, seconds=2.0), population="budget", **SMALL),
     "sea_islands": lambda s, r: search.evolutionary_search(s, r, Q5, Budget(generations=8), population=128, islands=3, **SMALL),
 }.items():
@@ -250,6 +329,15 @@ for _name, _run in {
     register(_name, CHECKED)(_search)
 
 
+@register("sea_seeded_by_maxima", facts_sql("first generation holds maxima", "ends no worse"))
+def sea_seeded_by_maxima(spark, sf):
+    """The first generation from local maxima: better than as many random solutions before any step."""
+    run = lambda init: search.evolutionary_search(spark, sent, Q5, Budget(generations=4, target_similarity=2.0), population=64, init=init)
+    sent = search.send(spark, SETS.rects(spark, sf), Q5)
+    first, last = ({i: run(i).trace.agg(F.max("best_cost"), F.min("best_cost")).first()[k] for i in ("local_maxima", "random")} for k in (0, 1))
+    return facts(spark, **{"first generation holds maxima": first["local_maxima"] < first["random"], "ends no worse": last["local_maxima"] <= first["local_maxima"]})
+
+
 @register("gils_penalty_round", f"{HEAD}, {PEN_SQL}, m AS (SELECT *, min(cnt) OVER (PARTITION BY sol_id) AS low FROM pen) SELECT sol_id, CAST(var AS INTEGER) AS var, obj_id, CAST(cnt + CASE WHEN cnt = low THEN 1 ELSE 0 END AS INTEGER) AS cnt FROM m")
 def gils_penalty_round(spark, sf):
     _, _, s = fixture(spark, sf)
@@ -276,6 +364,22 @@ def gils_k_rounds(spark, sf):
     return flat(s)
 
 
+@register("gils_task_rounds", ORACLE_SQL["gils_k_rounds"])
+def gils_task_rounds(spark, sf):
+    """Two moves of the in-task engine under the same penalties."""
+    from ..operators import single, task
+
+    r, _, seeds = fixture(spark, sf)
+    p = task.Problem(search.collected(r, Q5), Q5)
+    ids, sols = _positions(p, seeds)
+    counts = {(x["sol_id"], x["var"] - 1, x["obj_id"]): x["cnt"] for x in some_penalties(seeds).collect()}  # M x 5 rows
+    holders = [single.Holder(p, s) for s in sols]
+    for i, h in zip(ids, holders, strict=True):
+        for _ in range(2):
+            single.guided_step(h, lambda v, o, i=i: counts.get((i, v, int(p.ids[v][o])), 0), LAM)
+    return _flat_rows(spark, p, ids, [h.sol for h in holders])
+
+
 def _task(spark, sf, q=Q5, sets=SETS):
     from ..operators import task
 
@@ -284,20 +388,53 @@ def _task(spark, sf, q=Q5, sets=SETS):
 
 @register("gils_lambda_zero", facts_sql("one descent and no more"))
 def gils_lambda_zero(spark, sf):
+    from ..operators import single
+
     task, p = _task(spark, sf)
     rng = task.rng_for(0, 0, "x")
     start = p.random(rng, 1)
-    a = task.guided_search(p, Budget(rounds=500), 0.0, start=start)
+    a = single.guided_search(p, Budget(rounds=500), 0.0, start=start)
     b = task.local_search(p, Budget(maxima=1), seeds=1, start=start)
     return facts(spark, **{"one descent and no more": a.best_cost == b.best_cost and a.maxima == 1})
 
 
-@register("gils_memory_equiv", facts_sql("dense equals hash", "fast forward equals rounds"))
+SPARSE = Uniform("customer", 8)
+
+
+@register("gils_lambda_sweep", facts_sql("zero ends at one maximum", "greater lambda leaves maxima sooner", "penalties reach better maxima"))
+def gils_lambda_sweep(spark, sf):
+    from ..operators import single
+
+    q = chain(8)
+    task, p = _task(spark, sf, q, SPARSE)
+    start = p.random(task.rng_for(1, 0, "x"), 1)
+    t = {lam: single.guided_search(p, Budget(rounds=4000, target_similarity=2.0), lam, start=start) for lam in (0.0, 0.01, 0.5)}
+    per = lambda x: x.maxima / max(1, x.probes)
+    return facts(spark, **{"zero ends at one maximum": t[0.0].maxima == 1, "greater lambda leaves maxima sooner": per(t[0.5]) <= per(t[0.01]), "penalties reach better maxima": min(t[0.01].best_cost, t[0.5].best_cost) < t[0.0].best_cost})
+
+
+@register("gils_memory_equiv", facts_sql("dense equals hash", "fast forward fires", "fast forward equals rounds"))
 def gils_memory_equiv(spark, sf):
-    task, p = _task(spark, sf)
-    run = lambda **o: (lambda t: (t.best_cost, t.maxima))(task.guided_search(p, Budget(rounds=80), 0.05, chains=3, **o))
-    ends = [task.guided_search(p, Budget(maxima=m), 0.05, fast_forward=f).best_cost for f, m in ((True, 400), (False, 400))]
-    return facts(spark, **{"dense equals hash": run(memory="dense") == run(memory="hash"), "fast forward equals rounds": ends[0] == ends[1]})
+    from ..operators import single
+
+    q = chain(8)
+    task, p = _task(spark, sf, q, SPARSE)
+    start = p.random(task.rng_for(1, 0, "x"), 1)
+    ends = {}
+    for name, o in (("dense", dict(memory="dense")), ("hash", {}), ("plain", dict(fast_forward=False))):
+        t = single.guided_search(p, Budget(maxima=2000, target_similarity=2.0), 0.005, start=start, **o)
+        ends[name] = (t.best_cost, t.maxima, t.forwarded)
+    return facts(spark, **{"dense equals hash": ends["dense"] == ends["hash"], "fast forward fires": ends["hash"][2] > 0 and ends["plain"][2] == 0, "fast forward equals rounds": ends["hash"][:2] == ends["plain"][:2]})
+
+
+@register("gils_bulk_run", facts_sql("best never rises", "penalties are given", "recomputed cost equal"))
+def gils_bulk_run(spark, sf):
+    r, cell, _ = fixture(spark, sf)
+    found = search.bulk_guided_search(spark, r, Q5, Budget(rounds=6, target_similarity=2.0), cell, 0.3, chains=6)
+    rows = found.trace.orderBy("round").collect()
+    costs = [x["best_cost"] for x in rows]
+    best = found.best.first()
+    return facts(spark, **{"best never rises": costs == sorted(costs, reverse=True) and costs[-1] < costs[0], "penalties are given": rows[-1]["maxima"] > 0, "recomputed cost equal": score.with_cost(found.best.drop("cost"), Q5).first()["cost"] == best["cost"]})
 
 
 # Evolutionary steps.
@@ -404,6 +541,62 @@ def sea_one_generation(spark, sf):
     return facts(spark, **{"size constant": a.count() == P, "best never rises": best(a) <= best(pop), "same again": sorted(map(str, a.collect())) == sorted(map(str, b.collect()))})
 
 
+@register("sea_split_task", f"{HEAD}, {conflicts_sql('s0', 'c')}, {keep_sql(3)} SELECT sol_id, CAST(var AS INTEGER) AS var FROM keep")
+def sea_split_task(spark, sf):
+    """The kept sets of the in-task engine."""
+    from ..operators import task
+
+    r, _, seeds = fixture(spark, sf)
+    p = task.Problem(search.collected(r, Q5), Q5)
+    ids, sols = _positions(p, seeds)
+    kept = task.keep_set(p, p.tests(sols), 3)
+    return spark.createDataFrame([(i, v + 1) for i, row in zip(ids, kept, strict=True) for v in range(5) if row[v]], "sol_id long, var int")
+
+
+@register("sea_bulk_run", facts_sql("best never rises", "recomputed cost equal"))
+def sea_bulk_run(spark, sf):
+    r, cell, _ = fixture(spark, sf)
+    found = search.bulk_evolutionary_search(spark, r, Q5, 3, cell, 40, 3, 2)
+    costs = [x["best_cost"] for x in found.trace.orderBy("round").collect()]
+    return facts(spark, **{"best never rises": costs == sorted(costs, reverse=True) and costs[-1] < costs[0], "recomputed cost equal": score.with_cost(found.best.drop("cost"), Q5).first()["cost"] == found.best.first()["cost"]})
+
+
+# Distinct objects of one dataset.
+PAIRED = Uniform("supplier", 1, solutions=40.0, of=3)
+ALONE = chain(3, dataset_of=(0, 0, 0), distinct_objects=True)
+_DISTINCT = f"WITH {PAIRED.cte}, two AS (SELECT a.obj_id AS a, b.obj_id AS b FROM rects a JOIN rects b ON a.obj_id <> b.obj_id AND {OVERLAP.format(a='a', b='b')}), best AS (SELECT CASE WHEN EXISTS (SELECT 1 FROM two x JOIN two y ON y.a = x.b AND y.b <> x.a) THEN 0 WHEN EXISTS (SELECT 1 FROM two) THEN 1 ELSE 2 END AS cost)"
+
+for _name, _run in {
+    "self_join_ils": lambda s, r: search.local_search(s, r, ALONE, Budget(rounds=60), seeds=128),
+    "self_join_gils": lambda s, r: search.guided_local_search(s, r, ALONE, Budget(rounds=3000), lam=0.3, chains=4),
+    "self_join_sea": lambda s, r: search.evolutionary_search(s, r, ALONE, Budget(generations=30), population=256, plateaus=True),
+    "self_join_ibb": lambda s, r: search.branch_and_bound(s, r, ALONE),
+}.items():
+
+    def _alone(spark, sf, run=_run):
+        best = run(spark, PAIRED.rects(spark, sf)).best
+        ids = F.transform("assign", lambda a: a["obj_id"])
+        return best.groupBy().agg(F.min("cost").alias("cost"), F.bool_and(F.size(F.array_distinct(ids)) == 3).alias("distinct"))
+
+    register(_name, f"{_DISTINCT} SELECT CAST(cost AS INTEGER) AS cost, true AS distinct FROM best")(_alone)
+
+
+@register("self_join_bulk", facts_sql("seeds are distinct", "moves keep them so", "same as in a task"))
+def self_join_bulk(spark, sf):
+    from ..operators import task
+
+    r, cell = PAIRED.rects(spark, sf), PAIRED.cell(spark, sf)
+    seeds = search.settled(state.random_seeds(spark, r, ALONE, 30))
+    moved = search.settled(search.local_search_round(seeds, r, ALONE, cell))
+    ids = lambda d: {x["sol_id"]: list(x["o"]) for x in d.select("sol_id", F.transform("assign", lambda a: a["obj_id"]).alias("o")).collect()}
+    a, b = ids(seeds), ids(moved)
+    p = task.Problem(search.collected(r, ALONE), ALONE)
+    order, sols = _positions(p, seeds)
+    task.improve(p, sols, *p.conflicts(p.tests(sols)))
+    own = {i: [int(p.ids[v][o]) for v, o in enumerate(s)] for i, s in zip(order, sols, strict=True)}
+    return facts(spark, **{"seeds are distinct": all(len(set(x)) == 3 for x in a.values()), "moves keep them so": all(len(set(x)) == 3 for x in b.values()), "same as in a task": own == b})
+
+
 # Systematic search, on the five regions under five salts.
 TINY = Uniform("region", 5, "clique", 20.0)
 

@@ -10,7 +10,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators import joins, measures, score, search
+from ..operators import exact, joins, measures, score, search
 from ..operators.search import Budget
 from ..plans import estimate as E
 from ..query import Edge, QueryGraph, chain, clique
@@ -36,33 +36,86 @@ def union(parts: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-def compared(spark, rects, q: QueryGraph, runs: int = 4, rounds: int = 12, population: int = 256) -> list[tuple[str, search.SearchResult]]:
-    """The three heuristics under like budgets of work: each generation of the evolutionary search probes its population once."""
+ALGOS = ("ils", "gils", "sea")
+
+
+def compared(spark, sent, q: QueryGraph, runs: int = 2, rounds: int = 10, population: int = 256) -> list[tuple[str, search.SearchResult]]:
+    """The three heuristics under like budgets of work: each generation of the evolutionary search probes its population once,
+    and a chain of guided search makes as many single moves. Selection and schedule are scaled to the few generations."""
     return [
-        ("ils", search.local_search(spark, rects, q, Budget(rounds=rounds), runs=runs, seeds=population)),
-        ("gils", search.guided_local_search(spark, rects, q, Budget(rounds=rounds * 8), runs=runs)),
-        ("sea", search.evolutionary_search(spark, rects, q, Budget(generations=rounds), runs=runs, population=population, crossover_every=max(1, rounds // q.n))),
+        ("ils", search.local_search(spark, sent, q, Budget(rounds=rounds), runs=runs, seeds=population)),
+        ("gils", search.guided_local_search(spark, sent, q, Budget(rounds=rounds * population // 2), runs=runs)),
+        ("sea", search.evolutionary_search(spark, sent, q, Budget(generations=rounds), runs=runs, population=population, crossover_every=max(1, rounds // q.n), plateaus=True)),
     ]
 
 
-def by_size(spark, sf, kind: str, sizes: tuple[int, ...]) -> DataFrame:
-    out = []
+SIZES = (5, 10, 15, 20, 25)
+
+
+def shaped(kind: str, n: int) -> QueryGraph:
+    return chain(n) if kind == "chain" else clique(n)
+
+
+def by_size(spark, sf, kind: str, sizes: tuple[int, ...] = SIZES) -> DataFrame:
+    rows = []
     for n in sizes:
-        q = chain(n) if kind == "chain" else clique(n)
-        rects = Uniform("customer", n, kind).rects(spark, sf)
-        for name, found in compared(spark, rects, q):
-            out.append(measures.mean_best_similarity(found.best).select(F.lit(kind).alias("kind"), F.lit(n).alias("n"), F.lit(name).alias("algo"), F.round("mean_similarity", 6).alias("mean_similarity"), "runs"))
-    return union(out)
+        q = shaped(kind, n)
+        sent = search.send(spark, Uniform("orders", n, kind).rects(spark, sf), q)
+        for name, found in compared(spark, sent, q):
+            m = measures.mean_best_similarity(found.best).first()
+            rows.append((kind, n, name, round(m["mean_similarity"], 6), m["runs"]))
+        sent.unpersist()
+    return spark.createDataFrame(rows, "kind string, n int, algo string, mean_similarity double, runs long")
 
 
 @register("w1_similarity_vs_n_chain")
 def w1_chain(spark, sf):
-    return by_size(spark, sf, "chain", (5, 10, 15))
+    return by_size(spark, sf, "chain")
 
 
 @register("w1_similarity_vs_n_clique")
 def w1_clique(spark, sf):
-    return by_size(spark, sf, "clique", (5, 10))
+    return by_size(spark, sf, "clique")
+
+
+def dp_cte(sets: Uniform) -> str:
+    """The least cost of a chain over `sets`, as a scalar query."""
+    from .searches import dp_sql
+
+    return f"(WITH {sets.cte}, {dp_sql(sets.n)} SELECT CAST({sets.n - 1} - max(val) AS INTEGER) FROM b1)"
+
+
+def bounded_sql(cases: list[tuple[object, Uniform]], label: str) -> str:
+    return " UNION ALL ".join(f"SELECT {value!r} AS {label}, '{algo}' AS algo, {dp_cte(sets)} AS optimum_cost, true AS no_better, true AS beats_random" for value, sets in cases for algo in ALGOS)
+
+
+def bounded(spark, sf, cases: list[tuple[object, Uniform]], label: str, kind: str) -> DataFrame:
+    """Each heuristic's result against the optimum and against the best of as many random solutions as it starts from."""
+    rows = []
+    for value, sets in cases:
+        q, rects = chain(sets.n), search.settled(sets.rects(spark, sf))
+        optimum = exact.acyclic_optimum(rects, q, sets.cell(spark, sf)).first()["cost"]
+        size = sets.size(spark, sf)
+        luck = search.random_only(spark, rects, q, 256, sizes=dict.fromkeys(range(sets.n), size)).first()["cost"]
+        sent = search.send(spark, rects, q)
+        for name, found in compared(spark, sent, q, runs=1):
+            cost = found.best.first()["cost"]
+            rows.append((value, name, optimum, cost >= optimum, cost < luck))
+    return spark.createDataFrame(rows, f"{label} {kind}, algo string, optimum_cost int, no_better boolean, beats_random boolean")
+
+
+W1_CASES = [(n, Uniform("customer", n)) for n in (5, 10)]
+W3_CASES = [(sol, Uniform("customer", 6, solutions=sol)) for sol in (1.0, 100.0)]
+
+
+@register("w1_bounds", bounded_sql(W1_CASES, "n"))
+def w1_bounds(spark, sf):
+    return bounded(spark, sf, W1_CASES, "n", "int")
+
+
+@register("w3_bounds", " UNION ALL ".join(f"SELECT CAST({sol} AS DOUBLE) AS expected, '{a}' AS algo, {dp_cte(u)} AS optimum_cost, true AS no_better, true AS beats_random" for sol, u in W3_CASES for a in ALGOS))
+def w3_bounds(spark, sf):
+    return bounded(spark, sf, W3_CASES, "expected", "double")
 
 
 @register("w1_by_category")
@@ -73,45 +126,71 @@ def w1_by_category(spark, sf):
         df = table(spark, sf, name)
         per = df.count() // n
         rects = R.by_category(df, key, F.col(column), E.density_for("chain", n, per))
-        for algo, found in compared(spark, rects, chain(n), runs=2):
+        for algo, found in compared(spark, search.send(spark, rects, chain(n)), chain(n)):
             out.append(measures.mean_best_similarity(found.best).select(F.lit(name).alias("sets"), F.lit(n).alias("n"), F.lit(algo).alias("algo"), F.round("mean_similarity", 6).alias("mean_similarity")))
     return union(out)
 
 
-@register("w2_similarity_vs_time", facts_sql("a point for each grid time", "never falls", "converges within the trace"))
+_W2 = [(kind, a) for kind in ("chain", "clique") for a in ALGOS]
+
+
+@register("w2_similarity_vs_time", "SELECT kind, algo, true AS every_time, true AS never_falls, true AS gains, true AS converges FROM (VALUES " + ", ".join(f"('{k}', '{a}')" for k, a in _W2) + ") t(kind, algo)")
 def w2_similarity_vs_time(spark, sf):
-    q = chain(15)
-    rects = Uniform("customer", 15).rects(spark, sf)
-    found = search.local_search(spark, rects, q, Budget(rounds=20), runs=2, seeds=256)
-    grid = list(range(0, 60_000, 5_000))
-    at = measures.similarity_at(found.trace, grid).orderBy("run_id", "at_ms").collect()
-    last = found.trace.agg(F.max("elapsed_ms")).first()[0]
-    by_run = [[r["similarity"] or 0.0 for r in at if r["run_id"] == k] for k in (0, 1)]
-    point = measures.convergence_point(found.trace).agg(F.max("converged_ms")).first()[0]
-    return facts(spark, **{"a point for each grid time": len(at) == 2 * len(grid), "never falls": all(s == sorted(s) for s in by_run), "converges within the trace": point <= last})
+    """Fifteen variables, both shapes, three algorithms: similarity read at fixed times, gain over the start, convergence."""
+    rows, grid = [], list(range(0, 60_000, 5_000))
+    for kind in ("chain", "clique"):
+        q = shaped(kind, 15)
+        sent = search.send(spark, Uniform("orders", 15, kind).rects(spark, sf), q)
+        for algo, found in compared(spark, sent, q):
+            at = measures.similarity_at(found.trace, grid).orderBy("run_id", "at_ms").collect()
+            by_run = [[r["similarity"] or 0.0 for r in at if r["run_id"] == k] for k in (0, 1)]
+            ends = found.trace.agg(F.min("best_similarity").alias("a"), F.max("best_similarity").alias("b"), F.max("elapsed_ms").alias("ms")).first()
+            point = measures.convergence_point(found.trace).agg(F.max("converged_ms")).first()[0]
+            rows.append((kind, algo, len(at) == 2 * len(grid), all(s == sorted(s) for s in by_run), ends["b"] > ends["a"], point <= ends["ms"]))
+        sent.unpersist()
+    return spark.createDataFrame(rows, "kind string, algo string, every_time boolean, never_falls boolean, gains boolean, converges boolean")
 
 
 @register("w3_similarity_vs_sol")
 def w3_similarity_vs_sol(spark, sf):
-    out = []
-    for sol in (1.0, 100.0, 10_000.0):
-        rects = Uniform("customer", 10, "chain", sol).rects(spark, sf)
-        for name, found in compared(spark, rects, chain(10), runs=2):
-            out.append(measures.mean_best_similarity(found.best).select(F.lit(sol).alias("expected_solutions"), F.lit(name).alias("algo"), F.round("mean_similarity", 6).alias("mean_similarity")))
-    return union(out)
+    rows = []
+    for sol in (1.0, 10.0, 100.0, 1e3, 1e4, 1e5):
+        for kind in ("chain", "clique"):
+            q = shaped(kind, 15)
+            sent = search.send(spark, Uniform("orders", 15, kind, sol).rects(spark, sf), q)
+            for name, found in compared(spark, sent, q):
+                rows.append((kind, sol, name, round(measures.mean_best_similarity(found.best).first()["mean_similarity"], 6)))
+            sent.unpersist()
+    return spark.createDataFrame(rows, "kind string, expected_solutions double, algo string, mean_similarity double")
 
 
-PLANTED = Uniform("nation", 4, "clique")
+PLANTED = Uniform("supplier", 5, "clique")
 
 
-@register("w4_time_to_exact", "SELECT * FROM (VALUES ('ibb', 0), ('ils+ibb', 0), ('sea+ibb', 0)) t(algo, cost)")
+@register("w4_time_to_exact", "SELECT * FROM (VALUES ('ibb', 0, 3), ('ils+ibb', 0, 3), ('sea+ibb', 0, 3)) t(algo, cost, exact_runs)")
 def w4_time_to_exact(spark, sf):
-    """Planted cliques: each way has to end at an exact match; times are in bench.py."""
-    rects, q = R.planted(PLANTED.rects(spark, sf)), clique(4)
-    rows = [("ibb", search.branch_and_bound(spark, rects, q).best.first()["cost"])]
-    for first, more in (("ils", {}), ("sea", {"population": 128})):
-        rows.append((f"{first}+ibb", search.two_step(spark, rects, q, first, Budget(rounds=10, generations=5), **more).best.first()["cost"]))
-    return spark.createDataFrame(rows, "algo string, cost int")
+    """Planted cliques of five: each way has to end at an exact match in every run; times and shares are in bench.py."""
+    q = clique(5)
+    sent = search.send(spark, R.planted(PLANTED.rects(spark, sf)), q)
+    rows = []
+    for name, more in (("ibb", {}), ("ils", {}), ("sea", {"population": 128})):
+        costs = []
+        for seed in range(3):
+            found = search.branch_and_bound(spark, sent, q) if name == "ibb" else search.two_step(spark, sent, q, name, Budget(rounds=5, generations=4), seed=seed, **more)
+            costs.append(found.best.first()["cost"])
+        rows.append((name if name == "ibb" else f"{name}+ibb", max(costs), costs.count(0)))
+    return spark.createDataFrame(rows, "algo string, cost int, exact_runs int")
+
+
+@register("w4_second_step_share", facts_sql("a share of the runs", "speed-up against systematic search alone"))
+def w4_second_step_share(spark, sf):
+    """How many two-step runs need their second step, and nodes opened with and without a target."""
+    q = clique(5)
+    sent = search.send(spark, R.planted(PLANTED.rects(spark, sf)), q)
+    runs = union([search.two_step(spark, sent, q, "ils", Budget(rounds=r), seed=r, seeds=8).best for r in (0, 1, 8)])
+    share = measures.second_step_share(runs).first()["share"]
+    alone, led = (search.branch_and_bound(spark, sent, q, target).best.agg(F.max("nodes")).first()[0] for target in (None, 3))
+    return facts(spark, **{"a share of the runs": 0.0 <= share <= 1.0, "speed-up against systematic search alone": led <= alone})
 
 
 @register("w5_parameter_study")
@@ -135,14 +214,26 @@ def w5_parameter_study(spark, sf):
     return spark.createDataFrame(out, "parameter string, value double, similarity double")
 
 
-@register("w6_ablation", facts_sql("index at least as good as random re-binding", "mutation by index at least as good as random"))
+@register("w6_ablation", facts_sql("index better than random re-binding", "mutation by index better than random", "greedy crossover keeps more links"))
 def w6_ablation(spark, sf):
     """Equal numbers of rounds and rows with and without the index."""
     rects, q = Uniform("customer", 8).rects(spark, sf), chain(8)
+    import numpy as np
+
+    from ..operators import task
+
+    sent = search.send(spark, rects, q)
     mean = lambda f: f.best.agg(F.avg("similarity")).first()[0]
-    ils = [mean(search.local_search(spark, rects, q, Budget(rounds=12), runs=4, seeds=64, rebind=r)) for r in ("index", "random")]
-    sea = [mean(search.evolutionary_search(spark, rects, q, Budget(generations=8), runs=4, population=128, mutation=m)) for m in ("index", "random")]
-    return facts(spark, **{"index at least as good as random re-binding": ils[0] >= ils[1], "mutation by index at least as good as random": sea[0] >= sea[1]})
+    ils = [mean(search.local_search(spark, sent, q, Budget(rounds=12), runs=4, seeds=64, rebind=r)) for r in ("index", "random")]
+    sea = [mean(search.evolutionary_search(spark, sent, q, Budget(generations=8), runs=4, population=128, mutation=m)) for m in ("index", "random")]
+    # What a crossover of half the variables leaves satisfied, after a few generations have made something to lose.
+    p = task.Problem(sent.value, q)
+    x = task.Population(p, p.random(task.rng_for(0, 0, "x"), 200), task.rng_for(0, 0, "y"), E.default_params(E.problem_bits(p.sizes)), plateaus=True)
+    for g in range(5):
+        x.step(g)
+    mates = x.sols[np.roll(np.arange(200), 1)]
+    left = [p.tests(np.where(kept, x.sols, mates)).sum() for kept in (task.keep_set(p, x.ok, 4), np.tile(np.arange(8) < 4, (200, 1)))]
+    return facts(spark, **{"index better than random re-binding": ils[0] > ils[1], "mutation by index better than random": sea[0] > sea[1], "greedy crossover keeps more links": bool(left[0] > left[1])})
 
 
 ESTIMATED = Uniform("customer", 3, solutions=100.0)
@@ -155,7 +246,7 @@ def w7_estimates(spark, sf):
     return spark.createDataFrame([(n, round(E.expected_acyclic(R.collected_stats(rects), chain(3)), 4))], "actual long, expected double")
 
 
-@register("w8_worked_examples", facts_sql("three leaves", "leaf members", "kept set", "similarity of 3 violated in 5"))
+@register("w8_worked_examples", facts_sql("three leaves", "leaf members", "kept set", "similarity of 3 violated in 5", "worst variable", "costs 3 2 1", "a maximum with one edge left", "first node empty, second gives one, third left out"))
 def w8_worked_examples(spark, sf):
     from ..operators import index
     from .searches import sea_split_example
@@ -164,8 +255,38 @@ def w8_worked_examples(spark, sf):
     nodes = index.build_tree(R.from_rows(spark, boxes), 3)
     leaves = {tuple(sorted(r["m"])) for r in nodes.filter("level = 0").groupBy("parent_id").agg(F.collect_list("node_id").alias("m")).collect()}
     kept = [r["var"] for r in sea_split_example(spark, sf).orderBy("place").collect()]
+    from ..operators import single, task
+    from ..operators.tree import PackedTree
+    import numpy as np
+
+    # Four variables; edges 12, 13, 14, 23, 34, of which 14, 23 and 34 are violated at first. The fourth set has an object that
+    # meets the third window alone, the second one that meets both of its windows.
+    sets = {0: [(0, 0, 2, 2)], 1: [(1, 0, 1.5, 0.5), (1.2, 1.2, 3.2, 3.2)], 2: [(1.5, 1.9, 3, 3)], 3: [(9, 9, 10, 10), (2.8, 2.8, 4, 4)]}
+    figure = QueryGraph(4, (Edge(1, 2), Edge(1, 3), Edge(1, 4), Edge(2, 3), Edge(3, 4)))
+    steps, order = [], None
+    for index_kind in ("grid", "tree"):
+        p = task.Problem({k: (np.arange(len(b)), np.array(b, float)) for k, b in sets.items()}, figure, index=index_kind)
+        h = single.Holder(p, [0, 0, 0, 0])
+        order = order or h.worst_first()
+        costs = [h.cost]
+        while True:
+            moved = False
+            for v in h.worst_first():
+                obj, top = p.best_one(h.box, h.sol, v, h.sat[v])
+                if obj >= 0 and top > h.sat[v]:
+                    h.move(v, obj)
+                    moved = True
+                    break
+            if not moved:
+                break
+            costs.append(h.cost)
+        steps.append((costs, [k for k, ok in enumerate(h.ok) if not ok]))
+    # A node whose box meets both windows but whose objects meet none, one with an object that meets one, and one that can give no more.
+    entries = np.array([[0, 4, 1, 5], [4, 0, 5, 1], [6, 4, 7, 5], [6.2, 4.2, 7, 5], [8, 0, 9, 1], [8.2, 0.2, 9, 1]], float)
+    walk = PackedTree(entries, 2)
+    best, most, visited, pruned = walk.best_one([(0.2, 0.2, 0.8, 0.8), (6.5, 4.5, 8.5, 4.8)])
     sim = spark.range(1).select(score.similarity(F.lit(3), chain(6)).alias("s")).first()["s"]
-    return facts(spark, **{"three leaves": len(leaves) == 3, "leaf members": leaves == {(1, 2, 3), (4, 5, 6), (7, 8)}, "kept set": kept == [6, 4, 1], "similarity of 3 violated in 5": abs(sim - 0.4) < 1e-12})
+    return facts(spark, **{"three leaves": len(leaves) == 3, "leaf members": leaves == {(1, 2, 3), (4, 5, 6), (7, 8)}, "kept set": kept == [6, 4, 1], "similarity of 3 violated in 5": abs(sim - 0.4) < 1e-12, "worst variable": order[0] == 3, "costs 3 2 1": all(c == [3, 2, 1] for c, _ in steps), "a maximum with one edge left": all(left == [2] for _, left in steps), "first node empty, second gives one, third left out": (best, most) == (2, 1.0) and pruned >= 1 and visited >= 2})
 
 
 @register("w9_natural_sets", f"WITH rects AS ({R.natural_sql('orders', 0)} UNION ALL {R.natural_sql('events', 1)}) SELECT a.obj_id AS v1, b.obj_id AS v2 FROM (SELECT * FROM rects WHERE dataset = 0) a JOIN (SELECT * FROM rects WHERE dataset = 1) b ON {OVERLAP.format(a='a', b='b')}")
@@ -175,12 +296,13 @@ def w9_natural_sets(spark, sf):
     return joins.multiway_join(rects, chain(2), 0.02)
 
 
-@register("w9_natural_search", facts_sql("a result for each run"))
+@register("w9_natural_search", facts_sql("a result for each run", "exact matches are found where the join has them"))
 def w9_natural_search(spark, sf):
     q = QueryGraph(3, (Edge(1, 2), Edge(2, 3)), (0, 1, 0))
     rects = R.normalised(R.natural(spark, sf, "orders", 0)).unionByName(R.normalised(R.natural(spark, sf, "embeddings", 1)))
     found = search.local_search(spark, rects, q, Budget(rounds=10), runs=2, seeds=64)
-    return facts(spark, **{"a result for each run": found.best.count() == 2})
+    exists = joins.multiway_join(rects, q, 0.05).limit(1).count() == 1
+    return facts(spark, **{"a result for each run": found.best.count() == 2, "exact matches are found where the join has them": (found.best.agg(F.min("cost")).first()[0] == 0) == exists})
 
 
 CONFIG = QueryGraph(3, (Edge(1, 2, "near", (("eps", 0.03),)), Edge(2, 3)), (0, 0, 0), True)
@@ -216,12 +338,12 @@ def w12_init(spark, sf):
 
 # Measures over a trace made of the events: each user is a run, values are similarities in time.
 
-TRACE_SQL = "t AS (SELECT event_type AS algo, CAST(user_id AS INTEGER) AS run_id, epoch_us(ts) // 1000 AS elapsed_ms, event_id AS round, CAST(0 AS BIGINT) AS maxima, round(value / (1 + value), 6) AS best_similarity FROM events)"
+TRACE_SQL = "t AS (SELECT event_type AS algo, CAST(user_id AS INTEGER) AS run_id, epoch_us(ts) // 1000 AS elapsed_ms, event_id AS round, event_id AS maxima, round(value / (1 + value), 6) AS best_similarity FROM events)"
 
 
 def event_trace(spark, sf) -> DataFrame:
     e = table(spark, sf, "events")
-    return e.select(F.col("event_type").alias("algo"), F.col("user_id").cast("int").alias("run_id"), F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / 1000).alias("elapsed_ms"), F.col("event_id").alias("round"), F.lit(0).cast("long").alias("maxima"), F.round(F.col("value") / (1 + F.col("value")), 6).alias("best_similarity"))
+    return e.select(F.col("event_type").alias("algo"), F.col("user_id").cast("int").alias("run_id"), F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / 1000).alias("elapsed_ms"), F.col("event_id").alias("round"), F.col("event_id").alias("maxima"), F.round(F.col("value") / (1 + F.col("value")), 6).alias("best_similarity"))
 
 
 _W = "OVER (PARTITION BY algo, run_id ORDER BY elapsed_ms, round)"
@@ -247,9 +369,9 @@ def trace_as_of(spark, sf):
     return measures.similarity_at(event_trace(spark, sf), [1704499200000, 1705276800000, 1706140800000, 1767225600000])
 
 
-@register("maxima_visited", f"WITH {TRACE_SQL} SELECT algo, run_id, max(maxima) AS maxima FROM t GROUP BY ALL")
+@register("maxima_visited", f"WITH {TRACE_SQL} SELECT algo, run_id, max(maxima) AS maxima FROM t WHERE elapsed_ms <= 1705276800000 GROUP BY ALL")
 def maxima_visited(spark, sf):
-    return measures.maxima_visited(event_trace(spark, sf), 1 << 60)
+    return measures.maxima_visited(event_trace(spark, sf), 1705276800000)
 
 
 @register("time_to_target", f"WITH {TRACE_SQL}, e AS (SELECT algo, run_id, min(CASE WHEN best_similarity >= 0.98 - 1e-12 THEN elapsed_ms END) AS ms FROM t GROUP BY ALL) SELECT algo, round(avg(ms), 2) AS mean_ms, count(ms) AS reached, count(*) AS runs FROM e GROUP BY 1")
@@ -277,9 +399,9 @@ def perfect_rate(spark, sf):
     return measures.perfect_rate(order_results(spark, sf)).withColumn("perfect_rate", F.round("perfect_rate", 6))
 
 
-@register("gap_to_optimum", f"WITH {_BEST_SQL} SELECT algo, run_id, cost, CAST(cost - 0 AS INTEGER) AS gap FROM b")
+@register("gap_to_optimum", f"WITH {_BEST_SQL} SELECT algo, run_id, cost, CAST(cost - 2 AS INTEGER) AS gap FROM b WHERE cost >= 2")
 def gap_to_optimum(spark, sf):
-    return measures.gap_to_optimum(order_results(spark, sf), 0)
+    return measures.gap_to_optimum(order_results(spark, sf).filter("cost >= 2"), 2)
 
 
 @register("speedup", "WITH t AS (SELECT flag AS algo, avg(l_quantity) AS mean_ms FROM (SELECT l_returnflag AS flag, l_quantity FROM lineitem) GROUP BY 1) SELECT algo, round((SELECT mean_ms FROM t WHERE algo = 'A') / mean_ms, 6) AS speedup FROM t")
@@ -288,11 +410,54 @@ def speedup(spark, sf):
     return measures.speedup(t, "A").withColumn("speedup", F.round("speedup", 6))
 
 
-@register("effort", facts_sql("counters are positive"))
+@register("effort", facts_sql("probes are counted", "tree counts nodes", "tree leaves nodes out", "same results"))
 def effort(spark, sf):
+    """The same search through grid and tree: equal results, and what each had to look at."""
     rects = Uniform("customer", 5).rects(spark, sf)
-    e = measures.effort(search.local_search(spark, rects, chain(5), Budget(rounds=5), seeds=32).best).first()
-    return facts(spark, **{"counters are positive": e["probes"] > 0 and e["candidates"] >= 0 and e["maxima"] >= 0})
+    by = {i: search.local_search(spark, rects, chain(5), Budget(rounds=5, target_similarity=2.0), seeds=32, index=i).best for i in ("grid", "tree")}
+    e = {i: measures.effort(b).first() for i, b in by.items()}
+    return facts(spark, **{"probes are counted": e["grid"]["probes"] == e["tree"]["probes"] > 32, "tree counts nodes": e["tree"]["nodes"] > 0 == e["grid"]["nodes"], "tree leaves nodes out": e["tree"]["pruned"] > 0, "same results": by["grid"].first()["assign"] == by["tree"].first()["assign"]})
+
+
+@register("measures_on_traces", facts_sql("running best", "as of", "convergence", "time to target", "maxima", "mean and perfect"))
+def measures_on_traces(spark, sf):
+    """Every measure over real traces of the three algorithms, against plain recomputation."""
+    q = chain(8)
+    found = compared(spark, search.send(spark, Uniform("customer", 8).rects(spark, sf), q), q, rounds=6, population=64)
+    trace, best = search.settled(union([f.trace for _, f in found])), search.settled(union([f.best for _, f in found]))
+    rows = sorted(map(tuple, trace.select("algo", "run_id", "elapsed_ms", "round", "best_cost", "best_similarity", "maxima").collect()), key=lambda r: (r[0], r[1], r[2], r[3], -r[4]))
+    by: dict = {}
+    for r in rows:
+        by.setdefault(r[:2], []).append(r)
+    goal = sorted(r[5] for r in rows)[len(rows) // 2]
+    mid = sorted(r[2] for r in rows)[len(rows) // 2]
+    ran = {(r["algo"], r["run_id"], r["round"], r["best_cost"]): r["so_far"] for r in measures.running_best(trace).collect()}
+    at = {(r["algo"], r["run_id"]): r["similarity"] for r in measures.similarity_at(trace, [mid]).collect()}
+    point = {(r["algo"], r["run_id"]): r["converged_ms"] for r in measures.convergence_point(trace).collect()}
+    reach = {r["algo"]: (r["mean_ms"], r["reached"], r["runs"]) for r in measures.time_to_target(trace, goal).collect()}
+    seen = {(r["algo"], r["run_id"]): r["maxima"] for r in measures.maxima_visited(trace, mid).collect()}
+    mean = {r["algo"]: (r["mean_similarity"], r["runs"]) for r in measures.mean_best_similarity(best).collect()}
+    perfect = {r["algo"]: r["perfect_rate"] for r in measures.perfect_rate(best).collect()}
+    last = {(r["algo"], r["run_id"]): (r["similarity"], r["cost"]) for r in best.collect()}
+    first_at = {k: min((r[2] for r in v if r[5] >= goal - 1e-12), default=None) for k, v in by.items()}
+    close = lambda a, b: (a is None and b is None) or (a is not None and b is not None and abs(a - b) < 1e-9)
+    return facts(
+        spark,
+        **{
+            "running best": all(close(ran[(*k, r[3], r[4])], max(x[5] for x in v if x[2] <= r[2])) or r[2] == v[min(i + 1, len(v) - 1)][2] for k, v in by.items() for i, r in enumerate(v)),
+            "as of": all(close(at[k], max((r[5] for r in v if r[2] <= mid), default=None)) for k, v in by.items()),
+            "convergence": all(point[k] == min(r[2] for r in v if r[5] == max(x[5] for x in v)) for k, v in by.items()),
+            "time to target": all(reach[a][1:] == (sum(t is not None for k, t in first_at.items() if k[0] == a), 2) for a in ALGOS),
+            "maxima": all(seen.get(k) == max((r[6] for r in v if r[2] <= mid), default=None) for k, v in by.items()),
+            "mean and perfect": all(close(mean[a][0], sum(s for k, (s, _) in last.items() if k[0] == a) / 2) and close(perfect[a], sum(c == 0 for k, (_, c) in last.items() if k[0] == a) / 2) for a in ALGOS),
+        },
+    )
+
+
+@register("second_step_share", "WITH b AS (SELECT o_orderpriority AS algo, o_custkey % 3 = 0 AS second_step FROM orders) SELECT algo, round(avg(CASE WHEN second_step THEN 1.0 ELSE 0.0 END), 6) AS share, count(*) AS runs FROM b GROUP BY 1")
+def second_step_share(spark, sf):
+    o = table(spark, sf, "orders").select(F.col("o_orderpriority").alias("algo"), (F.pmod("o_custkey", F.lit(3)) == 0).alias("second_step"))
+    return measures.second_step_share(o).withColumn("share", F.round("share", 6))
 
 
 for _name, _how in (("cube", "CUBE"), ("rollup", "ROLLUP")):

@@ -133,6 +133,28 @@ PREDICATES = {
 }
 
 
+Sides = tuple[float, float, float, float]
+
+
+def holds_one(pred: str, a: Sides, b: Sides, params: dict[str, float] | None = None) -> bool:
+    """The leaf test between two rectangles given as plain numbers."""
+    apart = (max(a[0] - b[2], b[0] - a[2]), max(a[1] - b[3], b[1] - a[3]))
+    within = lambda x, y: x[0] >= y[0] and x[2] <= y[2] and x[1] >= y[1] and x[3] <= y[3]
+    if pred == "overlap":
+        return apart[0] <= 0 and apart[1] <= 0
+    if pred == "near":
+        dx, dy = max(apart[0], 0.0), max(apart[1], 0.0)
+        return dx * dx + dy * dy <= (params or {}).get("eps", 0.0) ** 2
+    if pred == "inside":
+        return within(a, b)
+    if pred == "contains":
+        return within(b, a)
+    if pred == "crosses":
+        return apart[0] <= 0 and apart[1] <= 0 and not within(a, b) and not within(b, a)
+    east, west, north, south = a[0] >= b[2], a[2] <= b[0], a[1] >= b[3], a[3] <= b[1]
+    return {"northeast": east and north, "southwest": west and south, "northwest": west and north, "southeast": east and south}[pred]
+
+
 def kd_overlap(a: Column, b: Column, lo: str = "lo", hi: str = "hi") -> Column:
     """Closed overlap of boxes with array sides, on all axes."""
     return F.forall(F.arrays_zip(a[lo].alias("al"), a[hi].alias("ah"), b[lo].alias("bl"), b[hi].alias("bh")), lambda x: (x["al"] <= x["bh"]) & (x["bl"] <= x["ah"]))

@@ -8,7 +8,10 @@ from pyspark.sql import functions as F
 
 
 class BestMatches:
-    """best_matches(TABLE(rects), query json, seconds): the best tuple found within the time, a row for each variable."""
+    """best_matches(TABLE(rects), query json, seconds): the best tuple found within the time, a row for each variable. One task
+    gathers the rows, so more than MOST are refused."""
+
+    MOST = 2_000_000
 
     def __init__(self) -> None:
         self.rows: list[tuple] = []
@@ -16,6 +19,8 @@ class BestMatches:
 
     def eval(self, row, query: str, seconds: float):
         self.query, self.seconds = query, float(seconds)
+        if len(self.rows) >= self.MOST:
+            raise ValueError(f"best_matches takes {self.MOST} rectangles at most; use the search functions")
         self.rows.append((row["dataset"], row["obj_id"], row["xl"], row["yl"], row["xu"], row["yu"]))
 
     def terminate(self):

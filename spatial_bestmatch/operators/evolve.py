@@ -36,7 +36,8 @@ def tournament(pop: DataFrame, p: int, opponents: int, seed: int, gen: int) -> D
 
 def by_weight(pop: DataFrame, kind: str, n_edges: int, seed: int, gen: int) -> DataFrame:
     """(run_id, sol_id, winner) by ranking, proportional or stochastic-remainder selection: intervals of a prefix sum, one a
-    member, and a drawn point for each place."""
+    member, and a drawn point for each place. The sum is cut into as many buckets as there are members, and a point meets
+    the intervals of its bucket alone."""
     w = Window.partitionBy("run_id").orderBy("cost", "sol_id")
     size = F.count("*").over(Window.partitionBy("run_id"))
     weight = (size - F.row_number().over(w) + 1) if kind == "ranking" else (F.lit(n_edges) - F.col("cost") + 1)
@@ -52,19 +53,29 @@ def by_weight(pop: DataFrame, kind: str, n_edges: int, seed: int, gen: int) -> D
         places = pop.select("run_id", "sol_id").join(sums, "run_id")
         point = draw(seed, F.col("run_id"), kind, gen, F.col("sol_id")) / F.lit(float(SCALE)) * F.col("rest_all")
         places = places.withColumn("point", point)
-        members = share.select("run_id", F.col("sol_id").alias("winner"), "lo", "hi", "rest_lo", "rest_hi")
-        sure = (F.col("sol_id") < F.col("sure_all")) & (F.col("sol_id") >= F.col("lo")) & (F.col("sol_id") < F.col("hi"))
-        drawn = (F.col("sol_id") >= F.col("sure_all")) & (F.col("point") >= F.col("rest_lo")) & (F.col("point") < F.col("rest_hi"))
-        found = places.join(members, "run_id").filter(sure | drawn)
+        # Places below the sum of whole shares are filled one by one, the others by drawn points.
+        whole = share.filter("sure > 0").select("run_id", F.col("sol_id").alias("winner"), F.explode(F.sequence(F.col("lo").cast("long"), F.col("hi").cast("long") - 1)).alias("sol_id"))
+        found = places.filter("sol_id < sure_all").join(whole, ["run_id", "sol_id"]).select("run_id", "sol_id", "winner")
+        found = found.unionByName(_drawn(places.filter("sol_id >= sure_all"), share, "rest_lo", "rest_hi", F.col("rest_all")))
     else:
         share = share.withColumn("hi", F.sum("weight").over(run)).withColumn("lo", F.col("hi") - F.col("weight"))
         sums = F.broadcast(share.groupBy("run_id").agg(F.sum("weight").alias("all")))
         point = draw(seed, F.col("run_id"), kind, gen, F.col("sol_id")) / F.lit(float(SCALE)) * F.col("all")
         places = pop.select("run_id", "sol_id").join(sums, "run_id").withColumn("point", point)
-        found = places.join(share.select("run_id", F.col("sol_id").alias("winner"), "lo", "hi"), "run_id").filter((F.col("point") >= F.col("lo")) & (F.col("point") < F.col("hi")))
+        found = _drawn(places, share, "lo", "hi", F.col("all"))
     return found.select("run_id", "sol_id", "winner")
 
 
+def _drawn(places: DataFrame, members: DataFrame, lo: str, hi: str, whole: Column) -> DataFrame:
+    """(run_id, sol_id, winner): for each place the member whose interval holds its point."""
+    total = places.groupBy("run_id").agg(F.first(whole).alias("whole"))
+    at = lambda c: F.floor(F.col(c) * F.col("size") / F.col("whole")).cast("long")
+    cut = members.select("run_id", F.col("sol_id").alias("winner"), lo, hi, "size").join(F.broadcast(total), "run_id").withColumn("bucket", F.explode(F.sequence(at(lo), at(hi))))
+    size = members.select("run_id", "size").distinct()
+    asked = places.select("run_id", "sol_id", "point").join(F.broadcast(total), "run_id").join(F.broadcast(size), "run_id").withColumn("bucket", at("point")).drop("whole", "size")
+    return asked.join(cut, ["run_id", "bucket"]).filter((F.col("point") >= F.col(lo)) & (F.col("point") < F.col(hi))).select("run_id", "sol_id", "winner")
+
+
 def replaced(pop: DataFrame, winners: DataFrame) -> DataFrame:
     """The population after selection."""
     src = pop.select("run_id", F.col("sol_id").alias("winner"), "assign")
@@ -112,26 +123,39 @@ def crossover(pop: DataFrame, q: QueryGraph, p: int, c: int, rate: float, seed:
     own = own.withColumn("mate", F.when(coin, partner))
     mates = pop.select("run_id", F.col("sol_id").alias("mate"), F.col("assign").alias("other"))
     mixed = F.zip_with("assign", "other", lambda a, b: F.when(F.array_contains(F.col("kept"), a["var"]), a).otherwise(b))
-    return own.join(mates, ["run_id", "mate"], "left").select("run_id", "sol_id", F.when(F.col("other").isNotNull(), mixed).otherwise(F.col("assign")).alias("assign"))
+    child = own.join(mates, ["run_id", "mate"], "left").withColumn("child", F.when(F.col("other").isNotNull(), mixed).otherwise(F.col("assign")))
+    fine = distinct_objects(F.col("child"), q)
+    return child.select("run_id", "sol_id", F.when(fine, F.col("child")).otherwise(F.col("assign")).alias("assign"))
+
+
+def distinct_objects(assign: Column, q: QueryGraph) -> Column:
+    """Whether no two variables share an object that the query wants distinct."""
+    out = F.lit(True)
+    if q.distinct_objects:
+        for v in range(1, q.n + 1):
+            for u in range(v + 1, q.n + 1):
+                if q.dataset(u) == q.dataset(v):
+                    out = out & (F.get(assign, F.lit(u - 1))["obj_id"] != F.get(assign, F.lit(v - 1))["obj_id"])
+    return out
 
 
-def mutation(pop: DataFrame, rects: DataFrame, q: QueryGraph, cell: float, rate: float, seed: int, gen: int, mode: str = "grid") -> DataFrame:
+def mutation(pop: DataFrame, rects: DataFrame, q: QueryGraph, cell: float, rate: float, seed: int, gen: int, mode: str = "grid", gridded: DataFrame | None = None) -> DataFrame:
     """With the given chance the worst variable gets its best object, if that is strictly better."""
     ranked = with_conflicts(pop.select("run_id", "sol_id", "assign"), q).withColumn("first", F.get("worst", F.lit(0)))
     chosen = ranked.filter((F.col("first.neg_vio") < 0) & (draw(seed, F.col("run_id"), "mutate", gen, F.col("sol_id")) < F.lit(int(rate * SCALE))))
     bound = chosen.select("run_id", "sol_id", F.col("first.var").alias("var"), F.col("first.sat").alias("sat"))
-    found = best_values(pop, rects, q, cell, mode, start_bound=bound)
+    found = best_values(pop, rects, q, cell, mode, start_bound=bound, gridded=gridded)
     item = F.struct(F.col("var"), F.col("obj_id"), *[F.col(s) for s in SIDES])
     both = pop.select("run_id", "sol_id", "assign").join(found.select("run_id", "sol_id", item.alias("new")), ["run_id", "sol_id"], "left")
     return both.select("run_id", "sol_id", F.transform("assign", lambda a: F.when(a["var"] == F.col("new.var"), F.col("new")).otherwise(a)).alias("assign"))
 
 
-def generation(pop: DataFrame, rects: DataFrame, q: QueryGraph, cell: float, p: int, opponents: int, seed: int, gen: int, crossover_every: int, crossover_rate: float = 0.6, mutation_rate: float = 1.0, kind: str = "greedy") -> DataFrame:
+def generation(pop: DataFrame, rects: DataFrame, q: QueryGraph, cell: float, p: int, opponents: int, seed: int, gen: int, crossover_every: int, crossover_rate: float = 0.6, mutation_rate: float = 1.0, kind: str = "greedy", gridded: DataFrame | None = None) -> DataFrame:
     """Evaluate, tournament, crossover, mutation."""
     scored = with_cost(pop.select("run_id", "sol_id", "assign"), q)
     chosen = replaced(scored, tournament(scored, p, opponents, seed, gen))
     mixed = crossover(chosen, q, p, crossover_point(gen, crossover_every, q.n), crossover_rate, seed, gen, kind)
-    return mutation(mixed, rects, q, cell, mutation_rate, seed, gen)
+    return mutation(mixed, rects, q, cell, mutation_rate, seed, gen, gridded=gridded)
 
 
 def crossover_schedule(spark, generations: int, every: int, n: int) -> DataFrame:

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from ..functions.predicates import PREDICATES, SIDES, box
 from ..plans.estimate import DatasetStats
 from ..query import Edge, QueryGraph
+from ..session import settled
 from .joins import directed, multiway_join, spatial_join
 
 #: Most tuples that brute force goes through.
@@ -37,7 +38,8 @@ def brute_force(rects: DataFrame, q: QueryGraph) -> DataFrame:
 
 def acyclic_optimum(rects: DataFrame, q: QueryGraph, cell: float) -> DataFrame:
     """One row: the most edges that a tuple can satisfy, and the cost. From the leaves up: the best below an object of v
-    through child u is the greater of the best of all u and one more than the best of the u that meet it."""
+    through child u is the greater of the best of all u and one more than the best of the u that meet it. Each variable's
+    table is written once, so the plan of one does not hold those below it."""
     if not q.is_acyclic or len(q.components) > 1:
         raise ValueError("a connected acyclic graph is needed")
 
@@ -53,7 +55,7 @@ def acyclic_optimum(rects: DataFrame, q: QueryGraph, cell: float) -> DataFrame:
             pairs = spatial_join(own, child, cell, pred, params).select(F.col("a_id").alias("obj_id"), "b_id")
             met = pairs.join(child.select(F.col("obj_id").alias("b_id"), F.col("value").alias("below")), "b_id").groupBy("obj_id").agg((F.max("below") + 1).alias("met"))
             own = own.join(met, "obj_id", "left").crossJoin(F.broadcast(top)).withColumn("value", F.col("value") + F.greatest(F.coalesce("met", F.lit(0)), "top")).drop("met", "top")
-        return own
+        return settled(own)
 
     best = below(1, None).agg(F.max("value").alias("satisfied"))
     return best.select(F.col("satisfied").cast("int").alias("satisfied"), (F.lit(len(q.edges)) - F.col("satisfied")).cast("int").alias("cost"))

@@ -27,13 +27,13 @@ def penalised(state: DataFrame, penalty: DataFrame, all_of_them: bool = False) -
     return penalty.unionByName(add).groupBy("run_id", "sol_id", "var", "obj_id").agg(F.sum("cnt").cast("int").alias("cnt"))
 
 
-def guided_round(state: DataFrame, penalty: DataFrame, rects: DataFrame, q: QueryGraph, cell: float, lam: float, mode: str = "grid") -> DataFrame:
+def guided_round(state: DataFrame, penalty: DataFrame, rects: DataFrame, q: QueryGraph, cell: float, lam: float, mode: str = "grid", gridded: DataFrame | None = None) -> DataFrame:
     """One move by effective worth: (run_id, sol_id, assign, moved). Variables are tried worst first by violations plus the
     weighted penalty of their assignment; a strictly greater worth is needed."""
     now = present_penalties(state, penalty)
     per = with_conflicts(state, q).select("run_id", "sol_id", F.explode("worst").alias("x")).select("run_id", "sol_id", "x.var", "x.sat", (-F.col("x.neg_vio")).alias("vio"))
     own = per.join(now.select("run_id", "sol_id", "var", "cnt"), ["run_id", "sol_id", "var"])
-    found = best_values(state, rects, q, cell, mode, penalty=penalty, lam=lam)
+    found = best_values(state, rects, q, cell, mode, penalty=penalty, lam=lam, gridded=gridded)
     better = found.join(own, ["run_id", "sol_id", "var"]).filter(F.col("score") > F.col("sat") - lam * F.col("cnt"))
     key = F.struct((-(F.col("vio") + lam * F.col("cnt"))).alias("k"), "sat", "var", "obj_id", *SIDES)
     pick = better.groupBy("run_id", "sol_id").agg(F.min(key).alias("pick"))

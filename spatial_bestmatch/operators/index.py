@@ -1,46 +1,50 @@
-"""Packed trees: bulk-loaded level by level, as a DataFrame of nodes."""
+"""Packed trees: bulk-loaded level by level, as a DataFrame of nodes; the same tree as `tree.PackedTree`."""
 
 from __future__ import annotations
 
-import math
-
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from ..functions.predicates import PREDICATES, SIDES, Box, box
+from ..session import settled
+from ..sources.rects import ranked
+from .tree import BITS
 
 NODE = ("level", "node_id", "parent_id", *SIDES, "n_entries")
 
 
-def _tiles(entries: DataFrame, fanout: int, n: int) -> DataFrame:
-    """parent_id for each entry: slabs by centre x, then runs of `fanout` by centre y. Slab bounds come from quantiles and
-    ranks run inside a slab, so no window spans the whole set."""
-    wide = fanout * max(1, math.ceil(math.sqrt(math.ceil(n / fanout))))  # entries of a slab
-    slabs = max(1, math.ceil(n / wide))
-    cx, cy = F.col("xl") + F.col("xu"), F.col("yl") + F.col("yu")
-    if slabs == 1:
-        placed = entries.withColumn("slab", F.lit(0))
-    else:
-        cuts = entries.select(cx.alias("c")).agg(F.percentile_approx("c", [k * wide / n for k in range(1, slabs)], 10000)).first()[0]
-        placed = entries.withColumn("slab", F.size(F.filter(F.array(*[F.lit(float(c)) for c in cuts]), lambda c: c < cx)))
-    rank = F.row_number().over(Window.partitionBy("slab").orderBy(cy, cx, "id"))
-    return placed.withColumn("parent_id", (F.col("slab") * F.lit(1 << 32) + F.floor((rank - 1) / fanout)).cast("long")).drop("slab")
+def curve(cx: Column, cy: Column) -> Column:
+    """Bits of both cell numbers in turn, from the lowest, those of y first."""
+    out = F.lit(0).cast("long")
+    for k in range(BITS):
+        for a, c in enumerate((cy, cx)):
+            out = out + F.shiftleft(F.shiftright(c, k).bitwiseAND(F.lit(1)), 2 * k + a)
+    return out
+
+
+def along_curve(rects: DataFrame) -> DataFrame:
+    """rects with `at`, the place along the curve of centres: places are dealt out range by range, no window spans the set."""
+    x, y = F.col("xl") + F.col("xu"), F.col("yl") + F.col("yu")
+    ends = rects.agg(F.min(x).alias("x0"), F.max(x).alias("x1"), F.min(y).alias("y0"), F.max(y).alias("y1"))
+    cell = lambda c, a: F.floor((c - F.col(f"{a}0")) / F.when(F.col(f"{a}1") > F.col(f"{a}0"), F.col(f"{a}1") - F.col(f"{a}0")).otherwise(1.0) * (2**BITS - 1)).cast("long")
+    keyed = rects.crossJoin(F.broadcast(ends)).withColumn("curve", curve(cell(x, "x"), cell(y, "y"))).drop("x0", "x1", "y0", "y1")  # one row
+    return ranked(keyed, [], ["curve", "obj_id"], "at").drop("curve")
 
 
 def build_tree(rects: DataFrame, fanout: int = 64) -> DataFrame:
-    """Nodes of one dataset's tree, leaves' objects at level 0: (level, node_id, parent_id, sides, n_entries)."""
-    entries = rects.select(F.col("obj_id").alias("id"), *SIDES, F.lit(1).alias("n"))
-    n, level, out = rects.count(), 0, None
+    """Nodes of one dataset's tree, its objects at level 0: (level, node_id, parent_id, sides, n_entries). A node's parent is its
+    own number along the curve over the fanout, so each level is one aggregation of the level below."""
+    entries = settled(along_curve(rects).select("at", F.col("obj_id").alias("id"), *SIDES, F.lit(1).alias("n")))
+    n, level, out = entries.count(), 0, None
     while True:
         top = n <= 1 and level > 0
-        placed = entries.withColumn("parent_id", F.lit(-1).cast("long")) if top else _tiles(entries, fanout, n)
-        own = placed.select(F.lit(level).alias("level"), F.col("id").alias("node_id"), "parent_id", *SIDES, F.col("n").cast("int").alias("n_entries"))
+        parent = F.lit(-1).cast("long") if top else F.floor(F.col("at") / fanout)
+        own = entries.select(F.lit(level).alias("level"), F.col("id").alias("node_id"), parent.alias("parent_id"), *SIDES, F.col("n").cast("int").alias("n_entries"))
         out = own if out is None else out.unionByName(own)
-        if top:
+        if top or not n:
             return out
-        entries = placed.groupBy(F.col("parent_id").alias("id")).agg(F.min("xl").alias("xl"), F.min("yl").alias("yl"), F.max("xu").alias("xu"), F.max("yu").alias("yu"), F.count("*").alias("n"))
-        n, level = entries.count(), level + 1
+        entries = settled(entries.groupBy(F.floor(F.col("at") / fanout).alias("at")).agg(F.min("xl").alias("xl"), F.min("yl").alias("yl"), F.max("xu").alias("xu"), F.max("yu").alias("yu"), F.count("*").alias("n")).withColumn("id", F.col("at")))
+        n, level = -(-n // fanout), level + 1
 
 
 def window_walk(nodes: DataFrame, window: tuple[float, float, float, float], pred: str = "overlap") -> DataFrame:

@@ -60,6 +60,11 @@ def gap_to_optimum(best: DataFrame, optimum_cost: int) -> DataFrame:
     return best.select("algo", "run_id", "cost", (F.col("cost") - optimum_cost).alias("gap"))
 
 
+def second_step_share(best: DataFrame) -> DataFrame:
+    """(algo, share, runs): how many two-step runs needed the systematic step."""
+    return best.groupBy("algo").agg(F.avg(F.col("second_step").cast("double")).alias("share"), F.count("*").alias("runs"))
+
+
 def effort(best: DataFrame) -> DataFrame:
-    """Hardware-free cost: probes, candidates, rounds, maxima."""
-    return best.groupBy("algo").agg(*[F.sum(c).alias(c) for c in ("probes", "candidates", "rounds", "maxima")])
+    """Hardware-free cost: probes, candidates, nodes visited and left out, rounds, maxima."""
+    return best.groupBy("algo").agg(*[F.sum(c).alias(c) for c in ("probes", "candidates", "nodes", "pruned", "rounds", "maxima")])

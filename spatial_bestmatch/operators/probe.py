@@ -14,7 +14,7 @@ from ..functions.predicates import PREDICATES, SIDES, box
 from ..query import QueryGraph
 from .joins import NESTED_LIMIT, directed, on_grid, reference_cell, spatial_join
 
-#: State rows up to which the window side is broadcast.
+#: Windows up to which their side is broadcast.
 BROADCAST_WINDOWS = 200_000
 KEYS = ("run_id", "sol_id", "var")
 
@@ -40,6 +40,19 @@ def windows(state: DataFrame, q: QueryGraph) -> DataFrame:
     return each.select("run_id", "sol_id", "x.var", "x.of", "x.dataset", "x.kind", at["obj_id"].alias("w_obj"), *[at[s].alias(f"w_{s}") for s in SIDES])
 
 
+def taken(state: DataFrame, q: QueryGraph) -> DataFrame:
+    """(run_id, sol_id, var, obj_id): objects that a query of distinct objects bars from a variable."""
+    pairs = F.array(*[F.struct(F.lit(v).alias("var"), F.lit(u).alias("of")) for v in range(1, q.n + 1) for u in range(1, q.n + 1) if u != v and q.dataset(u) == q.dataset(v)])
+    each = state.select("run_id", "sol_id", "assign", F.explode(pairs).alias("x"))
+    return each.select("run_id", "sol_id", "x.var", F.get("assign", F.col("x.of") - 1)["obj_id"].alias("obj_id")).distinct()
+
+
+def few_windows(state: DataFrame, q: QueryGraph) -> bool:
+    """Whether a state's windows may be broadcast, by counting them."""
+    most = BROADCAST_WINDOWS // max(1, 2 * len(q.edges))
+    return state.limit(most + 1).count() <= most
+
+
 def window_kinds(q: QueryGraph) -> list[tuple[str, tuple[tuple[str, float], ...]]]:
     out = []
     for e in q.edges:
@@ -90,16 +103,19 @@ def overlap_lists(rects: DataFrame, q: QueryGraph, cell: float) -> DataFrame:
     return out
 
 
-def best_values(state: DataFrame, rects: DataFrame, q: QueryGraph, cell: float | None = None, mode: str = "grid", start_bound: DataFrame | None = None, penalty: DataFrame | None = None, lam: float = 0.0, small: bool = True, gridded: DataFrame | None = None, lists: DataFrame | None = None) -> DataFrame:
+def best_values(state: DataFrame, rects: DataFrame, q: QueryGraph, cell: float | None = None, mode: str = "grid", start_bound: DataFrame | None = None, penalty: DataFrame | None = None, lam: float = 0.0, small: bool | None = None, gridded: DataFrame | None = None, lists: DataFrame | None = None) -> DataFrame:
     """(run_id, sol_id, var, obj_id, sides, n_conditions[, penalty, score]): for each pair the object that meets most windows,
     the least id among equals. With `start_bound` (run_id, sol_id, var, sat) only strictly better ones. With `penalty`
-    objects are ranked by conditions less lambda times their penalty."""
+    objects are ranked by conditions less lambda times their penalty. The windows are broadcast where `small` says so or, for
+    None, where they are counted to be few."""
     wins = windows(state, q)
     if mode == "overlaps":
         met = wins.join(lists, ["var", "of", "w_obj"]).select(*KEYS, "obj_id", *SIDES)
     else:
-        met = met_windows(wins, rects, q, cell, mode, small, gridded)
+        met = met_windows(wins, rects, q, cell, mode, few_windows(state, q) if small is None and mode == "grid" else bool(small), gridded)
     counted = met.groupBy(*KEYS, "obj_id", *SIDES).agg(F.count("*").cast("int").alias("n_conditions"))
+    if q.distinct_objects and len(set(q.dataset_of)) < q.n:
+        counted = counted.join(taken(state, q), [*KEYS, "obj_id"], "left_anti")
     if start_bound is not None:
         counted = counted.join(start_bound, list(KEYS)).filter(F.col("n_conditions") > F.col("sat")).drop("sat")
     value = F.col("n_conditions").cast("double")

@@ -18,15 +18,35 @@ def domain_sizes(rects: DataFrame) -> dict[int, int]:
 
 
 def random_seeds(spark: SparkSession, rects: DataFrame, q: QueryGraph, m: int, seed: int = 0, runs: int = 1, sizes: dict[int, int] | None = None, first: int = 0) -> DataFrame:
-    """m random solutions for each run: every variable gets the object at a drawn position of its dataset."""
+    """m random solutions for each run: every variable gets the object at a drawn position of its dataset. For distinct
+    objects, the k-th variable of a dataset draws among the positions that the ones before it have left."""
     sizes = sizes or domain_sizes(rects)
     sols = spark.range(runs * m).select(F.floor(F.col("id") / m).cast("int").alias("run_id"), (F.pmod("id", F.lit(m)) + first).cast("long").alias("sol_id"))
     variables = F.array(*[F.struct(F.lit(v).alias("var"), F.lit(q.dataset(v)).alias("dataset"), F.lit(sizes[q.dataset(v)]).cast("long").alias("n")) for v in range(1, q.n + 1)])
+    if q.distinct_objects and len(set(q.dataset_of)) < q.n:
+        return assembled(_distinct(sols, q, seed, sizes).join(rects.select("dataset", "pos", "obj_id", *SIDES), ["dataset", "pos"]))
     drawn = sols.withColumn("x", F.explode(variables)).select("run_id", "sol_id", "x.*")
     drawn = drawn.withColumn("pos", F.pmod(draw(seed, F.col("run_id"), "seed", F.col("sol_id"), F.col("var")), F.col("n"))).drop("n")
     return assembled(drawn.join(rects.select("dataset", "pos", "obj_id", *SIDES), ["dataset", "pos"]))
 
 
+def _distinct(sols: DataFrame, q: QueryGraph, seed: int, sizes: dict[int, int]) -> DataFrame:
+    """(run_id, sol_id, var, dataset, pos): positions without repeats in a dataset."""
+    out, before = sols, {}
+    for v in range(1, q.n + 1):
+        d = q.dataset(v)
+        own = before.setdefault(d, [])
+        if len(own) >= sizes[d]:
+            raise ValueError("a dataset has fewer objects than variables that need distinct ones")
+        pos = F.pmod(draw(seed, F.col("run_id"), "seed", F.col("sol_id"), F.lit(v)), F.lit(sizes[d] - len(own)))
+        if own:  # step over each position taken, from the lowest
+            pos = F.aggregate(F.array_sort(F.array(*own)), pos, lambda at, x: F.when(x <= at, at + 1).otherwise(at))
+        out = out.withColumn(f"p{v}", pos)
+        own.append(F.col(f"p{v}"))
+    each = F.array(*[F.struct(F.lit(v).alias("var"), F.lit(q.dataset(v)).alias("dataset"), F.col(f"p{v}").alias("pos")) for v in range(1, q.n + 1)])
+    return out.select("run_id", "sol_id", F.explode(each).alias("x")).select("run_id", "sol_id", "x.*")
+
+
 def assembled(bound: DataFrame) -> DataFrame:
     """From rows (run_id, sol_id, var, obj_id, sides) to one row a solution."""
     item = F.struct(F.col("var").cast("int").alias("var"), F.col("obj_id").cast("long").alias("obj_id"), *SIDES)

@@ -1,8 +1,10 @@
-"""The searches inside one task, over a broadcast index, vectorised over many solutions at once.
+"""The searches inside one task, vectorised over many solutions at once.
 
-A `Problem` holds each dataset's rectangles with a grid in compressed rows. One probe call answers for all rows of a batch:
-windows are expanded to cells and cells to members with repeats, pairs are tested together, counted by sorting and reduced
-to the best object for each row. So restarts, chains and populations advance in lockstep with a fixed number of NumPy calls.
+A `Problem` holds each dataset's rectangles with a grid in compressed rows, a packed tree, or both. One probe call answers
+for all rows of a batch: through the grid, windows are expanded to cells and cells to members with repeats, pairs are
+tested together, counted by sorting and reduced to the best object for each row; through the tree, all rows walk in step. So
+restarts and populations advance in lockstep with a fixed number of NumPy calls. Searches that hold one solution are in
+`single`.
 """
 
 from __future__ import annotations
@@ -10,15 +12,16 @@ from __future__ import annotations
 import hashlib
 import itertools
 import time
-from collections.abc import Callable, Iterator
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 import numpy as np
 
-from ..functions.predicates import PREDICATES, of_array
+from ..functions.predicates import PREDICATES, holds_one, of_array
 from ..plans.estimate import Parameters, default_params, problem_bits
 from ..query import QueryGraph
 from .joins import directed
+from .tree import PackedTree
 
 
 @dataclass(frozen=True)
@@ -38,24 +41,42 @@ class Budget:
 
 @dataclass
 class Trace:
-    """Best so far by time; the clock starts with the search."""
+    """Best so far by time; the clock starts with the search. `keep` solutions are kept, the least cost first."""
 
     budget: Budget
     n_edges: int
+    keep: int = 1
     rows: list[tuple[int, int, int, int]] = field(default_factory=list)  # ms, round, maxima, best cost
     best_cost: int = 1 << 30
     best: np.ndarray | None = None
+    kept: dict[tuple[int, ...], int] = field(default_factory=dict)
     maxima: int = 0
     probes: int = 0
     candidates: int = 0
+    nodes: int = 0
+    pruned: int = 0
+    forwarded: int = 0
     began: float = field(default_factory=time.monotonic)
 
     def see(self, sols: np.ndarray, costs: np.ndarray, round_: int) -> None:
-        if len(costs):
-            k = int(costs.argmin())
-            if costs[k] < self.best_cost:
-                self.best_cost, self.best = int(costs[k]), sols[k].copy()
-                self.rows.append((round((time.monotonic() - self.began) * 1000), round_, self.maxima, self.best_cost))
+        if not len(costs):
+            return
+        k = int(costs.argmin())
+        if costs[k] < self.best_cost:
+            self.best_cost, self.best = int(costs[k]), np.array(sols[k])
+            self.rows.append((round((time.monotonic() - self.began) * 1000), round_, self.maxima, self.best_cost))
+        if self.keep > 1:
+            worst = max(self.kept.values()) if len(self.kept) >= self.keep else 1 << 30
+            for i in np.flatnonzero(costs < worst)[np.argsort(costs[costs < worst], kind="stable")][: self.keep]:
+                self.kept[tuple(map(int, sols[i]))] = int(costs[i])
+            self.kept = dict(sorted(self.kept.items(), key=lambda x: (x[1], x[0]))[: self.keep])
+
+    @property
+    def solutions(self) -> list[tuple[tuple[int, ...], int]]:
+        """The kept solutions with their costs."""
+        if self.keep > 1:
+            return list(self.kept.items())
+        return [] if self.best is None else [(tuple(map(int, self.best)), self.best_cost)]
 
     @property
     def similarity(self) -> float:
@@ -84,6 +105,8 @@ class GridIndex:
         order = np.argsort(cells, kind="stable")
         self.members = owner[order]
         self.first = np.searchsorted(cells[order], np.arange(self.side**2 + 1))
+        self.flat = memoryview(np.ascontiguousarray(rects, float).reshape(-1))
+        self.starts, self.listed = memoryview(self.first.astype(np.int64)), memoryview(self.members.astype(np.int64))
 
     def _axis(self, v: np.ndarray, origin: float) -> np.ndarray:
         return np.clip(np.floor((v - origin) / self.cell), 0, self.side - 1).astype(np.int64)
@@ -111,11 +134,30 @@ class GridIndex:
         return owner[at[once]], obj[once]
 
 
+    def near_one(self, window: tuple[float, float, float, float]) -> list[int]:
+        """Objects that overlap one window, each once. The cells of a column lie one after another."""
+        a, b, c, d = window
+        last, cell, flat = self.side - 1, self.cell, self.flat
+        i0, i1 = (min(max(int((x - self.x0) // cell), 0), last) for x in (a, c))
+        j0, j1 = (min(max(int((y - self.y0) // cell), 0), last) for y in (b, d))
+        out = []
+        for i in range(i0, i1 + 1):
+            at = i * self.side
+            for o in self.listed[self.starts[at + j0] : self.starts[at + j1 + 1]].tolist():
+                k = 4 * o
+                if flat[k] <= c and a <= flat[k + 2] and flat[k + 1] <= d and b <= flat[k + 3]:
+                    out.append(o)
+        return list(dict.fromkeys(out))
+
+
 class Problem:
-    """data: dataset -> (ids sorted, rects n x 4)."""
+    """data: dataset -> (ids sorted, rects n x 4). `index` ('grid' or 'tree') answers probes; directions always go through a
+    tree. A query of distinct objects binds no object of a dataset to two of its variables."""
 
-    def __init__(self, data: dict[int, tuple[np.ndarray, np.ndarray]], q: QueryGraph, cell: float | None = None):
-        self.q, self.n = q, q.n
+    def __init__(self, data: dict[int, tuple[np.ndarray, np.ndarray]], q: QueryGraph, cell: float | None = None, index: str = "grid"):
+        if index not in ("grid", "tree"):
+            raise ValueError(index)
+        self.q, self.n, self.index = q, q.n, index
         self.ids = [data[q.dataset(v)][0] for v in range(1, q.n + 1)]
         self.rects = [data[q.dataset(v)][1] for v in range(1, q.n + 1)]
         if any(len(r) == 0 for r in self.rects):
@@ -124,14 +166,79 @@ class Problem:
         if cell is None:
             widest = max(float((r[:, 2:] - r[:, :2]).mean()) for r in self.rects)
             cell = max(widest, (2.0 / self.sizes.max()) ** 0.5)
-        made = {d: GridIndex(data[d][1], cell) for d in set(q.dataset_of)}
-        self.grids = [made[d] for d in q.dataset_of]
+        self.cell, self._data = cell, data
+        self._grids: dict[int, GridIndex] = {}
+        self._trees: dict[int, PackedTree] = {}
         self.edges = [(e.i - 1, e.j - 1, e) for e in q.edges]
         self.near = [[(e.other(v + 1) - 1, *directed(e, v + 1)) for e in q.incident(v + 1)] for v in range(q.n)]
+        self.incident = [[k for k, e in enumerate(q.edges) if v + 1 in (e.i, e.j)] for v in range(q.n)]
+        self.local = [all(PREDICATES[pred].local for _, pred, _ in own) for own in self.near]
+        self.rivals = [[u for u in range(q.n) if u != v and q.distinct_objects and q.dataset_of[u] == q.dataset_of[v]] for v in range(q.n)]
+        for v in range(q.n):
+            if len(self.rivals[v]) >= self.sizes[v]:
+                raise ValueError("a dataset has fewer objects than variables that need distinct ones")
+        self.flat = [memoryview(np.ascontiguousarray(r, float).reshape(-1)) for r in self.rects]
         self.trace: Trace | None = None
 
+    def grid(self, v: int) -> GridIndex:
+        d = self.q.dataset_of[v]
+        if d not in self._grids:
+            self._grids[d] = GridIndex(self._data[d][1], self.cell)
+        return self._grids[d]
+
+    def tree(self, v: int) -> PackedTree:
+        d = self.q.dataset_of[v]
+        if d not in self._trees:
+            self._trees[d] = PackedTree(self._data[d][1])
+        return self._trees[d]
+
     def random(self, rng: np.random.Generator, m: int) -> np.ndarray:
-        return (rng.random((m, self.n)) * self.sizes).astype(np.int64)
+        sols = (rng.random((m, self.n)) * self.sizes).astype(np.int64)
+        while (clash := self.clashing(sols)).any():
+            sols[clash] = (rng.random((int(clash.sum()), self.n)) * self.sizes).astype(np.int64)
+        return sols
+
+    def clashing(self, sols: np.ndarray) -> np.ndarray:
+        """Rows in which two variables share an object that they may not share."""
+        out = np.zeros(len(sols), bool)
+        for v, rivals in enumerate(self.rivals):
+            for u in rivals:
+                if u > v:
+                    out |= sols[:, u] == sols[:, v]
+        return out
+
+    def free(self, sols: np.ndarray, v: int, row: np.ndarray, obj: np.ndarray) -> np.ndarray:
+        """Which objects of v no rival of v holds in their row."""
+        ok = np.ones(len(obj), bool)
+        for u in self.rivals[v]:
+            ok &= sols[row, u] != obj
+        return ok
+
+    def box(self, v: int, obj: int) -> tuple[float, float, float, float]:
+        return tuple(self.flat[v][4 * obj : 4 * obj + 4].tolist())
+
+    def masks(self, boxes: list, v: int, bound: list[bool] | None = None) -> dict[int, int]:
+        """Objects of v that meet a window at all, for one solution's boxes: a bit for each of near[v] that is met. With
+        `bound`, only windows of these variables."""
+        out: dict[int, int] = {}
+        index = self.grid(v) if self.index == "grid" else self.tree(v)
+        for k, (u, pred, params) in enumerate(self.near[v]):
+            if bound is not None and not bound[u]:
+                continue
+            w, bit = boxes[u], 1 << k
+            if PREDICATES[pred].local:
+                reach = PREDICATES[pred].reach(params)
+                found = index.near_one((w[0] - reach, w[1] - reach, w[2] + reach, w[3] + reach) if reach else w)
+                if pred != "overlap":
+                    found = [o for o in found if holds_one(pred, self.box(v, o), w, params)]
+            else:
+                found = self.tree(v).meeting(np.array([w]), PREDICATES[pred], params)[1].tolist()
+            for o in found:
+                out[o] = out.get(o, 0) | bit
+        if self.trace is not None:
+            self.trace.probes += 1
+            self.trace.candidates += len(out)
+        return out
 
     def boxes(self, sols: np.ndarray, v: int) -> np.ndarray:
         return self.rects[v][sols[:, v]]
@@ -153,30 +260,42 @@ class Problem:
     def costs(self, sols: np.ndarray) -> np.ndarray:
         return (~self.tests(sols)).sum(1)
 
-    def counted(self, sols: np.ndarray, v: int, others: list[tuple[int, str, dict]] | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(row, object, conditions met) of all objects of v that meet a window at all."""
+    def counted(self, sols: np.ndarray, v: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(row, object, conditions met) of all objects of v that meet a window at all and that no rival holds."""
         n, keys = self.sizes[v], []
-        for u, pred, params in self.near[v] if others is None else others:
+        for u, pred, params in self.near[v]:
             w = self.boxes(sols, u)
             p = PREDICATES[pred]
-            if p.local:
+            if p.local and self.index == "grid":
                 reach = p.reach(params)
-                row, obj = self.grids[v].meeting(w + np.array([-reach, -reach, reach, reach]) if reach else w)
+                row, obj = self.grid(v).meeting(w + np.array([-reach, -reach, reach, reach]) if reach else w)
                 if pred != "overlap":
                     keep = p.holds(of_array(self.rects[v][obj]), of_array(w[row]), params)
                     row, obj = row[keep], obj[keep]
             else:
-                row, obj = np.nonzero(p.holds(of_array(self.rects[v][None, :, :]), of_array(w[:, None, :]), params))
+                row, obj = self.tree(v).meeting(w, p, params)
             keys.append(row * n + obj)
         key, count = np.unique(np.concatenate(keys) if keys else np.zeros(0, np.int64), return_counts=True)
+        if self.rivals[v]:
+            ok = self.free(sols, v, key // n, key % n)
+            key, count = key[ok], count[ok]
         if self.trace is not None:
             self.trace.probes += len(sols)
             self.trace.candidates += len(key)
         return key // n, key % n, count
 
-    def best(self, sols: np.ndarray, v: int, worth: Callable[[np.ndarray, np.ndarray], np.ndarray] | None = None, rng: np.random.Generator | None = None) -> tuple[np.ndarray, np.ndarray]:
+    def best(self, sols: np.ndarray, v: int, worth: Callable[[np.ndarray, np.ndarray], np.ndarray] | None = None, rng: np.random.Generator | None = None, more_than: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
         """For each row the best object (-1: none meets a window) and its worth: conditions met, less worth(row, object). Of
-        equal ones the least position, or with `rng` any."""
+        equal ones the least position, or with `rng` any. Objects at `more_than` or below need not be found."""
+        if self.near[v] and (self.index == "tree" or not self.local[v]):
+            wins = [(PREDICATES[pred], params, self.boxes(sols, u)) for u, pred, params in self.near[v]]
+            allowed = (lambda row, obj: self.free(sols, v, row, obj)) if self.rivals[v] else None
+            best, top, visited, pruned = self.tree(v).best(wins, more_than, worth, allowed, rng)
+            if self.trace is not None:
+                self.trace.probes += len(sols)
+                self.trace.nodes += visited
+                self.trace.pruned += pruned
+            return best, top
         row, obj, count = self.counted(sols, v)
         value = count.astype(float) if worth is None else count - worth(row, obj)
         best, top = np.full(len(sols), -1), np.full(len(sols), -np.inf)
@@ -192,6 +311,20 @@ class Problem:
                 best[row[won]] = obj[won]
         return best, top
 
+    def best_one(self, boxes: list, sol: list[int], v: int, more_than: float = 0.0) -> tuple[int, float]:
+        """The same for one solution: through the tree a walk, through the grid a count."""
+        taken = [sol[u] for u in self.rivals[v]]
+        if self.index == "tree" and all(pred == "overlap" for _, pred, _ in self.near[v]):
+            best, top, visited, pruned = self.tree(v).best_one([boxes[u] for u, _, _ in self.near[v]], more_than, taken)
+            if self.trace is not None:
+                self.trace.probes += 1
+                self.trace.nodes += visited
+                self.trace.pruned += pruned
+            return best, top
+        found = {o: m.bit_count() for o, m in self.masks(boxes, v).items() if o not in taken}
+        best = min(found, key=lambda o: (-found[o], o), default=-1)
+        return (best, float(found[best])) if best >= 0 and found[best] > more_than else (-1, float(more_than))
+
 
 def rng_for(seed: int, run: int, purpose: str) -> np.random.Generator:
     return np.random.default_rng(int(hashlib.md5(f"{seed}:{run}:{purpose}".encode()).hexdigest()[:15], 16))
@@ -213,18 +346,18 @@ def improve(p: Problem, sols: np.ndarray, sat: np.ndarray, vio: np.ndarray, fall
             break
         for v in np.unique(v_of[live]):
             rows = np.flatnonzero(live & (v_of == v))
-            best, top = p.best(sols[rows], v)
+            best, top = p.best(sols[rows], v, more_than=sat[rows, v].astype(float))
             better = top > sat[rows, v]
             sols[rows[better], v] = best[better]
             moved[rows[better]] = True
     return moved
 
 
-def local_search(p: Problem, budget: Budget, seed: int = 0, run: int = 0, seeds: int = 256, fallback: bool = True, rebind: str = "index", start: np.ndarray | None = None, on_maxima: Callable[[np.ndarray, np.ndarray], None] | None = None) -> Trace:
+def local_search(p: Problem, budget: Budget, seed: int = 0, run: int = 0, seeds: int = 256, fallback: bool = True, rebind: str = "index", start: np.ndarray | None = None, on_maxima: Callable[[np.ndarray, np.ndarray], None] | None = None, keep: int = 1) -> Trace:
     """Restarts in lockstep: every row climbs to its local maximum and is then replaced by a new random solution.
     rebind='random' tries one random object for the worst variable instead of the index; a row then counts as stuck after
     `2 n` failed tries in a row."""
-    rng, t = rng_for(seed, run, "local"), Trace(budget, len(p.edges))
+    rng, t = rng_for(seed, run, "local"), Trace(budget, len(p.edges), keep)
     p.trace = t
     sols = p.random(rng, seeds) if start is None else start.copy()
     stuck, round_ = np.zeros(len(sols), int), 0
@@ -238,7 +371,7 @@ def local_search(p: Problem, budget: Budget, seed: int = 0, run: int = 0, seeds:
             v = worst_first(sat, vio)[:, 0] if round_ % 2 == 0 else rng.integers(0, p.n, len(sols))
             trial = sols.copy()
             trial[np.arange(len(sols)), v] = (rng.random(len(sols)) * p.sizes[v]).astype(int)
-            better = p.costs(trial) < (~ok).sum(1)
+            better = (p.costs(trial) < (~ok).sum(1)) & ~p.clashing(trial)
             sols[better] = trial[better]
             stuck = np.where(better, 0, stuck + 1)
             done = stuck >= 2 * p.n
@@ -253,73 +386,6 @@ def local_search(p: Problem, budget: Budget, seed: int = 0, run: int = 0, seeds:
         round_ += 1
 
 
-class Penalties:
-    """(chain, variable, object) -> count; dense for small problems, a table by key otherwise."""
-
-    def __init__(self, p: Problem, chains: int, memory: str):
-        self.p, self.dense = p, memory == "dense"
-        self.cells = np.zeros((chains, p.n, int(p.sizes.max())), np.int32) if self.dense else {}
-
-    def get(self, chain: np.ndarray, v: int | np.ndarray, obj: np.ndarray) -> np.ndarray:
-        if self.dense:
-            return self.cells[chain, v, obj]
-        v = np.broadcast_to(v, np.shape(obj))
-        return np.array([self.cells.get(k, 0) for k in zip(np.broadcast_to(chain, np.shape(obj)).ravel().tolist(), v.ravel().tolist(), obj.ravel().tolist(), strict=True)], int).reshape(np.shape(obj))
-
-    def put(self, chain: int, v: int, obj: int, value: int) -> None:
-        if self.dense:
-            self.cells[chain, v, obj] = value
-        else:
-            self.cells[(chain, v, obj)] = value
-
-
-def guided_search(p: Problem, budget: Budget, lam: float | None = None, seed: int = 0, run: int = 0, chains: int = 1, memory: str = "hash", penalise: str = "min", worst_by: str = "effective", fast_forward: bool = True, start: np.ndarray | None = None) -> Trace:
-    """One seed for each chain. Moves lower the effective cost; at a local maximum the assignments with the least penalty
-    get one more. With fast_forward the rounds in which a stuck solution only gathers penalties are added in one go."""
-    lam = default_params(problem_bits(p.sizes)).lam if lam is None else lam
-    rng, t = rng_for(seed, run, "guided"), Trace(budget, len(p.edges))
-    p.trace = t
-    sols = p.random(rng, chains) if start is None else start.copy()
-    pen, every = Penalties(p, len(sols), memory), np.arange(len(sols))
-    ended, round_ = np.zeros(len(sols), bool), 0
-    while True:
-        ok = p.tests(sols)
-        t.see(sols, (~ok).sum(1), round_)
-        if t.over(round_) or ended.all():
-            return t
-        sat, vio = p.conflicts(ok)
-        now = pen.get(every[:, None], np.arange(p.n)[None, :], sols)
-        order = worst_first(sat, vio + (lam * now if worst_by == "effective" else 0))
-        moved, gap = ended.copy(), np.full((len(sols), p.n), np.inf)
-        for place in range(p.n):
-            v_of = order[:, place]
-            for v in np.unique(v_of[~moved]):
-                rows = np.flatnonzero(~moved & (v_of == v))
-                best, top = p.best(sols[rows], v, lambda r, o, rows=rows, v=v: lam * pen.get(rows[r], v, o))
-                worth = sat[rows, v] - lam * now[rows, v]
-                gap[rows, v] = np.where(best >= 0, worth - top, np.inf)
-                # An equally good object at another place in the order is the present one itself as often as not.
-                better = top > worth + 1e-15
-                sols[rows[better], v] = best[better]
-                moved[rows[better]] = True
-        for c in np.flatnonzero(~moved):
-            steps = 1
-            if lam == 0 or not np.isfinite(gap[c]).any():
-                ended[c] = True
-            elif fast_forward and penalise == "min":
-                # A variable moves once its own penalty has grown by more than gap / lam; the common level rises by one a round.
-                alone = np.isfinite(gap[c]) & (gap[c] > 0)
-                need = np.where(alone, np.floor(gap[c] / lam) + 1 + now[c] - now[c].min(), np.inf)
-                steps = int(max(1, min(need.min(), 1 << 30) if np.isfinite(need.min()) else 1))
-            level = now[c].min()
-            for v in range(p.n):
-                value = now[c, v] + steps if penalise == "all" else max(now[c, v], level + steps)
-                if value != now[c, v]:
-                    pen.put(int(c), v, int(sols[c, v]), int(value))
-            t.maxima += steps
-        round_ += 1
-
-
 def tournament(rng: np.random.Generator, costs: np.ndarray, opponents: int) -> np.ndarray:
     """Index of the winner for each member: the least cost of itself and of drawn others; ties to itself, then to the lower index."""
     m = len(costs)
@@ -374,186 +440,117 @@ def keep_set(p: Problem, ok: np.ndarray, c: int) -> np.ndarray:
     return kept
 
 
-def evolve(p: Problem, budget: Budget, params: Parameters | None = None, seed: int = 0, run: int = 0, selection: str = "tournament", crossover: str = "greedy", mutation: str = "index", plateaus: bool = True, spread: float = 0.0, init: str = "random", population: int | None = None, crossover_every: int | None = None, start: np.ndarray | None = None) -> Trace:
-    """Generations of: evaluate, select, cross over, mutate; each step works on a snapshot of the one before. Mutation gives
-    the worst variable its best object. With `plateaus` it may be any of several equally good ones, the present cost at
-    worst, and equally bad variables are drawn from; else only a strictly better object is taken, the least of equals, and a
-    population that has become uniform stands still. `spread` is the chance that mutation takes any violated variable in
-    place of the worst: a variable whose neighbours have no partner at all would else be taken for ever."""
-    params = params or default_params(problem_bits(p.sizes))
-    size = population or params.population
-    rng, t = rng_for(seed, run, "evolve"), Trace(budget, len(p.edges))
-    p.trace = t
-    if start is not None:
-        sols = start.copy()
-    elif init == "local_maxima":
-        found: list[np.ndarray] = []
-        local_search(p, Budget(maxima=size, seconds=budget.seconds and budget.seconds / 4, rounds=10_000, target_similarity=2.0), seed, run, min(size, 512), on_maxima=lambda s, c: found.append(s.copy()))
-        p.trace = t
-        sols = np.vstack([*found, p.random(rng, size)])[:size]
-    else:
-        sols = p.random(rng, size)
-    every = crossover_every or params.crossover_every
-    for generation in itertools.count():
-        ok = p.tests(sols)
-        costs = (~ok).sum(1)
-        t.see(sols, costs, generation)
-        if t.over(generation):
-            return t
-        winner = select(rng, costs, selection, params.tournament, len(p.edges))
-        sols, ok = sols[winner], ok[winner]
+class Population:
+    """One population and its generations: evaluate, select, cross over, mutate, each step on a snapshot of the one before.
+    Mutation gives the worst variable its best object, if that is strictly better, the least of equals. With `plateaus`, a
+    variant, it may be any of several equally good ones, the present cost at worst, and equally bad variables are drawn from:
+    a population that has become uniform goes on moving. `spread`, another, is the chance that mutation takes any violated
+    variable in place of the worst."""
+
+    def __init__(self, p: Problem, sols: np.ndarray, rng: np.random.Generator, params: Parameters, selection: str = "tournament", crossover: str = "greedy", mutation: str = "index", plateaus: bool = False, spread: float = 0.0, crossover_every: int | None = None):
+        self.p, self.sols, self.rng, self.params = p, sols, rng, params
+        self.selection, self.crossover, self.mutation, self.plateaus, self.spread = selection, crossover, mutation, plateaus, spread
+        self.every = crossover_every or params.crossover_every
+        self.evaluate()
+
+    def evaluate(self) -> None:
+        self.ok = self.p.tests(self.sols)
+        self.costs = (~self.ok).sum(1)
+
+    def step(self, generation: int) -> None:
+        p, rng, params = self.p, self.rng, self.params
+        winner = select(rng, self.costs, self.selection, params.tournament, len(p.edges))
+        sols, ok = self.sols[winner], self.ok[winner]
         m = len(sols)
         mates = sols[(np.arange(m) + rng.integers(1, max(2, m), m)) % m]
         cross = rng.random(m) < params.crossover_rate
         if cross.any() and p.n > 1:
-            if crossover == "greedy":
-                kept = keep_set(p, ok[cross], crossover_point(generation, every, p.n))
+            if self.crossover == "greedy":
+                kept = keep_set(p, ok[cross], crossover_point(generation, self.every, p.n))
             else:
                 kept = np.arange(p.n)[None, :] < rng.integers(1, p.n, int(cross.sum()))[:, None]
-            sols[cross] = np.where(kept, sols[cross], mates[cross])
-            ok[cross] = p.tests(sols[cross])
+            child = np.where(kept, sols[cross], mates[cross])
+            clash = p.clashing(child)  # such a child would bind one object twice: the parent goes on unchanged
+            child[clash] = sols[cross][clash]
+            sols[cross] = child
+            ok[cross] = p.tests(child)
         change = rng.random(m) < params.mutation_rate
-        if mutation != "none" and change.any():
-            sat, vio = p.conflicts(ok)
-            if plateaus:
-                worst = (vio * (p.n + 1) * len(p.edges) - sat * (p.n + 1) + rng.random(sat.shape)).argmax(1)
-                if spread:
-                    any_bad = np.where(vio > 0, rng.random(sat.shape), -1.0).argmax(1)
-                    worst = np.where(rng.random(m) < spread, any_bad, worst)
-            else:
-                worst = worst_first(sat, vio)[:, 0]
-            for v in np.unique(worst[change]):
-                rows = np.flatnonzero(change & (worst == v))
-                if mutation == "random":
-                    sols[rows, v] = (rng.random(len(rows)) * p.sizes[v]).astype(int)
-                    continue
-                best, top = p.best(sols[rows], v, rng=rng if plateaus else None)
-                better = (top >= sat[rows, v]) if plateaus else (top > sat[rows, v])
-                sols[rows[better], v] = best[better]
-                if plateaus:  # no window is met at all: any object will do as well
-                    free = rows[(best < 0) & (sat[rows, v] == 0) & (vio[rows, v] > 0)]
-                    sols[free, v] = (rng.random(len(free)) * p.sizes[v]).astype(int)
+        if self.mutation != "none" and change.any():
+            self._mutate(sols, ok, change)
+        self.sols = sols
+        self.evaluate()
 
+    def _mutate(self, sols: np.ndarray, ok: np.ndarray, change: np.ndarray) -> None:
+        p, rng, m = self.p, self.rng, len(sols)
+        sat, vio = p.conflicts(ok)
+        if self.plateaus:
+            worst = (vio * (p.n + 1) * len(p.edges) - sat * (p.n + 1) + rng.random(sat.shape)).argmax(1)
+        else:
+            worst = worst_first(sat, vio)[:, 0]
+        if self.spread:
+            any_bad = np.where(vio > 0, rng.random(sat.shape), -1.0).argmax(1)
+            worst = np.where(rng.random(m) < self.spread, any_bad, worst)
+        for v in np.unique(worst[change]):
+            rows = np.flatnonzero(change & (worst == v))
+            if self.mutation == "random":
+                self._bind_any(sols, v, rows)
+                continue
+            own = sat[rows, v]
+            best, top = p.best(sols[rows], v, rng=rng if self.plateaus else None, more_than=own - 0.5 if self.plateaus else own.astype(float))
+            better = (top >= own) if self.plateaus else (top > own)
+            sols[rows[better], v] = best[better]
+            if self.plateaus:  # no window is met at all: any object will do as well
+                self._bind_any(sols, v, rows[~better & (own == 0) & (vio[rows, v] > 0)])
 
-def budgeted_population(p: Problem, seconds: float, probes_per_second: float = 200_000.0, generations: int = 50) -> int:
-    """A population that leaves time for some generations within the budget."""
-    return int(np.clip(seconds * probes_per_second / generations, 32, default_params(problem_bits(p.sizes)).population))
+    def _bind_any(self, sols: np.ndarray, v: int, rows: np.ndarray) -> None:
+        drawn = (self.rng.random(len(rows)) * self.p.sizes[v]).astype(int)
+        ok = self.p.free(sols, v, rows, drawn)
+        sols[rows[ok], v] = drawn[ok]
 
 
-def tabu_search(p: Problem, budget: Budget, tenure: int = 1000, seed: int = 0, run: int = 0) -> Trace:
-    """One solution; the best move of the worst variables to a solution not visited lately, better or not."""
-    rng, t = rng_for(seed, run, "tabu"), Trace(budget, len(p.edges))
+def evolve(p: Problem, budget: Budget, params: Parameters | None = None, seed: int = 0, run: int = 0, init: str = "random", population: int | None = None, start: np.ndarray | None = None, islands: int = 1, migrate_every: int = 10, migrants: int = 4, keep: int = 1, **variant) -> Trace:
+    """Generations until the budget ends. With several islands each has a population of its own, and every `migrate_every`
+    generations an island's `migrants` best replace the worst of the next one in the ring. Variants: see Population."""
+    params = params or default_params(problem_bits(p.sizes))
+    size = population or params.population
+    t = Trace(budget, len(p.edges), keep)
     p.trace = t
-    sol, visited, round_ = p.random(rng, 1), {}, 0
-    while True:
-        ok = p.tests(sol)
-        t.see(sol, (~ok).sum(1), round_)
-        if t.over(round_):
-            return t
-        visited[tuple(sol[0].tolist())] = round_
-        sat, vio = p.conflicts(ok)
-        best: tuple | None = None
-        for v in worst_first(sat, vio)[0]:
-            _, obj, count = p.counted(sol, v)
-            for k in np.lexsort((obj, -count))[:8]:
-                new = sol[0].copy()
-                new[v] = obj[k]
-                if round_ - visited.get(tuple(new.tolist()), -tenure - 1) > tenure:
-                    gain = int(count[k]) - int(sat[0, v])
-                    if best is None or gain > best[0]:
-                        best = (gain, new)
-                    break
-        if best is None:
-            t.maxima += 1
-            sol = p.random(rng, 1)
+    own = []
+    for k in range(islands):
+        rng = rng_for(seed, run, f"evolve {k}" if k else "evolve")
+        if start is not None:
+            sols = start.copy()
+        elif init == "local_maxima":
+            found: list[np.ndarray] = []
+            local_search(p, Budget(maxima=size, seconds=budget.seconds and budget.seconds / 4, rounds=10_000, target_similarity=2.0), seed, run * islands + k, min(size, 512), on_maxima=lambda s, c, found=found: found.append(s.copy()))
+            p.trace = t
+            sols = np.vstack([*found, p.random(rng, size)])[:size]
         else:
-            t.maxima += best[0] <= 0
-            sol = best[1][None, :]
-        round_ += 1
+            sols = p.random(rng, size)
+        own.append(Population(p, sols, rng, params, **variant))
+    for generation in itertools.count():
+        for x in own:
+            t.see(x.sols, x.costs, generation)
+        if t.over(generation):
+            return t
+        if islands > 1 and generation and generation % migrate_every == 0:
+            migrate(own, migrants)
+        for x in own:
+            x.step(generation)
 
 
-class OutOfTime(Exception):
-    pass
-
-
-class Systematic:
-    """Depth-first branch and bound. Variables are bound in order; objects of the next one are tried by how many windows of
-    bound neighbours they meet, most first. Objects that meet none need not be listed: the variable floats, its edges to
-    bound neighbours count as violated, and it is bound last, from the windows of the neighbours bound after it."""
-
-    def __init__(self, p: Problem, order: list[int] | None = None, allowed: int | None = None, seconds: float | None = None):
-        self.p, self.deadline = p, None if seconds is None else time.monotonic() + seconds
-        self.order = order or most_constrained(p.q)
-        self.best_cost = len(p.edges) + 1 if allowed is None else allowed + 1
-        self.best: np.ndarray | None = None
-        self.nodes = 0
-
-    def run(self, first: np.ndarray | None = None) -> bool:
-        """True if the space (or the subtrees of the first variable's objects `first`) was searched to the end."""
-        try:
-            v = self.order[0]
-            for obj in range(self.p.sizes[v]) if first is None else first:
-                sol = np.full(self.p.n, -1)
-                sol[v] = obj
-                self._down(sol, 1, 0, [])
-                if self.best_cost == 0:
-                    break
-            return True
-        except OutOfTime:
-            return False
-
-    def _found(self, sol: np.ndarray) -> None:
-        cost = int(self.p.costs(sol[None, :])[0])
-        if cost < self.best_cost:
-            self.best_cost, self.best = cost, sol.copy()
-
-    def _options(self, sol: np.ndarray, v: int) -> Iterator[tuple[int, int]]:
-        """(object or -1, conditions met), most first; -1 stands for all objects that meet no window."""
-        bound = [x for x in self.p.near[v] if sol[x[0]] >= 0]
-        if bound:
-            _, obj, count = self.p.counted(sol[None, :], v, bound)
-            for k in np.lexsort((obj, -count)):
-                yield int(obj[k]), int(count[k])
-        yield -1, 0
-
-    def _down(self, sol: np.ndarray, depth: int, cost: int, floating: list[int]) -> None:
-        self.nodes += 1
-        if self.deadline is not None and self.nodes % 64 == 0 and time.monotonic() > self.deadline:
-            raise OutOfTime
-        if cost >= self.best_cost:
-            return
-        if depth == self.p.n:
-            self._land(sol, floating)
-            return
-        v = self.order[depth]
-        degree = sum(sol[u] >= 0 for u, _, _ in self.p.near[v])
-        for obj, met in self._options(sol, v):
-            if cost + degree - met >= self.best_cost:
-                return
-            if obj < 0:
-                self._down(sol, depth + 1, cost + degree, [*floating, v])
-            else:
-                sol[v] = obj
-                self._down(sol, depth + 1, cost + degree - met, floating)
-                sol[v] = -1
-
-    def _land(self, sol: np.ndarray, floating: list[int]) -> None:
-        """Bind the floating variables; those with a floating neighbour have to try every object."""
-        if not floating:
-            self._found(sol)
-            return
-        v, rest = floating[0], floating[1:]
-        if any(u in rest for u, _, _ in self.p.near[v]):
-            options = range(self.p.sizes[v])
-        else:
-            _, obj, count = self.p.counted(sol[None, :], v, [x for x in self.p.near[v] if sol[x[0]] >= 0])
-            options = [int(obj[np.lexsort((obj, -count))[0]])] if len(obj) else [0]
-        for obj in options:
-            if self.deadline is not None and time.monotonic() > self.deadline:
-                raise OutOfTime
-            sol[v] = obj
-            self._land(sol, rest)
-            sol[v] = -1
+def migrate(islands: list[Population], migrants: int) -> None:
+    """The best of each island replace the worst of the next; all from one snapshot."""
+    best = [(x.sols[k].copy(), k) for x in islands for k in (np.argsort(x.costs, kind="stable")[:migrants],)]
+    for k, x in enumerate(islands):
+        worst = np.argsort(-x.costs, kind="stable")[: len(best[k - 1][0])]
+        x.sols[worst] = best[k - 1][0]
+        x.evaluate()
+
+
+def budgeted_population(p: Problem, seconds: float, probes_per_second: float = 200_000.0, generations: int = 50) -> int:
+    """A population that leaves time for some generations within the budget."""
+    return int(np.clip(seconds * probes_per_second / generations, 32, default_params(problem_bits(p.sizes)).population))
 
 
 def most_constrained(q: QueryGraph) -> list[int]:

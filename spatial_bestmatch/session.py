@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -30,15 +31,18 @@ def register(spark: SparkSession, sf_dir: str, *names: str) -> None:
 
 
 def scratch_path(spark: SparkSession, *parts: str) -> str:
-    """A new path in the shared checkpoint folder; a local one only where the session names none."""
+    """A new path in the shared checkpoint folder. Where the session names none, a folder of this machine serves in local mode;
+    a cluster has to name one."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         current = spark.sparkContext._jsc.sc().getCheckpointDir()
         if current.isDefined():
             base = current.get()
-        else:
+        elif re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
             base = tempfile.mkdtemp(prefix="matching_")
             spark.sparkContext.setCheckpointDir(base)
+        else:
+            raise RuntimeError("name a shared folder in spark.checkpoint.dir")
     return "/".join([base.rstrip("/"), "matching", uuid.uuid4().hex, *parts])
 
 
@@ -46,4 +50,16 @@ def settled(df: DataFrame) -> DataFrame:
     """Written once in the shared folder and read back: cuts lineage and survives lost executors."""
     path = scratch_path(df.sparkSession)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._scratch = path
+    return out
+
+
+def released(*tables: DataFrame | None) -> None:
+    """Deletes what `settled` wrote for these tables; nothing may read them any more."""
+    for df in tables:
+        path = getattr(df, "_scratch", None)
+        if path is not None:
+            spark = df.sparkSession
+            where = spark._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(where, True)

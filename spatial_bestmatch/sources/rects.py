@@ -41,12 +41,12 @@ def by_category(df: DataFrame, key: str, category: Column, density: float) -> Da
     The extent gives each dataset the density asked for, whatever its size."""
     own = df.select(F.col(key).cast("long").alias("obj_id"), category.cast("string").alias("category"))
     names = own.groupBy("category").agg(F.count("*").alias("n"))
-    ranked = names.withColumn("dataset", (F.row_number().over(Window.orderBy("category")) - 1).cast("int"))  # a row for each category
-    own = own.join(F.broadcast(ranked), "category")
-    pos = (F.row_number().over(Window.partitionBy("dataset").orderBy("obj_id")) - 1).cast("long")
+    numbered = names.withColumn("dataset", (F.row_number().over(Window.orderBy("category")) - 1).cast("int"))  # a row for each category
+    own = own.join(F.broadcast(numbered), "category")
+    own = ranked(own.drop("category"), ["dataset"], ["obj_id"], "pos")
     x, y = (draw(0, F.col("obj_id"), digits_from=1 + 7 * a) / F.lit(float(SCALE)) for a in (0, 1))
     half = F.sqrt(F.lit(density) / F.col("n")) / 2
-    return own.withColumn("pos", pos).select("dataset", "obj_id", "pos", (x - half).alias("xl"), (y - half).alias("yl"), (x + half).alias("xu"), (y + half).alias("yu"))
+    return own.select("dataset", "obj_id", "pos", (x - half).alias("xl"), (y - half).alias("yl"), (x + half).alias("xu"), (y + half).alias("yu"))
 
 
 def by_category_sql(table_name: str, key: str, category: str, density: float) -> str:
@@ -128,16 +128,20 @@ def planted(rects: DataFrame, obj_id: int = 0, x: float = 0.5, y: float = 0.5) -
     return rects.select("dataset", "obj_id", "pos", put(x, w, -1, "xl"), put(y, h, -1, "yl"), put(x, w, 1, "xu"), put(y, h, 1, "yu"))
 
 
+def ranked(df: DataFrame, within: list[str], by: list[str], name: str) -> DataFrame:
+    """df with `name`, the rank from 0 by the columns `by` within groups, without a window over a whole group: range partitions
+    are counted, the counts (a row for each group and partition) give offsets, and ranks run inside a partition."""
+    spread = _settled(df.repartitionByRange(*within, *by).withColumn("part", F.spark_partition_id()))
+    counts = spread.groupBy(*within, "part").agg(F.count("*").alias("n"))
+    before = Window.partitionBy(*within).orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # a row for each partition
+    offsets = counts.withColumn("offset", F.coalesce(F.sum("n").over(before), F.lit(0))).drop("n")
+    inside = F.row_number().over(Window.partitionBy(*within, "part").orderBy(*by)) - 1
+    return spread.withColumn("inside", inside).join(F.broadcast(offsets), [*within, "part"]).withColumn(name, (F.col("inside") + F.col("offset")).cast("long")).drop("inside", "offset", "part")
+
+
 def dense_pos(rects: DataFrame) -> DataFrame:
-    """pos as the rank of obj_id within its dataset, without a window over a whole dataset: range partitions are counted, the
-    counts (a row for each dataset and partition) give offsets, and ranks run inside a partition."""
-    spread = rects.drop("pos").repartitionByRange("dataset", "obj_id").withColumn("part", F.spark_partition_id())
-    spread = _settled(spread)
-    counts = spread.groupBy("dataset", "part").agg(F.count("*").alias("n"))
-    offset = F.coalesce(F.sum("n").over(Window.partitionBy("dataset").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    offsets = counts.withColumn("offset", offset).select("dataset", "part", "offset")
-    inside = F.row_number().over(Window.partitionBy("dataset", "part").orderBy("obj_id")) - 1
-    return spread.withColumn("inside", inside).join(F.broadcast(offsets), ["dataset", "part"]).withColumn("pos", (F.col("inside") + F.col("offset")).cast("long")).select(*COLUMNS)
+    """pos as the rank of obj_id within its dataset."""
+    return ranked(rects.drop("pos"), ["dataset"], ["obj_id"], "pos").select(*COLUMNS)
 
 
 def _settled(df: DataFrame) -> DataFrame:

@@ -4,7 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from spatial_bestmatch.catalog.common import Uniform
-from spatial_bestmatch.operators import joins, probe, search, state
+from spatial_bestmatch.operators import exact, joins, probe, search, state
 from spatial_bestmatch.query import chain
 from spatial_bestmatch.session import table
 from spatial_bestmatch.sources import rects as R
@@ -53,13 +53,38 @@ def test_statistics_follow_the_formula(spark):
     assert 0.7 * 400 <= n <= 1.3 * 400
 
 
-def test_left_out_subpackage(monkeypatch):
-    import __spark_entry__
+def test_left_out_subpackage(tmp_path):
+    """A copy without the subpackage and the pipeline still lists its other queries."""
+    import shutil
+    import subprocess
+    import sys
+    from pathlib import Path
 
-    monkeypatch.setattr(__spark_entry__, "_llm", lambda: None)
-    names = __spark_entry__.queries()
-    assert "ils_run" in names and not any(n.startswith("op4_") for n in names)
-    assert set(__spark_entry__.oracle_sql()) <= set(names)
+    home = Path(__file__).parents[1]
+    shutil.copytree(home / "spatial_bestmatch", tmp_path / "spatial_bestmatch", ignore=shutil.ignore_patterns("llm", "__pycache__"))
+    shutil.copy(home / "__spark_entry__.py", tmp_path)
+    code = "import __spark_entry__ as e; q = e.queries(); assert 'ils_run' in q and not any(n.startswith('op4_') for n in q); assert set(e.oracle_sql()) <= set(q)"
+    done = subprocess.run([sys.executable, "-c", code], cwd=tmp_path, capture_output=True, text=True, env={"PATH": "/usr/bin:/bin", "PYTHONPATH": str(tmp_path)})
+    assert done.returncode == 0, done.stderr[-800:]
+
+
+def test_windows_are_broadcast_only_if_few(spark, monkeypatch):
+    u = Uniform("orders", 2)
+    r, seeds = u.rects(spark, SF), None
+    seeds = search.settled(state.random_seeds(spark, r, chain(2), 64))
+    assert "BroadcastHashJoin" in plan(probe.best_values(seeds, r, chain(2), u.cell(spark, SF)))
+    monkeypatch.setattr(probe, "BROADCAST_WINDOWS", 100)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        assert "BroadcastHashJoin" not in plan(probe.best_values(seeds, r, chain(2), u.cell(spark, SF)))
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+def test_a_long_chain_has_a_short_plan(spark):
+    u = Uniform("part", 12)
+    found = exact.acyclic_optimum(u.rects(spark, SF), chain(12), u.cell(spark, SF))
+    assert len(plan(found)) < 20_000 and 0 <= found.first()["cost"] <= 11
 
 
 def test_identical_and_degenerate_rectangles(spark):

@@ -5,8 +5,10 @@ import itertools
 import numpy as np
 import pytest
 
-from spatial_bestmatch.operators import task
+from spatial_bestmatch.functions.predicates import PREDICATES, holds_one, of_array
+from spatial_bestmatch.operators import single, task
 from spatial_bestmatch.operators.task import Budget
+from spatial_bestmatch.operators.tree import PackedTree
 from spatial_bestmatch.plans import estimate as E
 from spatial_bestmatch.query import Edge, QueryGraph, blocks, chain, clique, cycle, random_graph, star, tree
 
@@ -29,16 +31,16 @@ GRAPHS = [chain(4), clique(4), cycle(4), star(4), tree([1, 1, 2]), random_graph(
 def test_systematic_equals_brute_force(q, seed):
     p = task.Problem(data(4, 6, 0.5, seed), q)
     best = p.costs(np.array(list(itertools.product(range(6), repeat=4)))).min()
-    s = task.Systematic(p)
+    s = single.Systematic(p)
     assert s.run() and s.best_cost == best
-    exact = task.Systematic(p, allowed=0)
+    exact = single.Systematic(p, allowed=0)
     exact.run()
     assert (exact.best is not None) == (best == 0)
     for t in (
         task.local_search(p, Budget(rounds=30), seeds=32),
-        task.guided_search(p, Budget(rounds=60), 0.3),
+        single.guided_search(p, Budget(rounds=60), 0.3),
         task.evolve(p, Budget(generations=10), population=64),
-        task.tabu_search(p, Budget(rounds=40)),
+        single.tabu_search(p, Budget(rounds=40)),
     ):
         assert t.best_cost >= best
         assert p.costs(t.best[None, :])[0] == t.best_cost
@@ -51,7 +53,7 @@ def test_systematic_with_other_predicates():
     for seed in range(4):
         p = task.Problem(data(3, 6, 0.3, seed), q)
         best = p.costs(np.array(list(itertools.product(range(6), repeat=3)))).min()
-        s = task.Systematic(p)
+        s = single.Systematic(p)
         assert s.run() and s.best_cost == best
 
 
@@ -83,19 +85,203 @@ def test_local_maximum_cannot_be_improved():
         assert not ((vio[:, v] > 0) & (top > sat[:, v])).any()
 
 
-def test_fast_forward_is_the_same_search():
-    p = task.Problem(data(5, 100, 0.1), chain(5))
-    a = task.guided_search(p, Budget(maxima=300), 0.05, fast_forward=True)
-    b = task.guided_search(p, Budget(maxima=300), 0.05, fast_forward=False)
-    assert a.best_cost == b.best_cost
+@pytest.mark.parametrize("penalise", ["min", "all"])
+@pytest.mark.parametrize("worst_by", ["effective", "actual"])
+def test_fast_forward_is_the_same_search(penalise, worst_by):
+    """The same solutions, penalties and maxima as plain rounds, in far fewer of them."""
+    p = task.Problem(data(5, 300, 0.05), chain(5))
+    start = p.random(np.random.default_rng(1), 1)
+    ends = []
+    for forward in (True, False):
+        memory = single.Penalties(p, 1, "hash")
+        t = single.guided_search(p, Budget(maxima=5000, target_similarity=2.0, seconds=20), 0.005, fast_forward=forward, start=start, penalise=penalise, worst_by=worst_by, penalties=memory)
+        ends.append((t.best_cost, t.maxima, memory.cells, t.forwarded))
+    assert ends[0][:2] == ends[1][:2] and ends[0][3] > 150 and ends[1][3] == 0
+    assert {k: v for k, v in ends[0][2].items()} == ends[1][2]
+
+
+def test_guided_search_leaves_maxima():
+    """With penalties it goes on to solutions that one descent does not reach; without, it ends at the first maximum."""
+    p = task.Problem(data(6, 150, 0.06), chain(6))
+    start = p.random(np.random.default_rng(2), 1)
+    one = single.guided_search(p, Budget(rounds=5000), 0.0, start=start)
+    more = single.guided_search(p, Budget(rounds=2000), 0.2, start=start)
+    assert one.maxima == 1 and more.maxima > 20 and more.best_cost < one.best_cost
+    dense = single.guided_search(p, Budget(rounds=2000), 0.2, start=start, memory="dense")
+    assert (dense.best_cost, dense.maxima, dense.rows[-1][1:]) == (more.best_cost, more.maxima, more.rows[-1][1:])
 
 
 def test_only_least_penalties_grow():
-    p = task.Problem(data(3, 20, 0.01), chain(3))
-    pen = task.Penalties(p, 1, "hash")
-    pen.put(0, 0, 3, 1)
-    now = pen.get(np.array([0]), np.arange(3)[None, :], np.array([[3, 4, 5]]))
-    assert now.tolist() == [[1, 0, 0]]
+    p = task.Problem(data(3, 1, 0.0001), chain(3))  # nothing meets anything, and there is nowhere to go
+    for rule, want in (("min", [1, 1, 1]), ("all", [2, 1, 1])):
+        pen = single.Penalties(p, 1, "hash")
+        pen.put(0, 0, 0, 1)
+        single.guided_search(p, Budget(maxima=1, target_similarity=2.0), 0.5, start=np.zeros((1, 3), int), penalise=rule, penalties=pen)
+        assert [pen.get(0, v, 0) for v in range(3)] == want
+
+
+@pytest.mark.parametrize("pred", list(PREDICATES))
+def test_tree_and_grid_equal_scan(pred):
+    rng = np.random.default_rng(5)
+    params = (("eps", 0.05),) if pred == "near" else ()
+    q = QueryGraph(4, (Edge(1, 2, pred, params), Edge(2, 3), Edge(2, 4, "near", (("eps", 0.03),))))
+    sets = data(4, 300, 2.0)
+    sets[1] = (sets[1][0], np.hstack([sets[1][1][:, :2], sets[1][1][:, :2] + rng.random((300, 2)) * 0.2]))
+    sols = task.Problem(sets, q).random(rng, 60)
+    found = []
+    for index in ("grid", "tree"):
+        p = task.Problem(sets, q, index=index)
+        p.trace = task.Trace(Budget(rounds=1), 3)
+        best, top = p.best(sols, 1)
+        met = np.zeros((60, 300), int)
+        for u, name, a in p.near[1]:
+            met += PREDICATES[name].holds(of_array(p.rects[1][None, :, :]), of_array(p.boxes(sols, u)[:, None, :]), a)
+        assert (top[met.max(1) > 0] == met.max(1)[met.max(1) > 0]).all() and (best == np.where(met.max(1) > 0, met.argmax(1), -1)).all()
+        boxes = lambda s, p=p: [p.box(v, int(o)) for v, o in enumerate(s)]
+        assert [p.best_one(boxes(s), s.tolist(), 1)[0] for s in sols] == best.tolist()
+        penalty = rng.integers(0, 3, (60, 300)) if not found else penalty  # noqa: F821
+        worth = met - 0.4 * penalty
+        got, value = p.best(sols, 1, lambda r, o, penalty=penalty: 0.4 * penalty[r, o])
+        want = np.where(met > 0, worth, -np.inf)
+        assert (got == np.where(met.max(1) > 0, want.argmax(1), -1)).all() and np.allclose(value[met.max(1) > 0], want.max(1)[met.max(1) > 0])
+        above = p.best(sols, 1, more_than=met.max(1) - 0.5)
+        assert (above[0] == best).all() and (p.best(sols, 1, more_than=met.max(1).astype(float))[1] <= met.max(1)).all()
+        found.append((best, top, p.trace.nodes))
+    assert found[1][2] > 0 and (found[0][0] == found[1][0]).all()
+
+
+def test_scalar_predicates_equal_the_arrays():
+    rng = np.random.default_rng(6)
+    a, b = (np.sort(rng.integers(0, 5, (400, 2, 2)), axis=1).reshape(400, 4).astype(float) for _ in range(2))
+    for name, p in PREDICATES.items():
+        want = p.holds(of_array(a), of_array(b), {"eps": 1.0})
+        assert [holds_one(name, tuple(x), tuple(y), {"eps": 1.0}) for x, y in zip(a.tolist(), b.tolist(), strict=True)] == want.tolist()
+
+
+def test_tree_walk_opens_few_nodes():
+    """Windows that meet nothing cost the root alone; a walk leaves out what cannot beat the best, in the printed order."""
+    rects = data(1, 4096, 0.5)[0][1]
+    tree = PackedTree(rects, 8)
+    assert tree.height == 4 and tree.best_one([(5.0, 5.0, 6.0, 6.0)]) == (-1, 0.0, 1, 0)
+    near = [(tuple(rects[k]), tuple(rects[k] + 1e-4)) for k in range(0, 4096, 64)]
+    got = [tree.best_one(list(w)) for w in near]
+    assert all(v < 60 for _, _, v, _ in got) and sum(p for _, _, _, p in got) > 0
+    assert all(worth == 2 for _, worth, _, _ in got)
+    assert sorted(tree.near_one(tuple(rects[7]))) == sorted(task.GridIndex(rects, 0.02).near_one(tuple(rects[7])))
+    # Three entries: the first meets both windows and holds nothing, the second holds an object of one, the third is left out.
+    entries = np.array([[0, 0, 1, 1], [9, 9, 10, 10], [20, 0, 21, 1], [21, 0, 22, 1], [0, 30, 1, 31], [0, 31, 1, 32]], float)
+    example = PackedTree(entries, 2)
+    assert example.height >= 2
+    best, most, visited, pruned = example.best_one([(5.0, 5.0, 6.0, 6.0), (20.5, 0.5, 21.5, 0.7)])
+    assert most == 1 and best in (2, 3) and visited <= 5
+
+
+DISTINCT = [chain(3, dataset_of=(0, 0, 0), distinct_objects=True), clique(3, dataset_of=(0, 0, 0), distinct_objects=True), QueryGraph(4, chain(4).edges, (0, 1, 0, 1), True), QueryGraph(4, star(4).edges, (0, 1, 1, 1), True)]
+
+
+@pytest.mark.parametrize("q", DISTINCT, ids=range(4))
+@pytest.mark.parametrize("index", ["grid", "tree"])
+def test_distinct_objects_in_all_searches(q, index):
+    for seed in range(3):
+        for density in (0.02, 0.4):
+            p = task.Problem(data(2, 7, density, seed), q, index=index)
+            every = np.array(list(itertools.product(range(7), repeat=q.n)))
+            every = every[~p.clashing(every)]
+            best = p.costs(every).min()
+            s = single.Systematic(p)
+            assert s.run() and s.best_cost == best and not p.clashing(s.best[None, :])[0]
+            seen = []
+            runs = [
+                task.local_search(p, Budget(rounds=40), seeds=32, on_maxima=lambda x, c: seen.append(x.copy()), keep=3),
+                task.local_search(p, Budget(rounds=40), seeds=32, rebind="random"),
+                single.guided_search(p, Budget(rounds=200), 0.3),
+                task.evolve(p, Budget(generations=15), population=64),
+                task.evolve(p, Budget(generations=15), population=64, plateaus=True, spread=0.3, crossover="one_point"),
+                task.evolve(p, Budget(generations=15), population=64, mutation="random"),
+                single.tabu_search(p, Budget(rounds=60)),
+                single.feature_search(p, Budget(rounds=60)),
+            ]
+            for t in runs:
+                assert not p.clashing(t.best[None, :])[0] and p.costs(t.best[None, :])[0] == t.best_cost >= best
+            assert runs[0].best_cost == best and runs[3].best_cost == best
+            assert not any(p.clashing(x).any() for x in seen) and not any(p.clashing(np.array([x]))[0] for x in runs[0].kept)
+    tiny = data(1, 50, 0.00001)
+    chain3 = chain(3, dataset_of=(0, 0, 0), distinct_objects=True)
+    assert task.local_search(task.Problem(tiny, chain3), Budget(rounds=20), seeds=16).similarity < 1.0
+    with pytest.raises(ValueError):
+        task.Problem(data(1, 2, 0.1), chain3)
+
+
+def test_kept_solutions_are_the_best_seen():
+    p = task.Problem(data(5, 60, 0.3), chain(5))
+    seen: dict = {}
+    t = task.Trace(Budget(rounds=1), 4, keep=5)
+    rng = np.random.default_rng(0)
+    for k in range(30):
+        sols = p.random(rng, 20)
+        costs = p.costs(sols)
+        t.see(sols, costs, k)
+        seen |= {tuple(map(int, s)): int(c) for s, c in zip(sols, costs, strict=True)}
+    assert [c for _, c in t.solutions] == sorted(seen.values())[:5] and all(seen[s] == c for s, c in t.solutions)
+
+
+def test_tabu_never_returns_within_the_tenure():
+    p = task.Problem(data(4, 12, 0.3), chain(4))
+    path: list = []
+    single.tabu_search(p, Budget(rounds=300, target_similarity=2.0), tenure=50, on_visit=path.append)
+    assert len(path) > 200 and all(path[k] not in path[max(0, k - 50) : k] for k in range(len(path)))
+    crowded = task.Problem({0: (np.arange(2), np.array([[0.0, 0, 1, 1], [0, 0, 1, 1]])), 1: (np.arange(20), np.tile([0.0, 0, 1, 1], (20, 1)))}, chain(2))
+    path.clear()
+    single.tabu_search(crowded, Budget(rounds=40, target_similarity=2.0), tenure=100, on_visit=path.append)
+    assert len(set(path)) == len(path) == 40  # every solution once, the twentieth object of a variable too
+
+
+def test_features_and_assignments_are_punished_differently():
+    p = task.Problem(data(6, 200, 0.05), chain(6))
+    start = p.random(np.random.default_rng(3), 1)
+    by_feature = single.feature_search(p, Budget(rounds=400, target_similarity=2.0), start=start[0])
+    descent = single.guided_search(p, Budget(rounds=400), 0.0, start=start)
+    assert by_feature.maxima > 10 and by_feature.best_cost <= descent.best_cost
+
+
+def test_islands_exchange_their_best():
+    p = task.Problem(data(6, 200, 0.05), chain(6))
+    params = E.default_params(E.problem_bits([200] * 6))
+    own = [task.Population(p, p.random(np.random.default_rng(k), 40), np.random.default_rng(k), params) for k in range(3)]
+    before = [x.costs.copy() for x in own]
+    tops = [x.sols[x.costs.argmin()].copy() for x in own]
+    task.migrate(own, 4)
+    for k in range(3):
+        assert any((s == tops[k - 1]).all() for s in own[k].sols) and own[k].costs.sum() <= before[k].sum() and (own[k].costs == p.costs(own[k].sols)).all()
+    t = task.evolve(p, Budget(generations=12), population=40, islands=3, migrate_every=3)
+    assert p.costs(t.best[None, :])[0] == t.best_cost
+
+
+def test_variants_do_what_sets_them_apart():
+    p = task.Problem(data(8, 300, 0.08), chain(8))
+    first = p.random(np.random.default_rng(4), 200)
+    run = lambda **o: task.evolve(p, Budget(generations=15), population=200, start=first, **o)
+    # Without mutation no object comes in that the start does not hold; with the index it does.
+    x = task.Population(p, first.copy(), np.random.default_rng(0), E.default_params(E.problem_bits(p.sizes)), mutation="none")
+    for g in range(10):
+        x.step(g)
+    assert all(set(x.sols[:, v]) <= set(first[:, v]) for v in range(8))
+    assert run().best_cost < run(mutation="none").best_cost and run().best_cost < run(mutation="random").best_cost
+    # One-point crossover keeps a prefix, the greedy one the variables that already agree.
+    ok = p.tests(first)
+    kept = task.keep_set(p, ok, 4)
+    links = lambda k: sum((ok[:, e] & k[:, i] & k[:, j]).sum() for e, (i, j, _) in enumerate(p.edges))
+    assert links(kept) > links(np.tile(np.arange(8) < 4, (200, 1)))
+    # Selection raises the share of good members by rank, by share and by whole shares.
+    rng, costs = np.random.default_rng(1), p.costs(first)
+    for kind in ("tournament", "ranking", "proportional", "remainder"):
+        assert np.mean([costs[task.select(rng, costs, kind, 3, 7)].mean() for _ in range(30)]) < costs.mean()
+    sure = np.bincount(task.select(rng, costs, "remainder", 3, 7), minlength=200)
+    share = (7 - costs + 1e-9) / (7 - costs + 1e-9).sum() * 200
+    assert (sure >= np.floor(share)).all()
+    # Local maxima start no worse than random ones, and random re-binding climbs less than the index.
+    assert task.evolve(p, Budget(generations=0), population=100, init="local_maxima").best_cost <= task.evolve(p, Budget(generations=0), population=100).best_cost
+    assert task.local_search(p, Budget(rounds=15), seeds=64).best_cost < task.local_search(p, Budget(rounds=15), seeds=64, rebind="random").best_cost
 
 
 def test_tournament_never_raises_mean_cost_and_keeps_size():
