@@ -171,7 +171,7 @@ PLANTED = Uniform("supplier", 5, "clique")
 def w4_time_to_exact(spark, sf):
     """Planted cliques of five: each way has to end at an exact match in every run; times and shares are in bench.py."""
     q = clique(5)
-    sent = search.send(spark, R.planted(PLANTED.rects(spark, sf)), q)
+    sent = search.send(spark, R.planted(PLANTED.rects(spark, sf), 7), q)
     rows = []
     for name, more in (("ibb", {}), ("ils", {}), ("sea", {"population": 128})):
         costs = []
@@ -186,7 +186,7 @@ def w4_time_to_exact(spark, sf):
 def w4_second_step_share(spark, sf):
     """How many two-step runs need their second step, and nodes opened with and without a target."""
     q = clique(5)
-    sent = search.send(spark, R.planted(PLANTED.rects(spark, sf)), q)
+    sent = search.send(spark, R.planted(PLANTED.rects(spark, sf), 7), q)
     runs = union([search.two_step(spark, sent, q, "ils", Budget(rounds=r), seed=r, seeds=8).best for r in (0, 1, 8)])
     share = measures.second_step_share(runs).first()["share"]
     alone, led = (search.branch_and_bound(spark, sent, q, target).best.agg(F.max("nodes")).first()[0] for target in (None, 3))
@@ -281,12 +281,13 @@ def w8_worked_examples(spark, sf):
                 break
             costs.append(h.cost)
         steps.append((costs, [k for k, ok in enumerate(h.ok) if not ok]))
-    # A node whose box meets both windows but whose objects meet none, one with an object that meets one, and one that can give no more.
-    entries = np.array([[0, 4, 1, 5], [4, 0, 5, 1], [6, 4, 7, 5], [6.2, 4.2, 7, 5], [8, 0, 9, 1], [8.2, 0.2, 9, 1]], float)
-    walk = PackedTree(entries, 2)
-    best, most, visited, pruned = walk.best_one([(0.2, 0.2, 0.8, 0.8), (6.5, 4.5, 8.5, 4.8)])
+    # Three nodes: the box of the first meets both windows but its objects meet none; the second holds an object that meets one;
+    # the third can give no more than that.
+    entries = np.array([[0, 0, 0.5, 0.5], [4, 0, 4.5, 0.5], [0, 4, 0.5, 4.5], [5.8, 2.1, 6.5, 2.3], [7, 0, 7.5, 0.5], [7, 4, 7.5, 4.5], [1.9, 0, 2.1, 0.5], [1.9, 5, 2.1, 5.5], [1.9, 6, 2.1, 6.5]])
+    walk = PackedTree(entries, 3, np.arange(9))
+    best, most, visited, pruned = walk.best_one([(2, 2, 2.4, 2.4), (3.6, 2, 6, 2.4)])
     sim = spark.range(1).select(score.similarity(F.lit(3), chain(6)).alias("s")).first()["s"]
-    return facts(spark, **{"three leaves": len(leaves) == 3, "leaf members": leaves == {(1, 2, 3), (4, 5, 6), (7, 8)}, "kept set": kept == [6, 4, 1], "similarity of 3 violated in 5": abs(sim - 0.4) < 1e-12, "worst variable": order[0] == 3, "costs 3 2 1": all(c == [3, 2, 1] for c, _ in steps), "a maximum with one edge left": all(left == [2] for _, left in steps), "first node empty, second gives one, third left out": (best, most) == (2, 1.0) and pruned >= 1 and visited >= 2})
+    return facts(spark, **{"three leaves": len(leaves) == 3, "leaf members": leaves == {(1, 2, 3), (4, 5, 6), (7, 8)}, "kept set": kept == [6, 4, 1], "similarity of 3 violated in 5": abs(sim - 0.4) < 1e-12, "worst variable": order[0] == 3, "costs 3 2 1": all(c == [3, 2, 1] for c, _ in steps), "a maximum with one edge left": all(left == [2] for _, left in steps), "first node empty, second gives one, third left out": (best, most, visited, pruned) == (3, 1.0, 3, 1)})
 
 
 @register("w9_natural_sets", f"WITH rects AS ({R.natural_sql('orders', 0)} UNION ALL {R.natural_sql('events', 1)}) SELECT a.obj_id AS v1, b.obj_id AS v2 FROM (SELECT * FROM rects WHERE dataset = 0) a JOIN (SELECT * FROM rects WHERE dataset = 1) b ON {OVERLAP.format(a='a', b='b')}")
