@@ -186,7 +186,8 @@ def train(docs: DataFrame, labels: DataFrame, train_rows: Column, label: str = "
     found = map_arrow(texts.join(F.broadcast(positive), "doc_id").select("doc_id", "text"), run, kind).collect()  # `limit` rows
     rows = sorted({(r["doc_id"], *r["x"]) for r in found}, key=lambda r: (hash_order(r[0]), r))
     pos = np.array([r[1:] for r in rows]).reshape(-1, len(FEATURES))
-    unlabelled = materialise(map_arrow(texts.join(known.select("doc_id"), "doc_id", "left_anti"), run, kind))
+    # Features of all rows first: the join then moves a few numbers a row and no texts.
+    unlabelled = materialise(map_arrow(texts, run, kind).join(known.select("doc_id"), "doc_id", "left_anti").select("doc_id", "x"))
     eyes = sorted({(r["doc_id"], *r["x"]) for r in least_hashed(unlabelled, CELLS).collect()})
     if not eyes or not len(pos):
         return Model(None, 0.5)
