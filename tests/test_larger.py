@@ -30,3 +30,32 @@ def test_self_join_sea_ends_at_the_optimum(spark, tmp_path):
     """Thirty generations alone ended at one violated condition on as many suppliers."""
     got, want = both(spark, "self_join_sea", keyed(spark, tmp_path, "supplier", "s_suppkey", 60_000), "supplier")
     assert got == want
+
+
+def test_sets_above_the_broadcast_bound_are_searched_from_files(spark, tmp_path, monkeypatch):
+    """They were refused. Ids are not dense here, and a dataset is larger than a chunk of the grid's making."""
+    import os
+
+    from pyspark.sql import functions as F
+
+    from spatial_bestmatch.operators import search, stored
+    from spatial_bestmatch.query import chain
+    from spatial_bestmatch.sources import rects as R
+
+    rects = search.settled(R.uniform(spark.range(3000), "id", 4, 3000, 0.2).withColumn("obj_id", F.col("obj_id") * 7 + 3))
+    q, budget = chain(4), search.Budget(rounds=8)
+    runs = {
+        "ils": lambda sent: search.local_search(spark, sent, q, budget, runs=2, seeds=32),
+        "gils": lambda sent: search.guided_local_search(spark, sent, q, search.Budget(rounds=40), lam=0.3),
+        "ibb": lambda sent: search.branch_and_bound(spark, sent, q, 2),
+    }
+    told = lambda found: sorted((r["run_id"], r["cost"], str(r["assign"])) for r in found.best.collect())
+    want = {k: told(f(search.send(spark, rects, q))) for k, f in runs.items()}
+    monkeypatch.setattr(search, "BROADCAST_RECTS", 100)
+    monkeypatch.setattr(stored, "CHUNK", 700)
+    sent = search.send(spark, rects, q)
+    assert isinstance(sent, stored.Stored) and {k: told(f(sent)) for k, f in runs.items()} == want
+    arrays = search.collected(rects, q)
+    assert all(len(a[0]) == 3000 and (a[0] == sorted(a[0])).all() for a in arrays.values())
+    sent.unpersist()
+    assert not os.path.exists(stored.on_disk(sent._path))
