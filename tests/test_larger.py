@@ -1,9 +1,11 @@
 """Queries on tables larger than those of the other tests, or shaped so that a limit of an earlier round is passed."""
 
 import duckdb
+import pytest
 
 from spatial_bestmatch import catalog
 
+from .conftest import SF
 from .test_oracles import rows
 
 QUERIES, ORACLE = catalog.collect()
@@ -59,3 +61,20 @@ def test_sets_above_the_broadcast_bound_are_searched_from_files(spark, tmp_path,
     assert all(len(a[0]) == 3000 and (a[0] == sorted(a[0])).all() for a in arrays.values())
     sent.unpersist()
     assert not os.path.exists(stored.on_disk(sent._path))
+
+
+@pytest.mark.parametrize("name", ["best_value_three_ways", "ils_local_maxima"])
+def test_scan_probes_have_no_limit(spark, monkeypatch, name):
+    """They were refused above NESTED_LIMIT rectangles."""
+    from spatial_bestmatch.operators import probe
+
+    monkeypatch.setattr(probe, "NESTED_LIMIT", 10)
+    for windows in (probe.BROADCAST_WINDOWS, 10):
+        monkeypatch.setattr(probe, "BROADCAST_WINDOWS", windows)
+        assert all(r["holds"] for r in QUERIES[name](spark, SF).collect())
+
+
+@pytest.mark.parametrize("name", ["gils_memory_equiv", "w6_ablation"])
+def test_facts_of_searches_hold_on_many_customers(spark, tmp_path, name):
+    """One start, and one generation, did not show them on as many."""
+    assert all(r["holds"] for r in QUERIES[name](spark, keyed(spark, tmp_path, "customer", "c_custkey", 900_000)).collect())
