@@ -4,6 +4,7 @@ import duckdb
 import pytest
 
 from spatial_bestmatch import catalog
+from spatial_bestmatch.session import table
 
 from .conftest import SF
 from .test_oracles import rows
@@ -78,3 +79,36 @@ def test_scan_probes_have_no_limit(spark, monkeypatch, name):
 def test_facts_of_searches_hold_on_many_customers(spark, tmp_path, name):
     """One start, and one generation, did not show them on as many."""
     assert all(r["holds"] for r in QUERIES[name](spark, keyed(spark, tmp_path, "customer", "c_custkey", 900_000)).collect())
+
+
+@pytest.mark.parametrize("name", ["density_table", "fn_json_query_graph", "op_cte_recursive"])
+def test_results_follow_a_given_table(spark, tmp_path, name):
+    """They made their rows up."""
+    spark.range(700).selectExpr("id AS o_orderkey", "id % 90 AS o_custkey").write.parquet(f"{tmp_path}/orders.parquet")
+    spark.range(90).selectExpr("id AS c_custkey", "CAST(id % 25 AS INT) AS c_nationkey").write.parquet(f"{tmp_path}/customer.parquet")
+    got, want = both(spark, name, str(tmp_path), "orders", "customer")
+    assert got == want != rows([tuple(r) for r in QUERIES[name](spark, SF).collect()], QUERIES[name](spark, SF).columns)
+
+
+def test_directions_join_sets_of_any_size(spark, monkeypatch):
+    """The right side was refused above NESTED_LIMIT rows, and no side may be broadcast there."""
+    from spatial_bestmatch.operators import joins
+    from spatial_bestmatch.sources import rects as R
+
+    r = R.uniform(spark.range(200), "id", 2, 200, 0.1)
+    pairs = lambda: joins.spatial_join(r.filter("dataset = 0"), r.filter("dataset = 1"), 0.1, "northeast")
+    want = sorted(map(tuple, pairs().collect()))
+    monkeypatch.setattr(joins, "NESTED_LIMIT", 10)
+    assert sorted(map(tuple, pairs().collect())) == want
+    assert "Broadcast" not in pairs()._jdf.queryExecution().toString()
+
+
+def test_sides_listed_by_cell_are_not_broadcast(spark):
+    """A small table's rectangles fill the driver once they are listed under many cells."""
+    from spatial_bestmatch.operators import joins
+    from spatial_bestmatch.sources import rects as R
+
+    r = R.uniform(table(spark, SF, "part"), "p_partkey", 2, 200, 0.1)
+    text = joins.spatial_join(r.filter("dataset = 0"), r.filter("dataset = 1"), 0.1, "near", {"eps": 0.1})._jdf.queryExecution().toString()
+    assert "BroadcastHashJoin" not in text
+    assert "Broadcast" not in QUERIES["w11_kd_boxes"](spark, SF)._jdf.queryExecution().toString()
