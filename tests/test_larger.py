@@ -112,3 +112,13 @@ def test_sides_listed_by_cell_are_not_broadcast(spark):
     text = joins.spatial_join(r.filter("dataset = 0"), r.filter("dataset = 1"), 0.1, "near", {"eps": 0.1})._jdf.queryExecution().toString()
     assert "BroadcastHashJoin" not in text
     assert "Broadcast" not in QUERIES["w11_kd_boxes"](spark, SF)._jdf.queryExecution().toString()
+
+
+def test_an_exact_match_settles_that_the_join_has_one(spark, monkeypatch):
+    """The whole join was made to find that it has a row."""
+    from spatial_bestmatch.catalog import workloads
+
+    sizes, plain = [], workloads.joins.multiway_join
+    monkeypatch.setattr(workloads.joins, "multiway_join", lambda rects, *more: sizes.append(rects.count()) or plain(rects, *more))
+    assert all(r["holds"] for r in QUERIES["w9_natural_search"](spark, SF).collect())
+    assert len(sizes) == 1 and sizes[0] <= 3
