@@ -122,3 +122,25 @@ def test_an_exact_match_settles_that_the_join_has_one(spark, monkeypatch):
     monkeypatch.setattr(workloads.joins, "multiway_join", lambda rects, *more: sizes.append(rects.count()) or plain(rects, *more))
     assert all(r["holds"] for r in QUERIES["w9_natural_search"](spark, SF).collect())
     assert len(sizes) == 1 and sizes[0] <= 3
+
+
+def test_tuples_join_the_pairs_of_their_objects(spark):
+    """Tuples met the next set cell by cell. An object may occur twice, and each occurrence counts."""
+    from itertools import product
+
+    from spatial_bestmatch.operators import joins
+    from spatial_bestmatch.query import Edge, QueryGraph
+    from spatial_bestmatch.sources import rects as R
+
+    boxes = [(k % 13, x := (k * 0.37) % 1, y := (k * 0.61) % 1, x + 0.3, y + 0.3) for k in range(15)]
+    r = R.from_rows(spark, [(0, *b) for b in boxes + boxes[:2]])
+    q = QueryGraph(4, (Edge(1, 2, "near", (("eps", 0.05),)), Edge(2, 3), Edge(1, 4), Edge(3, 4)), (0, 0, 0, 0), True)
+    df = joins.multiway_join(r, q, 0.2)
+    assert "__u" in df._jdf.queryExecution().toString()
+    gap = lambda a, b: max(a[1] - b[3], b[1] - a[3], 0) ** 2 + max(a[2] - b[4], b[2] - a[4], 0) ** 2
+    want = []
+    for t in product(boxes + boxes[:2], repeat=4):
+        if len({b[0] for b in t}) == 4 and gap(t[0], t[1]) <= 0.05**2 and all(gap(t[i], t[j]) == 0 for i, j in ((1, 2), (0, 3), (2, 3))):
+            want.append(tuple(b[0] for b in t))
+    got = sorted(map(tuple, df.collect()))
+    assert got == sorted(want) and len(set(got)) < len(got)
