@@ -64,6 +64,22 @@ def test_sets_above_the_broadcast_bound_are_searched_from_files(spark, tmp_path,
     assert not os.path.exists(stored.on_disk(sent._path))
 
 
+@pytest.mark.parametrize("query", ["w1_similarity_vs_n_chain", "w1_bounds", "w3_bounds"])
+def test_workloads_give_up_their_files_in_a_thread_without_an_active_session(spark, monkeypatch, query):
+    """Giving up file-backed sets asked for the thread's active session, and there was none."""
+    import os
+    from concurrent.futures import ThreadPoolExecutor
+
+    from spatial_bestmatch.operators import search, stored
+
+    monkeypatch.setattr(search, "BROADCAST_RECTS", 500)
+    kept = []
+    monkeypatch.setattr(search, "store", lambda rects, store=search.store: kept.append(store(rects)) or kept[-1])
+    with ThreadPoolExecutor(1) as other:
+        got = other.submit(lambda: QUERIES[query](spark, SF).collect()).result()
+    assert got and kept and not any(os.path.exists(stored.on_disk(x._path)) for x in kept)
+
+
 @pytest.mark.parametrize("name", ["best_value_three_ways", "ils_local_maxima"])
 def test_scan_probes_have_no_limit(spark, monkeypatch, name):
     """They were refused above NESTED_LIMIT rectangles."""
