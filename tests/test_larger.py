@@ -160,3 +160,16 @@ def test_tuples_join_the_pairs_of_their_objects(spark):
             want.append(tuple(b[0] for b in t))
     got = sorted(map(tuple, df.collect()))
     assert got == sorted(want) and len(set(got)) < len(got)
+
+
+def test_boxes_are_counted_without_a_row_for_each_pair(spark, monkeypatch, tmp_path):
+    """Every pair was a row of a join. Ids repeat, arrays are short, sides touch, and blocks are of two boxes."""
+    from spatial_bestmatch.operators import joins
+
+    assert not any(x in QUERIES["w11_kd_boxes"](spark, SF)._jdf.queryExecution().toString() for x in ("a_obj_id", "b_obj_id"))
+    grid = [((7 * k) % 11, [float((k * m) % 5) / 10 for m in range(1, 9 if k % 6 else 4)]) for k in range(40)]
+    spark.createDataFrame(grid, "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    for block in (joins.BLOCK, 2):
+        monkeypatch.setattr(joins, "BLOCK", block)
+        got, want = both(spark, "w11_kd_boxes", str(tmp_path), "embeddings")
+        assert got == want and len(got) == 3
