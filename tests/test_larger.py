@@ -173,3 +173,20 @@ def test_boxes_are_counted_without_a_row_for_each_pair(spark, monkeypatch, tmp_p
         monkeypatch.setattr(joins, "BLOCK", block)
         got, want = both(spark, "w11_kd_boxes", str(tmp_path), "embeddings")
         assert got == want and len(got) == 3
+
+
+def test_heuristics_are_compared_over_whole_populations(spark):
+    """Ten rounds of 256 solutions were all that similarity against time and against expected solutions rested on."""
+    from spatial_bestmatch.catalog import workloads
+    from spatial_bestmatch.catalog.common import Uniform
+    from spatial_bestmatch.operators import search
+    from spatial_bestmatch.plans import estimate as E
+    from spatial_bestmatch.query import clique
+
+    sets, q = Uniform("customer", 6, "clique", 1e-6), clique(6)
+    size = sets.size(spark, SF)
+    population = E.default_params(E.problem_bits([size] * 6)).population
+    best = {name: f.best.collect() for name, f in workloads.compared_in_full(spark, search.send(spark, sets.rects(spark, SF), q), q, size)}
+    assert population > 4000 and all(r["cost"] > 0 for rows in best.values() for r in rows)
+    assert all(r["maxima"] >= population for r in best["ils"]) and all(r["probes"] >= population for r in best["sea"])
+    assert all("compared_in_full" in QUERIES[name].__code__.co_names for name in ("w2_similarity_vs_time", "w3_similarity_vs_sol"))
