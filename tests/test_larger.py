@@ -190,3 +190,31 @@ def test_heuristics_are_compared_over_whole_populations(spark):
     assert population > 4000 and all(r["cost"] > 0 for rows in best.values() for r in rows)
     assert all(r["maxima"] >= population for r in best["ils"]) and all(r["probes"] >= population for r in best["sea"])
     assert all("compared_in_full" in QUERIES[name].__code__.co_names for name in ("w2_similarity_vs_time", "w3_similarity_vs_sol"))
+
+
+def test_widened_sets_are_the_sets_of_their_table(spark, monkeypatch):
+    """All sets of w3_similarity_vs_sol were drawn, sorted and dealt out anew for each case."""
+    import os
+
+    import numpy as np
+
+    from spatial_bestmatch.catalog.common import Uniform
+    from spatial_bestmatch.operators import search, stored
+    from spatial_bestmatch.query import clique
+
+    for limit in (search.BROADCAST_RECTS, 100):
+        monkeypatch.setattr(search, "BROADCAST_RECTS", limit)
+        monkeypatch.setattr(stored, "CHUNK", 700)
+        sets, q = Uniform("orders", 3, "clique", 10.0), clique(3)
+        want, centres = search.send(spark, sets.rects(spark, SF), q), search.send(spark, sets.centres(spark, SF), q)
+        got = search.send_widened(spark, centres, sets.half(sets.size(spark, SF)))
+        assert type(got) is type(want) and got.value.keys() == want.value.keys()
+        assert all(np.array_equal(got.value[d][k], want.value[d][k]) for d in want.value for k in (0, 1))
+        if limit == 100:
+            assert all(np.array_equal(getattr(got.value[d][2], name), getattr(want.value[d][2], name)) for d in want.value for name in ("first", "members"))
+            centres.unpersist()
+            told = [sorted(map(str, search.local_search(spark, s, q, search.Budget(rounds=6), seeds=32).best.select("assign").collect())) for s in (got, want)]
+            assert told[0] == told[1]
+            for s in (got, want):
+                s.unpersist()
+            assert not any(os.path.exists(stored.on_disk(s._path)) for s in (got, want, centres))
